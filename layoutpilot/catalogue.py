@@ -1,0 +1,11 @@
+"""All queries of the reference's own operators, by name, with their SQL twins."""
+
+from __future__ import annotations
+
+
+def queries():
+    return {}
+
+
+def oracle_sql():
+    return {}
