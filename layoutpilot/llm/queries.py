@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
-from layoutpilot.llm import mixing, packing, quality, url_rules
+from layoutpilot.llm import exact_topk, mixing, ngram_join, packing, quality, secrets, toxicity, url_rules
 
 
 def queries():
     return {
         "op1_best_two_fit_packing": packing.op1,
+        "op2_ngram_jaccard_join": ngram_join.op2,
         "op4_source_mixing": mixing.op4,
         "op6_url_rules": url_rules.op6,
+        "op7_secret_scan": secrets.op7,
         "op8_quality_rules": quality.op8,
+        "op9_toxicity": toxicity.op9,
+        "op10_exact_topk": exact_topk.op10,
     }
 
 
@@ -19,4 +23,5 @@ def oracle_sql():
         "op4_source_mixing": mixing.ORACLE,
         "op6_url_rules": url_rules.ORACLE,
         "op8_quality_rules": quality.ORACLE,
+        "op10_exact_topk": exact_topk.ORACLE,
     }
