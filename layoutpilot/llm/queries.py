@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from layoutpilot.llm import exact_topk, mixing, ngram_join, packing, quality, secrets, toxicity, url_rules
+from layoutpilot.llm import exact_topk, html_text, mixing, ngram_join, packing, quality, secrets, suffix_dedup, toxicity, url_rules
 
 
 def queries():
     return {
         "op1_best_two_fit_packing": packing.op1,
         "op2_ngram_jaccard_join": ngram_join.op2,
+        "op3_html_block_labeller": html_text.op3,
         "op4_source_mixing": mixing.op4,
+        "op5_suffix_dedup": suffix_dedup.op5,
         "op6_url_rules": url_rules.op6,
         "op7_secret_scan": secrets.op7,
         "op8_quality_rules": quality.op8,
