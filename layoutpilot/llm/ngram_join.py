@@ -8,12 +8,13 @@ fragment, and fragments are worked on apart from each other:
 2. ``_shared``: in its fragment, a shingle found in two different sets or more goes on, with its frequency. All others
    are done with: they add to a set's size only.
 3. ``_survivors``: a set's segments meet again. With t = 75/100, a partner must share ceil(t * size) shingles, so a set
-   with fewer shared ones has no partner. Those left are ordered from rare to frequent; two sets that link
-   have one of their first size - ceil(t * size) + 1 in common (the unshared ones count as the rarest).
-4. Candidates come from these first shingles in two passes, so that a group of g copies needs no g * g pairs: each set
-   against the smallest one of its length band, then, across the components found so far, whatever still shares a first
-   shingle. Pairs within a component need no check.
-5. The overlap of a candidate pair is counted fragment by fragment and summed per pair.
+   with fewer shared ones has no partner. Those left are ordered from rare to frequent (the unshared ones count as the
+   rarest); of two sets that link, one of the first size - ceil(t * size) + 1 of the larger is among the first
+   size - ceil(2t / (1 + t) * size) + 1 of the smaller.
+4. A first shingle of up to ``HOT`` sets gives candidate pairs, whose overlaps are counted fragment by fragment and summed.
+5. Sets of hotter first shingles (large groups of near copies, frequent lines) are never paired row by row: shingles that
+   meet in a set form a cluster, its sets of like length are dealt into blocks, and a task counts the overlaps of two
+   blocks as sums of matrix products over fragments and returns a spanning forest of the links it finds.
 
 Defined results: null and empty texts have 0 shingles and are their own component; repeated rows come back each;
 equal sets are one node; empty tables give empty results. Shingles and sets are compared by 64-bit hashes.
@@ -34,6 +35,12 @@ from layoutpilot.llm.textbytes import FOLDED, mix, text_blocks, word_hashes
 
 #: Fragments in which the overlaps of candidate pairs are counted.
 PARTS = 4
+#: The longest segment that is sent as one.
+LONGEST = 60_000
+#: A first shingle of more sets than this is hot: its sets are compared in blocks of BLOCK sets.
+HOT, BLOCK = 64, 512
+#: Columns of a block's matrix at a time (BLOCK rows of four bytes: 32 MB).
+COLUMNS = 16_384
 _U = np.uint64
 _SOLID = np.ones(256, bool)
 _SOLID[[9, 10, 11, 12, 13, 32]] = False
@@ -98,8 +105,11 @@ def _cut(fragments: int, size: int):
                 whose = np.repeat(np.arange(len(first), dtype=np.int32), lengths[first])
                 order = np.argsort(bucket, kind="stable")
                 bucket, whose, hashes = bucket[order], whose[order], hashes[order]
-                turn = np.flatnonzero(np.concatenate([[True], (bucket[1:] != bucket[:-1]) | (whose[1:] != whose[:-1])]))
-                counts = np.diff(np.append(turn, len(bucket))).astype(np.uint32)
+                new = np.concatenate([[True], (bucket[1:] != bucket[:-1]) | (whose[1:] != whose[:-1])])
+                turn = np.flatnonzero(new)
+                far = np.arange(len(new)) - turn[np.cumsum(new) - 1]
+                turn = np.flatnonzero(new | (far % LONGEST == 0))  # counts are 16-bit: longer segments are cut
+                counts = np.diff(np.append(turn, len(bucket))).astype(np.uint16)
                 seg_bucket, seg = bucket[turn], first[whose[turn]]
                 change = np.flatnonzero(np.concatenate([[True], seg_bucket[1:] != seg_bucket[:-1]]))
                 stops = np.append(change[1:], len(turn))
@@ -129,17 +139,17 @@ def _shared(groups: int):
         empty = pa.nulls(docs.num_rows, pa.binary())
         schema = pa.schema([*[(c, docs.schema.field(c).type) for c in docs.column_names], ("freqs", pa.binary())])
         out = [docs.append_column("freqs", empty).cast(schema)]
-        keys, sizes, counts = _joined(t, "keys", np.int64), _joined(t, "sizes", np.uint32), _joined(t, "counts", np.uint32)
+        keys, sizes, counts = _joined(t, "keys", np.int64), _joined(t, "sizes", np.uint32), _joined(t, "counts", np.uint16)
         hashes = _joined(t, "hashes", _U)
         if len(keys):
-            _, first = np.unique(keys, return_index=True)
-            once = np.zeros(len(keys), bool)
-            once[first] = True
-            seg = np.repeat(np.arange(len(keys), dtype=np.int64), counts)
-            stay = once[seg]
-            seg, hashes = seg[stay], hashes[stay]
-            order = np.argsort(hashes)
+            # one row for each set and hash, however many tasks sent the set
+            keys, first, seg = np.unique(keys, return_index=True, return_inverse=True)
+            sizes = sizes[first]
+            seg = np.repeat(seg.astype(np.int32), counts)
+            order = np.lexsort((seg, hashes))
             seg, hashes = seg[order], hashes[order]
+            once = np.concatenate([[True], (hashes[1:] != hashes[:-1]) | (seg[1:] != seg[:-1])])
+            seg, hashes = seg[once], hashes[once]
             turn = np.flatnonzero(np.concatenate([[True], hashes[1:] != hashes[:-1]]))
             freq = np.diff(np.append(turn, len(hashes)))
             freqs = np.repeat(freq, freq).astype(np.uint32)
@@ -170,7 +180,7 @@ def _shared(groups: int):
 
 
 def _survivors(percent: int):
-    kind = pa.schema([("key", pa.int64()), ("n", pa.int64()), ("first", pa.list_(pa.int64())), ("tokens", pa.list_(pa.int64()))])
+    kind = pa.schema([("key", pa.int64()), ("n", pa.int64()), ("short", pa.int64()), ("first", pa.list_(pa.int64())), ("tokens", pa.list_(pa.int64()))])
 
     def run(t: pa.Table) -> pa.Table:
         keys, sizes, counts = _joined(t, "keys", np.int64), _joined(t, "sizes", np.uint32), _joined(t, "counts", np.uint32)
@@ -193,7 +203,8 @@ def _survivors(percent: int):
             unshared = n[k] - have[k]
             firsts.append(own[: max(0, n[k] - need[k] + 1 - unshared)])
             tokens.append(np.sort(own))
-        return pa.Table.from_arrays([pa.array(uniq[alive]), pa.array(n[alive]), pa.array(firsts, kind.field(2).type), pa.array(tokens, kind.field(3).type)], schema=kind)
+        short = np.maximum(n - -(-n * 2 * percent // (100 + percent)) + 1 - (n - have), 0)
+        return pa.Table.from_arrays([pa.array(uniq[alive]), pa.array(n[alive]), pa.array(short[alive]), pa.array(firsts, kind.field(3).type), pa.array(tokens, kind.field(4).type)], schema=kind)
 
     return run
 
@@ -211,45 +222,99 @@ def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return summed.where(100 * F.col("o") >= percent * (F.col("na") + F.col("nb") - F.col("o"))).select(F.col("a").alias("u"), F.col("b").alias("v"))
 
 
-def _near(percent: int):
-    return (100 * F.col("na") >= percent * F.col("nb")) & (100 * F.col("nb") >= percent * F.col("na"))
+def _forest(linked: np.ndarray, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Edges that connect what the matrix of links connects, as few as needed: each node to its component's first left node."""
+    n, m = linked.shape
+    a, b = np.arange(n), np.full(m, n)
+    while True:
+        b_new = np.minimum(b, np.where(linked, a[:, None], n).min(axis=0)) if n else b
+        a_new = np.minimum(a, np.where(linked, b_new[None, :], n).min(axis=1)) if m else a
+        if (a_new == a).all() and (b_new == b).all():
+            break
+        a, b = a_new, b_new
+    in_a, in_b = linked.any(axis=1) & (a != np.arange(n)), b < n
+    return np.concatenate([left[in_a], right[in_b]]), np.concatenate([left[a[in_a]], left[b[in_b]]])
+
+
+def _blocks(percent: int):
+    """Links between the sets of side 0 and side 1: overlaps are summed over fragments of the shingles present."""
+
+    def run(t: pa.Table) -> pa.Table:
+        side = t.column("side").to_numpy()
+        keys, n = t.column("key").to_numpy(), t.column("n").to_numpy()
+        tokens = t.column("tokens").combine_chunks()
+        lengths, flat = tokens.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64), tokens.flatten().to_numpy()
+        vocab, at = np.unique(flat, return_inverse=True)
+        own = np.repeat(np.arange(len(keys)), lengths)
+        left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+        if not len(left) or not len(right):
+            return pa.table({"u": pa.array([], pa.int64()), "v": pa.array([], pa.int64())})
+        overlap = np.zeros((len(left), len(right)), np.float32)
+        order = np.argsort(at, kind="stable")
+        at, own = at[order], own[order]
+        for first in range(0, len(vocab), COLUMNS):
+            a, b = np.searchsorted(at, [first, first + COLUMNS])
+            part = np.zeros((len(keys), min(COLUMNS, len(vocab) - first)), np.float32)
+            part[own[a:b], at[a:b] - first] = 1
+            overlap += part[left] @ part[right].T
+        union = n[left][:, None] + n[right][None, :] - overlap
+        u, v = _forest((100 * overlap >= percent * union) & (keys[left][:, None] != keys[right][None, :]), keys[left], keys[right])
+        return pa.table({"u": u, "v": v})
+
+    return run
+
+
+def _hot_links(hot: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links among sets with a hot first shingle; ``hot`` has (token, key)."""
+    head = hot.groupBy("key").agg(F.min("token").alias("head"))
+    joined = hot.join(head, "key").select(F.col("token").alias("u"), F.col("head").alias("v")).distinct()
+    clusters = connected_components(joined, "ngram-hot")
+    placed = head.join(clusters, head["head"] == clusters["node"], "left").select("key", F.coalesce("component", "head").alias("cluster"))
+    band = F.floor(F.log("n") / F.log(F.lit(100.0 / percent)) + F.lit(1e-9)).cast("int")
+    placed = written(placed.join(sets.select("key", "n", band.alias("band")), "key"), "ngram-placed")
+    counts = placed.groupBy("cluster", "band").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("parts"))
+    above = counts.select("cluster", (F.col("band") - 1).alias("band"), F.col("parts").alias("above"))
+    below = counts.select("cluster", (F.col("band") + 1).alias("band"), F.col("parts").alias("below"))
+    dealt = placed.join(counts, ["cluster", "band"]).join(above, ["cluster", "band"], "left").join(below, ["cluster", "band"], "left")
+    dealt = dealt.withColumn("i", F.pmod(F.xxhash64("key", F.lit(7)), F.col("parts")).cast("int"))
+    # a task is (cluster, lower band, its block, 0 or 1 band up, block there); a set goes to all tasks of its block
+    task = lambda side, step, i, j: F.struct(F.lit(side).alias("side"), (F.col("band") - (step if side else 0)).alias("low"), F.lit(step).alias("step"), i.cast("int").alias("i"), j.cast("int").alias("j"))
+    to = lambda n, make: F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), make)).otherwise(F.array())
+    own, n0, n1, n2 = F.col("i"), F.col("parts"), F.coalesce("above", F.lit(0)), F.coalesce("below", F.lit(0))
+    roles = F.concat(
+        F.filter(to(n0, lambda j: task(0, 0, own, j)), lambda r: r["j"] >= r["i"]),
+        F.filter(to(n0, lambda i: task(1, 0, i, own)), lambda r: r["j"] >= r["i"]),
+        to(n1, lambda j: task(0, 1, own, j)),
+        to(n2, lambda i: task(1, 1, i, own)),
+    )
+    rows = dealt.select("key", "cluster", F.explode(roles).alias("r")).select("key", "cluster", "r.*").join(sets.select("key", "n", "tokens"), "key")
+    return rows.groupBy("cluster", "low", "step", "i", "j").applyInArrow(_blocks(percent), "u long, v long")
 
 
 def near_components(sets: DataFrame, percent: int) -> DataFrame:
-    """(node, component) among the surviving sets (key, n, first, tokens)."""
-    band = F.floor(F.log("n") / F.log(F.lit(100.0 / percent))).cast("int")
-    firsts = sets.select("key", "n", band.alias("band"), F.explode("first").alias("token"))
-    heads = firsts.groupBy("token", "band").agg(F.min(F.struct("n", "key")).alias("h"))
-    below = heads.union(heads.select("token", F.col("band") + 1, "h"))
-    below = below.select("token", "band", F.col("h.n").alias("na"), F.col("h.key").alias("a"))
-    stars = firsts.select("token", "band", F.col("n").alias("nb"), F.col("key").alias("b")).join(below, ["token", "band"])
-    stars = stars.where((F.col("a") != F.col("b")) & _near(percent)).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    links = written(_linked(stars, sets, percent), "ngram-stars")
-    found = connected_components(links)
-    # what still shares a first shingle across components: all but the largest component of a shingle against all
-    known = firsts.join(found.withColumnRenamed("node", "key"), "key", "left").select("token", "key", "n", F.coalesce("component", "key").alias("comp"))
-    known = written(known, "ngram-known")
-    parts = known.groupBy("token", "comp").agg(F.count("*").alias("c"))
-    mixed = parts.groupBy("token").agg(F.max(F.struct("c", "comp")).alias("top"), F.count("*").alias("k")).where("k > 1").select("token", F.col("top.comp").alias("top"))
-    mixed = known.join(mixed, "token")
-    few = mixed.where("comp <> top").select("token", F.col("key").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), "top")
-    all_of = mixed.select("token", F.col("key").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
-    across = few.join(all_of, "token").where((F.col("ca") != F.col("cb")) & ((F.col("cb") == F.col("top")) | (F.col("ca") < F.col("cb"))) & _near(percent))
-    across = across.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    more = _linked(across, sets, percent)
-    return connected_components(links.union(more))
+    """(node, component) among the surviving sets (key, n, short, first, tokens)."""
+    firsts = sets.select("key", "n", "short", F.posexplode("first").alias("place", "token"))
+    counts = firsts.groupBy("token").agg(F.count("*").alias("c")).where("c > 1")
+    firsts = written(firsts.join(counts, "token").select("token", "key", "n", "c", (F.col("place") < F.col("short")).alias("brief")), "ngram-firsts")
+    cold = firsts.where(F.col("c") <= HOT)
+    small = cold.where("brief").select("token", F.col("key").alias("a"), F.col("n").alias("na"))
+    large = cold.select("token", F.col("key").alias("b"), F.col("n").alias("nb"))
+    ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
+    pairs = small.join(large, "token").where(ordered & (100 * F.col("na") >= percent * F.col("nb"))).select("a", "b").distinct()
+    links = _linked(pairs, sets, percent).union(_hot_links(firsts.where(F.col("c") > HOT).select("token", "key"), sets, percent))
+    return connected_components(links)
 
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 75) -> DataFrame:
     """doc_id, n_shingles and component_id for every row of ``docs``."""
     spark = docs.sparkSession
     groups = n_partitions(spark)
-    fragments = max(64, 2 * groups)
+    fragments = max(16, groups)
     cut = docs.select(docs[id_col].cast("long"), docs[text_col].cast("string")).mapInArrow(_cut(fragments, size), _CUT)
     kept = written(cut.groupBy("bucket").applyInArrow(_shared(groups), _SHARED), "ngram-shared")
     release(spark)
     rows = kept.where("keys is null").select("doc_id", "key", "n")
-    sets = kept.where("keys is not null").groupBy("bucket").applyInArrow(_survivors(percent), "key long, n long, first array<long>, tokens array<long>")
+    sets = kept.where("keys is not null").groupBy("bucket").applyInArrow(_survivors(percent), "key long, n long, short long, first array<long>, tokens array<long>")
     sets = written(sets, "ngram-sets")
     found = written(near_components(sets, percent), "ngram-found")
     release(spark)

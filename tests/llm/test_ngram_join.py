@@ -56,6 +56,23 @@ def test_edits_chains_and_edges(docs_of):
     assert sorted(r.doc_id for r in kept.collect()) == sorted({c for _, _, c in brute(rows)})
 
 
+def test_hot_groups_in_blocks(docs_of, monkeypatch):
+    import layoutpilot.llm.ngram_join as m
+
+    monkeypatch.setattr(m, "HOT", 5)
+    monkeypatch.setattr(m, "BLOCK", 7)
+    monkeypatch.setattr(m, "COLUMNS", 50)
+    rnd = random.Random(9)
+    base, line = [f"w{i}" for i in range(80)], " all rights reserved by the company and its partners"
+    rows = []
+    for k in range(120):  # near copies of which some link and some do not, of several lengths
+        rate = rnd.choice((0.01, 0.03, 0.06))
+        own = [x if rnd.random() > rate else rnd.choice(("p", "q", f"n{k}")) for x in base[: rnd.choice((80, 70, 55, 40))]]
+        rows.append((k, " ".join(own)))
+    rows += [(200 + k, " ".join(f"z{k}{j}" for j in range(3)) + line) for k in range(40)]
+    assert got(jaccard_components(docs_of(rows))) == brute(rows)
+
+
 def test_empty_table_and_clashing_columns(docs_of):
     assert got(jaccard_components(docs_of([]))) == []
     df = docs_of([(1, "a b c d e f"), (2, "a b c d e f")]).withColumnRenamed("lang", "key").withColumnRenamed("source", "n")
