@@ -38,7 +38,7 @@ def by_range(table: DataFrame, column: str, tie: list[str], files: int = 64) ->
 
 
 def at_random(table: DataFrame, tie: list[str], files: int = 64) -> DataFrame:
-    order = F.md5(F.concat_ws("-", *[F.col(c).cast("long").cast("string") for c in tie]))
+    order = F.md5(F.concat_ws("-", *[F.floor(c).cast("string") for c in tie]))
     return table.withColumn("file_id", (F.ntile(files).over(Window.orderBy(order, *tie)) - 1).cast("long"))
 
 

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from layoutpilot.functions.columns import may_match
+from layoutpilot.functions.vectorised import pruned_by_bounds
 from layoutpilot.operators.selectivity import checked_small
 
 
@@ -37,24 +38,12 @@ def replay_ranges(preds: DataFrame, stats: DataFrame) -> DataFrame:
 
     Pruned files are those whose upper bound is below the range or whose lower bound is above it; (S + L) log L work.
     """
-    import numpy as np
-    import pandas as pd
-
     single = preds.where((F.size("atoms") == 1) & (F.col("atoms")[0]["op"] == "range") & (F.col("atoms")[0]["type_class"] == "l"))
     single = single.select("pred", F.col("atoms")[0].alias("a")).select("pred", F.col("a.path").alias("path"), "a.lo_l", "a.hi_l", "a.lo_incl", "a.hi_incl")
     bounds = stats.where("type_class = 'l' and row_count > null_count").groupBy("layout_id", "path").agg(F.sort_array(F.collect_list("hi_l")).alias("highs"), F.sort_array(F.collect_list("lo_l")).alias("lows"), F.count("*").alias("files"))
     joined = bounds.join(checked_small(single), "path")
 
-    @F.pandas_udf("long")
-    def pruned(highs: pd.Series, lows: pd.Series, lo: pd.Series, hi: pd.Series, lo_in: pd.Series, hi_in: pd.Series) -> pd.Series:
-        out = []
-        for a, b, x, y, xi, yi in zip(highs, lows, lo, hi, lo_in, hi_in, strict=True):
-            n = 0 if pd.isna(x) else int(np.searchsorted(a, x, side="left" if xi else "right"))
-            n += 0 if pd.isna(y) else len(b) - int(np.searchsorted(b, y, side="right" if yi else "left"))
-            out.append(min(n, len(a)))
-        return pd.Series(out)
-
-    got = joined.select("layout_id", "pred", pruned("highs", "lows", "lo_l", "hi_l", "lo_incl", "hi_incl").alias("pruned"), "files")
+    got = joined.select("layout_id", "pred", pruned_by_bounds("highs", "lows", "lo_l", "hi_l", "lo_incl", "hi_incl").alias("pruned"), "files")
     return got.withColumn("p", F.col("pruned") / F.col("files"))
 
 
