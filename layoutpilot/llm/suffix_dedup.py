@@ -5,7 +5,8 @@ corpus in one place does not scale, so suffixes are first dealt out by what they
 
 * Each string of 50 bytes has an anchor, the 24-byte gram with the least hash in it. Equal strings have equal anchors at the same
   place, and neighbouring strings share theirs, so there is about one anchor for thirteen strings.
-* Pass 1 finds the anchors that occur in two documents or more. Texts are read where they lie; hashes alone are shuffled.
+* Whole copies are settled by the hash of the text: all but those with the smallest id go, and one text stands for them.
+* Pass 1 finds the anchors that occur in two different texts or more. Texts are read where they lie; hashes alone are shuffled.
 * Pass 2 sends the surroundings of these anchors (some 63 bytes each) to the anchor's fragment. Where all are
   the same, the smallest id decides. Where they differ, the suffixes at all their strings are sorted by ``sort_suffixes`` and
   each class of equal strings gets its smallest id.
@@ -15,7 +16,7 @@ Hot passages: a task settles among its own documents what it can, and sends one
 surrounding, so that a fragment gets one row for each task and distinct surrounding, not one for each copy.
 
 Defined results: null text is empty; rows without id take no part (nothing removed); repeated rows do not
-remove each other; rows that share an id but not the text are kept apart; empty tables give empty results.
+remove each other; rows that share an id but not the text are judged apart; empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -34,6 +35,8 @@ from layoutpilot.llm.textbytes import EXACT, mix, prefix_sums, span_hashes, text
 
 LENGTH, GRAM = 50, 24
 GRAMS = LENGTH - GRAM + 1
+#: The longest segment of entries that is sent as one.
+LONGEST = 60_000
 _U = np.uint64
 
 
@@ -67,22 +70,34 @@ def _bucket(h: np.ndarray, parts: int) -> np.ndarray:
     return ((mix(h) >> _U(32)) * _U(parts) >> _U(32)).astype(np.int32)
 
 
-def _pack(parts: np.ndarray, **cols: np.ndarray) -> list[tuple[int, dict[str, bytes]]]:
-    """The columns, cut by part: (part, {name: bytes})."""
+def _pack(parts: np.ndarray, owner: np.ndarray, owned: dict[str, np.ndarray], **cols: np.ndarray) -> list[dict]:
+    """Rows of one part each, as columns of bytes: entries by owner, ``counts`` of them, and what the owners have in common once."""
     if not len(parts):
         return []
-    order = np.argsort(parts, kind="stable")
-    parts = parts[order]
-    cut = np.flatnonzero(np.concatenate([[True], parts[1:] != parts[:-1]]))
+    order = np.lexsort((owner, parts))
+    parts, owner = parts[order], owner[order]
+    new = np.concatenate([[True], (parts[1:] != parts[:-1]) | (owner[1:] != owner[:-1])])
+    turn = np.flatnonzero(new)
+    far = np.arange(len(new)) - turn[np.cumsum(new) - 1]
+    turn = np.flatnonzero(new | (far % LONGEST == 0))  # counts have 16 bits: longer segments are cut
+    ends = np.append(turn, len(parts))
+    counts = np.diff(ends).astype(np.uint16)
+    change = np.flatnonzero(np.concatenate([[True], parts[turn][1:] != parts[turn][:-1]]))
     cols = {c: v[order] for c, v in cols.items()}
-    return [(int(parts[a]), {c: v[a:b].tobytes() for c, v in cols.items()}) for a, b in zip(cut.tolist(), [*cut[1:].tolist(), len(parts)], strict=True)]
-
-
-_ASK = "bucket int, settled boolean, ids binary, keys binary, hashes binary"
-_FLAG = "goal int, keys binary, hashes binary"
-_SEND = "bucket int, settled boolean, hashes binary, ids binary, keys binary, firsts binary, before binary, spread binary, body binary"
-_RUN = "goal int, keys binary, firsts binary, stops binary"
+    common = {c: v[owner[turn]] for c, v in owned.items()}
+    rows = []
+    for x, y in zip(change.tolist(), [*change[1:].tolist(), len(turn)], strict=True):
+        i, j = ends[x], ends[y]
+        rows.append({"part": int(parts[i]), "counts": counts[x:y].tobytes(), **{c: v[x:y].tobytes() for c, v in common.items()}, **{c: v[i:j].tobytes() for c, v in cols.items()}, "_rows": order[i:j]})
+    return rows
+
+
+_ASK = "part int, settled boolean, keys binary, counts binary, hashes binary"
+_FLAG = "part int, keys binary, counts binary, hashes binary"
+_SEND = "part int, settled boolean, keys binary, ids binary, counts binary, firsts binary, before binary, spread binary, stops binary, body binary"
+_RUN = "part int, keys binary, counts binary, firsts binary, stops binary"
 _KINDS = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary(), "boolean": pa.bool_(), "string": pa.string()}
+_WIDE = {"hashes": np.uint32, "firsts": np.int64, "stops": np.int64}
 
 
 def _batch(schema: str, rows: list[dict]) -> pa.RecordBatch:
@@ -90,29 +105,37 @@ def _batch(schema: str, rows: list[dict]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([r.get(c) for r in rows], _KINDS[k]) for c, k in fields], names=[c for c, _ in fields])
 
 
+def _goal(keys: np.ndarray, groups: int) -> np.ndarray:
+    return (mix(keys.view(_U)) % _U(groups)).astype(np.int32)
+
+
 def _ask(fragments: int, groups: int):
-    """Pass 1, where the texts lie: distinct anchors of each text; what two of this task's texts share is settled here."""
+    """Pass 1, where the texts lie: distinct anchors of each text; what two of this task's texts share is settled here.
+
+    Anchors go as 32 bits of their hash: a false meeting only means that pass 2 looks closer."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, keys = batch.column(0).to_numpy(), batch.column(2).to_numpy()
-            for at, data, bounds in text_blocks(batch.column(1)):
+            keys = batch.column(1).to_numpy()
+            for at, data, bounds in text_blocks(batch.column(0)):
                 text, _, _, _, h, _ = anchors(data, bounds)
                 if not len(h):
                     continue
+                own = keys[at : at + len(bounds) - 1]
+                _, first = np.unique(own, return_index=True)
+                fresh = np.zeros(len(own), bool)
+                fresh[first] = True
+                h, text = h[fresh[text]], text[fresh[text]]
                 order = np.lexsort((text, h))
                 h, text = h[order], text[order]
                 once = np.concatenate([[True], (h[1:] != h[:-1]) | (text[1:] != text[:-1])])
-                h, row = h[once], text[once] + at
-                i, k = ids[row], keys[row]
-                new = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
-                size = np.diff(np.append(new, len(h)))
-                many = np.repeat(np.minimum.reduceat(i, new) != np.maximum.reduceat(i, new), size)
-                lead = np.zeros(len(h), bool)
-                lead[new] = True
+                h, text = h[once], text[once]
+                lead = np.concatenate([[True], h[1:] != h[:-1]])
+                many = ~lead | np.append(~lead[1:], False)
                 send = ~many | lead
-                rows = [{"bucket": b, "settled": False, **c} for b, c in _pack(_bucket(h[send], fragments), ids=i[send], keys=k[send], hashes=h[send])]
-                rows += [{"bucket": b, "settled": True, **c} for b, c in _pack((k[many].view(_U) % _U(groups)).astype(np.int32), keys=k[many], hashes=h[many])]
+                low = h.astype(np.uint32)
+                rows = [{"settled": False, **r} for r in _pack(_bucket(h[send], fragments), text[send], {"keys": own}, hashes=low[send])]
+                rows += [{"settled": True, **r} for r in _pack(_goal(own[text[many]], groups), text[many], {"keys": own}, hashes=low[many])]
                 yield _batch(_ASK, rows)
 
     return run
@@ -122,45 +145,55 @@ def _col(t: pa.Table, name: str, kind) -> np.ndarray:
     return np.frombuffer(b"".join(x.as_py() for x in t.column(name)), kind)
 
 
+def _settled(t: pa.Table, *names: str) -> tuple[list[dict], pa.Table]:
+    """Rows that only pass through, and the rest."""
+    import pyarrow.compute as pc
+
+    return t.filter(t.column("settled")).select(list(names)).to_pylist(), t.filter(pc.invert(t.column("settled")))
+
+
 def _answer(groups: int):
-    """Pass 1, by fragment: the anchors that occur in two documents."""
+    """Pass 1, by fragment: the anchors that occur in two texts."""
 
     def run(t: pa.Table) -> pa.Table:
-        import pyarrow.compute as pc
-
-        done = t.filter(t.column("settled"))
-        rows = [{"goal": b, "keys": k, "hashes": h} for b, k, h in zip(*(done.column(c).to_pylist() for c in ("bucket", "keys", "hashes")), strict=True)]
-        t = t.filter(pc.invert(t.column("settled")))
-        ids, keys, h = _col(t, "ids", np.int64), _col(t, "keys", np.int64), _col(t, "hashes", _U)
+        rows, t = _settled(t, "part", "keys", "counts", "hashes")
+        keys, h = _col(t, "keys", np.int64), _col(t, "hashes", np.uint32)
         if len(h):
-            order = np.argsort(h)
-            ids, keys, h = ids[order], keys[order], h[order]
+            keys, whose = np.unique(keys, return_inverse=True)
+            whose = np.repeat(whose, _col(t, "counts", np.uint16))
+            order = np.lexsort((whose, h))
+            h, whose = h[order], whose[order]
             new = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
-            many = np.repeat(np.minimum.reduceat(ids, new) != np.maximum.reduceat(ids, new), np.diff(np.append(new, len(h))))
-            rows += [{"goal": g, **c} for g, c in _pack((keys[many].view(_U) % _U(groups)).astype(np.int32), keys=keys[many], hashes=h[many])]
+            last = np.append(new[1:], len(h)) - 1
+            many = np.repeat(whose[new] != whose[last], last - new + 1)
+            rows += _pack(_goal(keys[whose[many]], groups), whose[many], {"keys": keys}, hashes=h[many])
         return pa.Table.from_batches([_batch(_FLAG, rows)])
 
     return run
 
 
 def _by_text(*names: str):
-    """Per goal, the values of each text together: (k, one binary for each name)."""
+    """The values of each text together: (k, one binary for each name)."""
 
     def run(t: pa.Table) -> pa.Table:
-        keys = _col(t, "keys", np.int64)
+        keys = np.repeat(_col(t, "keys", np.int64), _col(t, "counts", np.uint16))
         order = np.argsort(keys, kind="stable")
         keys = keys[order]
         new = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.empty(0, np.int64)
         stops = [*new[1:].tolist(), len(keys)] if len(new) else []
         cols = {"k": pa.array(keys[new])}
         for name in names:
-            v = _col(t, name, np.int64)[order]
+            v = _col(t, name, _WIDE[name])[order]
             cols[name] = pa.array([v[a:b].tobytes() for a, b in zip(new.tolist(), stops, strict=True)], pa.binary())
         return pa.table(cols)
 
     return run
 
 
+def _shapes(total: np.ndarray, lo: np.ndarray, size: np.ndarray, before: np.ndarray) -> np.ndarray:
+    return span_hashes(total, lo, lo + size) + (before * 64 + size).astype(_U) * _U(0x9E3779B97F4A7C15)
+
+
 def _surroundings(fragments: int, groups: int):
     """Pass 2, with the texts: the surroundings of shared anchors; equal ones of this task go once, for the smallest id."""
 
@@ -171,46 +204,42 @@ def _surroundings(fragments: int, groups: int):
                 text, lo, hi, place, h, total = anchors(data, bounds)
                 on = np.zeros(len(h), bool)
                 edge = np.searchsorted(text, np.arange(len(bounds)))
+                low = h.astype(np.uint32)
                 for j in np.flatnonzero(np.diff(edge)).tolist():
-                    known = np.unique(np.frombuffer(flags[at + j].as_py(), _U))
-                    own = h[edge[j] : edge[j + 1]]
+                    known = np.unique(np.frombuffer(flags[at + j].as_py(), np.uint32))
+                    own = low[edge[j] : edge[j + 1]]
                     spot = np.minimum(np.searchsorted(known, own), len(known) - 1)
                     on[edge[j] : edge[j + 1]] = known[spot] == own
                 if not on.any():
                     continue
                 text, lo, hi, place, h = text[on], lo[on], hi[on], place[on], h[on]
-                shape = span_hashes(total, lo, hi + LENGTH) + ((place - lo) * 64 + hi - lo).astype(_U) * _U(0x9E3779B97F4A7C15)
-                i, k = ids[text + at], keys[text + at]
-                order = np.lexsort((i, shape, h))
-                text, lo, hi, place, h, shape, i, k = (v[order] for v in (text, lo, hi, place, h, shape, i, k))
+                own_ids, own_keys = ids[at : at + len(bounds) - 1], keys[at : at + len(bounds) - 1]
+                shape = _shapes(total, lo, hi - lo + LENGTH, place - lo)
+                order = np.lexsort((own_ids[text], shape, h))
+                text, lo, hi, place, h, shape = (v[order] for v in (text, lo, hi, place, h, shape))
                 new = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (shape[1:] != shape[:-1])]))
-                least = np.repeat(i[new], np.diff(np.append(new, len(h))))
-                gone = i > least
+                gone = own_ids[text] > np.repeat(own_ids[text[new]], np.diff(np.append(new, len(h))))
                 first = lo - bounds[text]
-                rows = [{"bucket": b, "settled": True, **c} for b, c in _pack((k[gone].view(_U) % _U(groups)).astype(np.int32), keys=k[gone], firsts=first[gone], before=first[gone] + (hi - lo)[gone] + 1)]
+                rows = [{"settled": True, **r} for r in _pack(_goal(own_keys[text[gone]], groups), text[gone], {"keys": own_keys}, firsts=first[gone], stops=(first + hi - lo + 1)[gone])]
                 stay = ~gone
-                text, lo, hi, place, h, i, k, first = (v[stay] for v in (text, lo, hi, place, h, i, k, first))
-                parts = _bucket(h, fragments)
-                order = np.argsort(parts, kind="stable")
-                lo, size = lo[order], (hi - lo + LENGTH)[order]
-                body = data[np.repeat(lo - np.cumsum(size) + size, size) + np.arange(size.sum())]
-                packs = _pack(parts[order], hashes=h[order], ids=i[order], keys=k[order], firsts=first[order], before=(place[order] - lo).astype(np.uint8), spread=(hi[order] - lo).astype(np.uint8))
-                end = np.concatenate([[0], np.cumsum(size)])
-                done = 0
-                for b, c in packs:
-                    n = len(c["before"])
-                    rows.append({"bucket": b, "settled": False, "body": body[end[done] : end[done + n]].tobytes(), **c})
-                    done += n
+                text, lo, hi, place, h, first = (v[stay] for v in (text, lo, hi, place, h, first))
+                size = hi - lo + LENGTH
+                for r in _pack(_bucket(h, fragments), text, {"keys": own_keys, "ids": own_ids}, firsts=first, before=(place - lo).astype(np.uint8), spread=(hi - lo).astype(np.uint8)):
+                    x = r["_rows"]
+                    n = size[x]
+                    body = data[np.repeat(lo[x] - np.cumsum(n) + n, n) + np.arange(n.sum())]
+                    rows.append({"settled": False, "body": body.tobytes(), **r})
                 yield _batch(_SEND, rows)
 
     return run
 
 
-def removed_runs(h: np.ndarray, ids: np.ndarray, firsts: np.ndarray, before: np.ndarray, spread: np.ndarray, body: np.ndarray):
+def removed_runs(ids: np.ndarray, firsts: np.ndarray, before: np.ndarray, spread: np.ndarray, body: np.ndarray):
     """(entry, first start, stop) of the strings that also occur under a smaller id, for entries of whole anchors."""
     size = spread + LENGTH
     off = np.cumsum(size) - size
-    shape = span_hashes(prefix_sums(EXACT, body), off, off + size) + (before * 64 + spread).astype(_U) * _U(0x9E3779B97F4A7C15)
+    total = prefix_sums(EXACT, body)
+    h, shape = span_hashes(total, off + before, off + before + GRAM), _shapes(total, off, size, before)
     order = np.lexsort((ids, shape, h))
     h, shape, i = h[order], shape[order], ids[order]
     new_h = np.concatenate([[True], h[1:] != h[:-1]])
@@ -251,18 +280,14 @@ def _match(groups: int):
     """Pass 2, by fragment: the runs of removed string starts."""
 
     def run(t: pa.Table) -> pa.Table:
-        import pyarrow.compute as pc
-
-        done = t.filter(t.column("settled"))
-        rows = [{"goal": b, "keys": k, "firsts": f, "stops": s} for b, k, f, s in zip(*(done.column(c).to_pylist() for c in ("bucket", "keys", "firsts", "before")), strict=True)]
-        t = t.filter(pc.invert(t.column("settled")))
+        rows, t = _settled(t, "part", "keys", "counts", "firsts", "stops")
         if t.num_rows:
-            keys = _col(t, "keys", np.int64)
-            entry, first, stop = removed_runs(
-                _col(t, "hashes", _U), _col(t, "ids", np.int64), _col(t, "firsts", np.int64), _col(t, "before", np.uint8).astype(np.int64), _col(t, "spread", np.uint8).astype(np.int64), _col(t, "body", np.uint8)
-            )
-            k = keys[entry]
-            rows += [{"goal": g, **c} for g, c in _pack((k.view(_U) % _U(groups)).astype(np.int32), keys=k, firsts=first, stops=stop)]
+            counts = _col(t, "counts", np.uint16)
+            keys, whose = np.unique(_col(t, "keys", np.int64), return_inverse=True)
+            whose = np.repeat(whose, counts)
+            whole = lambda name: _col(t, name, np.uint8).astype(np.int64)
+            entry, first, stop = removed_runs(np.repeat(_col(t, "ids", np.int64), counts), _col(t, "firsts", np.int64), whole("before"), whole("spread"), _col(t, "body", np.uint8))
+            rows += _pack(_goal(keys[whose[entry]], groups), whose[entry], {"keys": keys}, firsts=first, stops=stop)
         return pa.Table.from_batches([_batch(_RUN, rows)])
 
     return run
@@ -277,13 +302,19 @@ def merged(firsts: np.ndarray, stops: np.ndarray) -> list[tuple[int, int]]:
 
 
 def _cut(with_kept: bool):
+    """Pass 3: (id, text, copy, firsts, stops) to the result; a copy of a text with a smaller id goes whole."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             cols: list[list] = [[], [], [], [], []]
-            for text, firsts, stops in zip(batch.column(1), batch.column(2), batch.column(3), strict=True):
-                raw = text.as_buffer() if text.is_valid else None
-                raw = bytes(raw) if raw is not None else b""
-                spans = merged(np.frombuffer(firsts.as_py(), np.int64), np.frombuffer(stops.as_py(), np.int64)) if firsts.is_valid else []
+            for text, copy, firsts, stops in zip(*(batch.column(c) for c in range(1, 5)), strict=True):
+                raw = text.as_py().encode() if text.is_valid else b""
+                if copy.as_py() and len(raw) >= LENGTH:
+                    spans = [(0, len(raw))]
+                elif firsts.is_valid:
+                    spans = merged(np.frombuffer(firsts.as_py(), np.int64), np.frombuffer(stops.as_py(), np.int64))
+                else:
+                    spans = []
                 kept, end = [], 0
                 for a, b in spans:
                     kept.append(raw[end:a])
@@ -301,18 +332,25 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and kept (the remaining bytes) of every row."""
     spark = docs.sparkSession
     groups = n_partitions(spark)
-    fragments = max(64, 2 * groups)
-    docs = docs.select(docs[id_col].cast("long").alias("id"), docs[text_col].cast("string").alias("text")).withColumn("k", F.xxhash64("id", "text"))
+    fragments = max(16, groups)
+    docs = docs.select(docs[id_col].cast("long").alias("id"), docs[text_col].cast("string").alias("text"))
+    docs = docs.withColumns({"k": F.xxhash64("text", F.lit(1)), "k2": F.xxhash64("text", F.lit(2))})
     long = docs.where(F.col("id").isNotNull() & (F.octet_length("text") >= LENGTH))
-    asked = long.mapInArrow(_ask(fragments, groups), _ASK)
-    flags = written(asked.groupBy("bucket").applyInArrow(_answer(groups), _FLAG), "suffix-flags")
+    asked = long.select("text", "k").mapInArrow(_ask(fragments, groups), _ASK)
+    flags = written(asked.groupBy("part").applyInArrow(_answer(groups), _FLAG), "suffix-flags")
     release(spark)
-    shared = flags.groupBy("goal").applyInArrow(_by_text("hashes"), "k long, hashes binary")
-    sent = long.join(shared, "k").select("id", "text", "k", "hashes").mapInArrow(_surroundings(fragments, groups), _SEND)
-    runs = written(sent.groupBy("bucket").applyInArrow(_match(groups), _RUN), "suffix-runs")
+    classes = written(docs.where("id is not null").groupBy("k", "k2").agg(F.min("id").alias("least")), "suffix-classes").withColumnsRenamed({"k2": "c2"})
+    shared = flags.groupBy("part").applyInArrow(_by_text("hashes"), "k long, hashes binary").join(classes, "k")
+    firsts = long.join(shared, "k").where((F.col("k2") == F.col("c2")) & (F.col("id") == F.col("least")))
+    sent = firsts.select("id", "text", "k", "hashes").mapInArrow(_surroundings(fragments, groups), _SEND)
+    runs = written(sent.groupBy("part").applyInArrow(_match(groups), _RUN), "suffix-runs")
     release(spark)
-    spans = runs.groupBy("goal").applyInArrow(_by_text("firsts", "stops"), "k long, firsts binary, stops binary")
-    out = docs.join(spans, "k", "left").select("id", "text", "firsts", "stops")
+    spans = runs.groupBy("part").applyInArrow(_by_text("firsts", "stops"), "k long, firsts binary, stops binary")
+    known = classes.join(spans, "k", "left").withColumnRenamed("k", "c")
+    out = docs.join(known, (F.col("k") == F.col("c")) & (F.col("k2") == F.col("c2")), "left")
+    # a row without id takes no part, even if its text is that of others
+    mine = lambda c: F.when(F.col("id").isNotNull(), F.col(c))
+    out = out.select("id", "text", F.coalesce(F.col("id") > F.col("least"), F.lit(False)).alias("copy"), mine("firsts").alias("firsts"), mine("stops").alias("stops"))
     return out.mapInArrow(_cut(with_kept), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
 
 
