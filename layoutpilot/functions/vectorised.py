@@ -3,9 +3,10 @@
 import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, LongType
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def pruned_by_bounds(highs: pd.Series, lows: pd.Series, lo: pd.Series, hi: pd.Series, lo_in: pd.Series, hi_in: pd.Series) -> pd.Series:
     """Files outside a range, from the sorted upper and lower bounds of all files."""
     out = []
@@ -16,14 +17,14 @@ def pruned_by_bounds(highs: pd.Series, lows: pd.Series, lo: pd.Series, hi: pd.Se
     return pd.Series(out)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def r2_of(observed: pd.Series, predicted: pd.Series) -> float:
     """R squared against the identity line, as a grouped aggregate."""
     spread = float(((observed - observed.mean()) ** 2).sum())
     return None if spread == 0 else 1 - float(((observed - predicted) ** 2).sum()) / spread
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def cosine_of(a: pd.Series, b: pd.Series) -> float:
     norm = float(np.sqrt((a * a).sum() * (b * b).sum()))
     return None if norm == 0 else float((a * b).sum()) / norm
