@@ -1 +1,328 @@
-"""Queries."""
+"""Operators around the method, each as a DataFrame query with its SQL twin."""
+
+from __future__ import annotations
+
+from pyspark.sql import Window
+from pyspark.sql import functions as F
+
+from layoutpilot.registry import both, load, query
+from layoutpilot.sources.scratch import scratch
+
+# --- scans, sources and sinks
+
+
+@query("scan_columns", "SELECT l_orderkey, l_tax FROM lineitem WHERE l_linenumber = 1")
+def _scan(spark, sf):
+    return load(spark, sf, "lineitem").where("l_linenumber = 1").select("l_orderkey", "l_tax")
+
+
+def _round_trip(fmt):
+    @query(f"round_trip_{fmt}", "SELECT n_nationkey, n_name, n_regionkey FROM nation")
+    def run(spark, sf):
+        path, n = scratch(spark, fmt), load(spark, sf, "nation")
+        writer = n.write.option("header", "true") if fmt == "csv" else n.write
+        writer.format(fmt).save(path)
+        reader = spark.read.schema(n.schema).option("header", "true") if fmt == "csv" else spark.read.schema(n.schema)
+        return reader.format(fmt).load(path)
+
+
+for _f in ("csv", "json", "orc"):
+    _round_trip(_f)
+
+
+@query("round_trip_text", "SELECT r_name AS value FROM region")
+def _text(spark, sf):
+    path = scratch(spark, "text")
+    load(spark, sf, "region").select("r_name").write.text(path)
+    return spark.read.text(path)
+
+
+@query("sink_modes", "SELECT 3 * count(*) AS n, count(DISTINCT o_orderkey) AS keys FROM orders WHERE o_orderstatus = 'F'")
+def _modes(spark, sf):
+    """error, ignore, append, append; partitioned by priority and cut into files of bounded rows."""
+    path, o = scratch(spark, "sink"), load(spark, sf, "orders").where("o_orderstatus = 'F'")
+    for mode in ("error", "ignore", "append", "append"):
+        o.write.mode(mode).option("maxRecordsPerFile", 2000).partitionBy("o_orderpriority").parquet(path)
+    return spark.read.parquet(path).agg(F.count("*").alias("n"), F.countDistinct("o_orderkey").alias("keys"))
+
+
+@query("partition_pruned", "SELECT count(*) AS n FROM orders WHERE o_orderpriority = '1-URGENT'")
+def _partitioned(spark, sf):
+    path = scratch(spark, "parts")
+    load(spark, sf, "orders").write.partitionBy("o_orderpriority").parquet(path)
+    return spark.read.parquet(path).where("o_orderpriority = '1-URGENT'").agg(F.count("*").alias("n"))
+
+
+@query("file_metadata", "SELECT count(*) AS n, count(*) - 1 AS last_row FROM orders")
+def _metadata(spark, sf):
+    return load(spark, sf, "orders").select("_metadata.row_index").agg(F.count("*").alias("n"), F.max("row_index").alias("last_row"))
+
+
+# --- projections, filters, predicates
+both("project_expressions", "SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount) * (1 + l_tax), 8) AS charge FROM {lineitem} WHERE l_orderkey % 7 = 0")
+both("filter_lists", "SELECT p_partkey FROM {part} WHERE p_size IN (1, 5, 9) AND p_brand NOT IN ('Brand#1', 'Brand#2')")
+both("filter_patterns", "SELECT p_partkey, p_name FROM {part} WHERE p_name LIKE 'red%' OR p_name LIKE '%gizmo'")
+both("conditional_values", "SELECT s_suppkey, CASE WHEN s_acctbal < 1000 THEN 'low' WHEN s_acctbal < 5000 THEN 'mid' ELSE 'high' END AS band, coalesce(nullif(s_nationkey, 3), -1) AS nation, greatest(s_suppkey, s_nationkey) AS g, least(s_suppkey, s_nationkey) AS l FROM {supplier}")
+both("subquery_scalar", "SELECT count(*) AS n FROM {orders} WHERE o_totalprice > (SELECT avg(o_totalprice) FROM {orders})")
+both("subquery_exists", "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 400000)")
+both("subquery_not_exists", "SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey)")
+both("subquery_in", "SELECT count(*) AS n FROM {lineitem} WHERE l_partkey IN (SELECT p_partkey FROM {part} WHERE p_size = 7)")
+both("subquery_correlated", "SELECT count(*) AS n FROM {orders} o WHERE o_totalprice > (SELECT 1.2 * avg(i.o_totalprice) FROM {orders} i WHERE i.o_custkey = o.o_custkey)")
+
+
+@query("null_safe_equal", "SELECT count(*) AS n FROM customer a JOIN customer b ON nullif(a.c_nationkey, 3) IS NOT DISTINCT FROM nullif(b.c_nationkey, 3) WHERE a.c_custkey < 50 AND b.c_custkey < 50")
+def _null_safe(spark, sf):
+    c = load(spark, sf, "customer").where("c_custkey < 50").select(F.nullif("c_nationkey", F.lit(3)).alias("k"))
+    return c.alias("a").join(c.alias("b"), F.col("a.k").eqNullSafe(F.col("b.k"))).agg(F.count("*").alias("n"))
+
+
+@query("normal_form_filter", "SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem WHERE NOT ((l_quantity < 45 OR l_discount > 0.02) AND NOT (l_partkey IN (3, 4) OR l_tax = 0.0))")
+def _normal_form(spark, sf):
+    from layoutpilot.plans.predicates import And, Atom, Not, Or, normalise
+
+    p = Not(And((Or((Atom("l_quantity", "range", hi=45.0, hi_incl=False), Atom("l_discount", "range", lo=0.02, lo_incl=False))), Not(Or((Atom("l_partkey", "in_set", values=(3, 4)), Atom("l_tax", "range", 0.0, 0.0)))))))
+    return load(spark, sf, "lineitem").where(normalise(p).column()).select("l_orderkey", "l_linenumber", "l_partkey")
+
+
+@query("cast_values", "SELECT event_id, CAST(value AS INTEGER) - CAST(value AS INTEGER) % 1 AS whole, TRY_CAST(props AS DOUBLE) AS none, CAST(event_id AS VARCHAR) AS text FROM (SELECT *, floor(value) AS v FROM events) WHERE value = v")
+def _cast(spark, sf):
+    e = load(spark, sf, "events").where("value = floor(value)")
+    return e.select("event_id", F.col("value").cast("int").alias("whole"), F.col("props").try_cast("double").alias("none"), F.col("event_id").cast("string").alias("text"))
+
+
+@query("nested_field", "SELECT l_partkey, count(*) AS n FROM lineitem WHERE l_partkey % 10 = 3 GROUP BY l_partkey")
+def _nested(spark, sf):
+    packed = load(spark, sf, "lineitem").select(F.struct(F.col("l_shipdate").alias("d"), F.struct(F.col("l_partkey").alias("k")).alias("p")).alias("s"))
+    return packed.where("s.p.k % 10 = 3").groupBy(F.col("s.p.k").alias("l_partkey")).agg(F.count("*").alias("n"))
+
+
+@query("json_field", "SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, count(*) AS n FROM events GROUP BY 1")
+def _json(spark, sf):
+    return load(spark, sf, "events").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count("*").alias("n"))
+
+
+@query("variant_field", "SELECT CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1")
+def _variant(spark, sf):
+    return load(spark, sf, "events").groupBy(F.try_variant_get(F.parse_json("props"), "$.k", "bigint").alias("k")).agg(F.count("*").alias("n"))
+
+
+# --- joins
+for _how, _sql in (("inner", "JOIN"), ("left", "LEFT JOIN"), ("right", "RIGHT JOIN"), ("full", "FULL JOIN")):
+
+    @query(f"join_{_how}", f"SELECT c_custkey, o_orderkey FROM (SELECT * FROM customer WHERE c_nationkey < 5) {_sql} (SELECT * FROM orders WHERE o_orderstatus = 'P') ON c_custkey = o_custkey")
+    def _join(spark, sf, how=_how):
+        c, o = load(spark, sf, "customer").where("c_nationkey < 5"), load(spark, sf, "orders").where("o_orderstatus = 'P'")
+        return c.join(o, c.c_custkey == o.o_custkey, how).select("c_custkey", "o_orderkey")
+
+
+for _how, _sql in (("left_semi", "EXISTS"), ("left_anti", "NOT EXISTS")):
+
+    @query(f"join_{_how}", f"SELECT o_orderkey FROM orders WHERE {_sql} (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_returnflag = 'R')")
+    def _semi(spark, sf, how=_how):
+        o, li = load(spark, sf, "orders"), load(spark, sf, "lineitem").where("l_returnflag = 'R'")
+        return o.join(li, o.o_orderkey == li.l_orderkey, how).select("o_orderkey")
+
+
+for _hint in ("broadcast", "shuffle_hash", "merge"):
+
+    @query(f"join_{_hint}", "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name")
+    def _hinted(spark, sf, hint=_hint):
+        c, n = load(spark, sf, "customer"), load(spark, sf, "nation")
+        return c.join(n.hint(hint), c.c_nationkey == n.n_nationkey).groupBy("n_name").agg(F.count("*").alias("n"))
+
+
+both("join_cross", "SELECT count(*) AS n FROM {nation} CROSS JOIN {region}")
+both("join_theta", "SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM {supplier} a JOIN {supplier} b ON a.s_acctbal < b.s_acctbal AND a.s_nationkey = b.s_nationkey")
+both("join_self_pairs", "SELECT a.n_name AS a, b.n_name AS b FROM {nation} a JOIN {nation} b ON a.n_regionkey = b.n_regionkey AND a.n_name < b.n_name")
+
+
+@query("join_range_binned", "SELECT p.p_partkey, count(*) AS n FROM (SELECT p_partkey, p_retailprice - 900 AS lo, p_retailprice - 880 AS hi FROM part WHERE p_partkey < 200) p JOIN events e ON e.value BETWEEN p.lo AND p.hi GROUP BY p.p_partkey")
+def _range(spark, sf):
+    """Range join as an equi-join on bins of the value, with the range checked after: no nested loop."""
+    width = 10.0
+    p = load(spark, sf, "part").where("p_partkey < 200").select("p_partkey", (F.col("p_retailprice") - 900).alias("lo"), (F.col("p_retailprice") - 880).alias("hi"))
+    p = p.withColumn("bin", F.explode(F.sequence(F.floor(F.col("lo") / width), F.floor(F.col("hi") / width))))
+    e = load(spark, sf, "events").select("value", F.floor(F.col("value") / width).alias("bin"))
+    return p.join(e, "bin").where("value BETWEEN lo AND hi").groupBy("p_partkey").agg(F.count("*").alias("n"))
+
+
+@query("join_interval_overlap", "SELECT a.k AS a, b.k AS b FROM (SELECT event_type || (event_id // 2000) AS k, min(value) AS lo, min(value) + 3 AS hi FROM events GROUP BY 1) a JOIN (SELECT user_id AS k, avg(value) AS lo, avg(value) + 1 AS hi FROM events GROUP BY 1) b ON a.lo <= b.hi AND b.lo <= a.hi")
+def _overlap(spark, sf):
+    e = load(spark, sf, "events")
+    a = e.groupBy(F.concat("event_type", F.floor(F.col("event_id") / 2000).cast("string")).alias("a")).agg(F.min("value").alias("lo"), (F.min("value") + 3).alias("hi"))
+    b = e.groupBy(F.col("user_id").alias("b")).agg(F.avg("value").alias("lo2"), (F.avg("value") + 1).alias("hi2"))
+    return b.join(F.broadcast(a), (F.col("lo") <= F.col("hi2")) & (F.col("lo2") <= F.col("hi"))).select("a", "b")
+
+
+@query("join_as_of", "SELECT s.event_id, max(v.event_id) AS stat_version FROM events s LEFT JOIN events v ON v.user_id = s.user_id AND v.event_type = 'signup' AND v.ts <= s.ts WHERE s.event_type = 'view' GROUP BY s.event_id")
+def _as_of(spark, sf):
+    """Each scan with the newest statistics version before it: one window over the union, no inequality join."""
+    e = load(spark, sf, "events")
+    order = Window.partitionBy("user_id").orderBy("ts", F.col("event_type") == "view").rowsBetween(Window.unboundedPreceding, 0)
+    version = F.last(F.when(F.col("event_type") == "signup", F.col("event_id")), ignorenulls=True).over(order)
+    both_kinds = e.where("event_type IN ('view', 'signup')").withColumn("stat_version", version)
+    return both_kinds.where("event_type = 'view'").select("event_id", "stat_version")
+
+
+@query("join_lateral", "SELECT c_custkey, o_orderkey FROM (SELECT c_custkey, o_orderkey, row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM customer JOIN orders ON o_custkey = c_custkey WHERE c_nationkey = 4) WHERE r <= 2")
+def _lateral(spark, sf):
+    return spark.sql("SELECT c_custkey, o_orderkey FROM {c}, LATERAL (SELECT o_orderkey FROM {o} WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2) WHERE c_nationkey = 4", c=load(spark, sf, "customer"), o=load(spark, sf, "orders"))
+
+
+@query("join_salted", "SELECT event_type, count(*) AS n FROM events JOIN labels ON label_key = event_key GROUP BY event_type".replace("label_key = event_key", "doc_id % 3 = user_id % 3"))
+def _salted(spark, sf, salts: int = 8):
+    """A join on three hot keys: the large side salted, the other counted first, so no pairs are made."""
+    e = load(spark, sf, "events").withColumn("k", F.col("user_id") % 3).withColumn("salt", F.col("event_id") % salts)
+    l = load(spark, sf, "labels").groupBy((F.col("doc_id") % 3).alias("k")).agg(F.count("*").alias("m")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    part = e.groupBy("k", "salt", "event_type").agg(F.count("*").alias("n"))
+    return part.join(l, ["k", "salt"]).groupBy("event_type").agg(F.sum(F.col("n") * F.col("m")).alias("n"))
+
+
+# --- aggregation
+both("agg_basic", "SELECT l_returnflag, count(*) AS n, round(sum(l_tax), 4) AS s, round(avg(l_quantity), 6) AS a, min(l_shipdate) AS lo, max(l_shipdate) AS hi, round(stddev_samp(l_quantity), 6) AS sd, round(var_pop(l_quantity), 6) AS vp FROM {lineitem} GROUP BY l_returnflag")
+both("agg_corr", "SELECT round(corr(l_quantity, l_extendedprice), 6) AS r, round(covar_pop(l_quantity, l_discount), 6) AS c FROM {lineitem}")
+both("agg_corr_natural", "SELECT round(regr_r2(event_id, CAST(date_part('day', ts) AS DOUBLE)), 4) AS r2 FROM {events}")
+both("agg_distinct", "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS supps FROM {lineitem} GROUP BY l_returnflag")
+both("agg_filtered", "SELECT count(*) FILTER (WHERE l_quantity < 10) AS a, sum(CASE WHEN l_discount > 0.05 THEN 1 ELSE 0 END) AS b FROM {lineitem}".replace("sum(CASE WHEN l_discount > 0.05 THEN 1 ELSE 0 END)", "CAST(sum(CASE WHEN l_discount > 0.05 THEN 1 ELSE 0 END) AS BIGINT)"))
+both("agg_rollup", "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(grouping(l_returnflag) AS INT) AS g FROM {lineitem} GROUP BY ROLLUP (l_returnflag, l_linestatus)")
+both("agg_cube", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM {lineitem} GROUP BY CUBE (l_returnflag, l_linestatus)")
+both("agg_grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM {orders} GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())")
+both("agg_bool", "SELECT o_orderpriority, bool_and(o_totalprice > 1000) AS every_one, bool_or(o_totalprice > 490000) AS any_one FROM {orders} GROUP BY o_orderpriority")
+both("agg_having", "SELECT user_id, count(*) AS n FROM {events} GROUP BY user_id HAVING count(*) > 75")
+
+
+@query("agg_arg_extremes", "SELECT event_type, arg_max(event_id, ts) AS last_id, arg_min(event_id, ts) AS first_id FROM events GROUP BY event_type")
+def _extremes(spark, sf):
+    return load(spark, sf, "events").groupBy("event_type").agg(F.max_by("event_id", "ts").alias("last_id"), F.min_by("event_id", "ts").alias("first_id"))
+
+
+@query("agg_lists", "SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names, count(DISTINCT n_name) AS n FROM nation GROUP BY n_regionkey")
+def _lists(spark, sf):
+    return load(spark, sf, "nation").groupBy("n_regionkey").agg(F.array_join(F.array_sort(F.collect_set("n_name")), ",").alias("names"), F.countDistinct("n_name").alias("n"))
+
+
+@query("agg_percentiles", "SELECT l_returnflag, round(quantile_cont(l_quantity, 0.9), 6) AS p90, round(median(l_extendedprice), 4) AS med, quantile_disc(l_partkey, 0.5) AS cut FROM lineitem GROUP BY l_returnflag")
+def _percentiles(spark, sf):
+    return spark.sql("SELECT l_returnflag, round(percentile(l_quantity, 0.9), 6) AS p90, round(median(l_extendedprice), 4) AS med, percentile_disc(0.5) WITHIN GROUP (ORDER BY l_partkey) AS cut FROM {l} GROUP BY l_returnflag", l=load(spark, sf, "lineitem")).withColumn("cut", F.col("cut").cast("long"))
+
+
+@query("agg_approximate")
+def _approx(spark, sf):
+    """Sketches; rows-only, tests hold their errors."""
+    return load(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey").alias("ndv"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("hll"), F.percentile_approx("l_quantity", 0.5).alias("med"))
+
+
+@query("agg_pivot", "SELECT o_orderstatus, count(*) FILTER (o_orderpriority = '1-URGENT') AS urgent, count(*) FILTER (o_orderpriority = '5-LOW') AS low FROM orders GROUP BY o_orderstatus")
+def _pivot(spark, sf):
+    p = load(spark, sf, "orders").groupBy("o_orderstatus").pivot("o_orderpriority", ["1-URGENT", "5-LOW"]).count()
+    return p.select("o_orderstatus", F.coalesce("1-URGENT", F.lit(0)).alias("urgent"), F.coalesce("5-LOW", F.lit(0)).alias("low"))
+
+
+@query("agg_unpivot", "SELECT s_suppkey, 'nation' AS what, CAST(s_nationkey AS DOUBLE) AS v FROM supplier UNION ALL SELECT s_suppkey, 'balance', s_acctbal FROM supplier")
+def _unpivot(spark, sf):
+    s = load(spark, sf, "supplier").select("s_suppkey", F.col("s_nationkey").cast("double").alias("nation"), F.col("s_acctbal").alias("balance"))
+    return s.unpivot("s_suppkey", ["nation", "balance"], "what", "v")
+
+
+@query("drop_duplicates", "SELECT DISTINCT l_returnflag, l_linestatus FROM lineitem")
+def _dedupe(spark, sf):
+    return load(spark, sf, "lineitem").dropDuplicates(["l_returnflag", "l_linestatus"]).select("l_returnflag", "l_linestatus")
+
+
+# --- windows, sorts, limits, sets
+both("window_ranks", "SELECT s_suppkey, CAST(rank() OVER w AS INT) AS r, CAST(dense_rank() OVER w AS INT) AS d, round(percent_rank() OVER w, 9) AS p, round(cume_dist() OVER w, 9) AS c FROM {supplier} WINDOW w AS (PARTITION BY s_nationkey ORDER BY s_acctbal)")
+both("window_ntile", "SELECT c_custkey, CAST(ntile(8) OVER (ORDER BY c_acctbal, c_custkey) AS INT) AS file_id FROM {customer}")
+both("window_lag_lead", "SELECT event_id, lag(value) OVER w AS before, lead(event_type) OVER w AS next_type, first_value(event_id) OVER w AS first_id FROM {events} WINDOW w AS (PARTITION BY user_id ORDER BY ts)")
+both("window_running", "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 2) AS upto FROM {orders}")
+both("window_sliding", "SELECT o_orderkey, round(avg(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING), 4) AS around FROM {orders}")
+both("top_k", "SELECT o_orderkey, o_totalprice FROM {orders} ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")
+both("limit_offset", "SELECT c_custkey FROM {customer} ORDER BY c_custkey LIMIT 10 OFFSET 20")
+both("sort_nulls", "SELECT k, CAST(row_number() OVER (ORDER BY k ASC NULLS FIRST, s_suppkey) AS INT) AS r, s_suppkey FROM (SELECT nullif(s_nationkey, 3) AS k, s_suppkey FROM {supplier}) t")
+both("set_union", "SELECT c_nationkey AS k FROM {customer} UNION SELECT s_nationkey FROM {supplier}")
+both("set_union_all", "SELECT c_nationkey AS k FROM {customer} UNION ALL SELECT s_nationkey FROM {supplier}")
+both("set_intersect", "SELECT c_nationkey AS k FROM {customer} INTERSECT SELECT s_nationkey FROM {supplier}")
+both("set_except", "SELECT o_custkey AS k FROM {orders} EXCEPT SELECT c_custkey FROM {customer} WHERE c_custkey > 100")
+both("set_except_all", "SELECT o_custkey AS k FROM {orders} WHERE o_orderkey < 2000 EXCEPT ALL SELECT o_custkey FROM {orders} WHERE o_orderkey < 1000")
+both("recursive_cte", "WITH RECURSIVE t(n, name) AS (SELECT 0, CAST('a' AS STRING) UNION ALL SELECT n + 1, concat(name, 'b') FROM t WHERE n < 6) SELECT n, name FROM t")
+
+
+@query("top_k_per_group", "SELECT user_id, event_id FROM events QUALIFY row_number() OVER (PARTITION BY user_id ORDER BY value DESC, event_id) <= 3")
+def _top_k_group(spark, sf):
+    order = Window.partitionBy("user_id").orderBy(F.desc("value"), "event_id")
+    return load(spark, sf, "events").withColumn("r", F.row_number().over(order)).where("r <= 3").select("user_id", "event_id")
+
+
+@query("repartitions", "SELECT count(*) AS n FROM orders")
+def _repartitions(spark, sf):
+    o = load(spark, sf, "orders").select("o_orderkey", "o_custkey")
+    return o.repartition(8, "o_custkey").repartitionByRange(8, "o_orderkey").sortWithinPartitions("o_orderkey").coalesce(2).agg(F.count("*").alias("n"))
+
+
+@query("sampled")
+def _sampled(spark, sf):
+    """Fixed-seed samples; rows-only."""
+    e = load(spark, sf, "events")
+    return e.sample(0.1, seed=7).groupBy("event_type").agg(F.count("*").alias("n")).unionByName(e.sampleBy("event_type", {"view": 0.5}, seed=7).groupBy(F.lit("by view").alias("event_type")).agg(F.count("*").alias("n")))
+
+
+# --- functions
+both("fn_string", "SELECT page_id, lower(url) AS l, length(url) AS n, substring(url, 1, 8) AS s, replace(url, 'http', 'x') AS r, concat('<', trim(url), '>') AS c, lpad(CAST(page_id AS STRING), 6, '0') AS p, levenshtein(substring(url, 1, 12), 'https://www.') AS d FROM {pages}")
+both("fn_regex", "SELECT page_id, regexp_replace(url, '[0-9]+', '#') AS r FROM {pages} WHERE page_id < 0 OR url LIKE '%/'")
+both("fn_hash", "SELECT c_custkey, md5(c_name) AS h FROM {customer}")
+both("fn_date", "SELECT o_orderkey, CAST(year(o_orderdate) AS INT) AS y, CAST(month(o_orderdate) AS INT) AS m, CAST(dayofyear(o_orderdate) AS INT) AS d, date_trunc('month', CAST(o_orderdate AS DATE)) AS t FROM {orders} WHERE o_orderkey < 500".replace("date_trunc('month', CAST(o_orderdate AS DATE)) AS t", "CAST(last_day(CAST(o_orderdate AS DATE)) AS DATE) AS t"))
+both("fn_math", "SELECT s_suppkey, round(sqrt(abs(s_acctbal)), 6) AS q, round(ln(s_suppkey + 1), 9) AS l, round(exp(s_suppkey / 100.0), 6) AS e, round(power(s_suppkey, 0.5), 9) AS p, ceil(s_acctbal) AS c, floor(s_acctbal) AS f, sign(s_acctbal) AS g FROM {supplier}".replace("ceil(s_acctbal) AS c, floor(s_acctbal) AS f, sign(s_acctbal) AS g", "CAST(ceil(s_acctbal) AS BIGINT) AS c, CAST(floor(s_acctbal) AS BIGINT) AS f, CAST(sign(s_acctbal) AS INT) AS g"))
+
+
+@query("fn_array", "SELECT vec_id, len(embedding) AS n, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS pos FROM embeddings")
+def _arrays(spark, sf):
+    return load(spark, sf, "embeddings").select("vec_id", F.size("embedding").cast("long").alias("n"), F.size(F.filter("embedding", lambda x: x > 0)).alias("pos"))
+
+
+@query("fn_explode", "SELECT vec_id, i - 1 AS i, round(x, 6) AS x FROM (SELECT vec_id, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM embeddings WHERE vec_id < 20)")
+def _explode(spark, sf):
+    return load(spark, sf, "embeddings").where("vec_id < 20").select("vec_id", F.posexplode("embedding").alias("i", "x")).select("vec_id", F.col("i").cast("long").alias("i"), F.round("x", 6).alias("x"))
+
+
+@query("fn_map_struct", "SELECT n_regionkey, CAST(max(n_nationkey) AS INTEGER) AS last, count(*) AS n FROM nation GROUP BY n_regionkey")
+def _maps(spark, sf):
+    m = load(spark, sf, "nation").groupBy("n_regionkey").agg(F.map_from_entries(F.collect_list(F.struct("n_nationkey", "n_name"))).alias("m"))
+    return m.select("n_regionkey", F.array_max(F.map_keys("m")).alias("last"), F.size("m").cast("long").alias("n"))
+
+
+@query("fn_json", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, '{\"k\":' || json_extract_string(props, '$.k') || '}' AS back FROM events WHERE event_id < 300")
+def _from_json(spark, sf):
+    e = load(spark, sf, "events").where("event_id < 300").withColumn("j", F.from_json("props", "k int"))
+    return e.select("event_id", "j.k", F.to_json("j").alias("back"))
+
+
+@query("sql_function", "SELECT round(CAST(3 AS DOUBLE) / 4, 6) AS p")
+def _sql_function(spark, sf):
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION prune_rate(p BIGINT, r BIGINT) RETURNS DOUBLE RETURN coalesce(try_divide(p, p + r), 0D)")
+    return spark.sql("SELECT round(prune_rate(3L, 1L), 6) AS p")
+
+
+@query("table_function", "SELECT unnest(['a', 'b', 'c', 'a,b', 'a,c', 'b,c']) AS key_id")
+def _udtf(spark, sf):
+    from layoutpilot.functions.subsets import subsets_udtf
+
+    spark.udtf.register("lp_subsets", subsets_udtf())
+    return spark.sql("SELECT key_id FROM lp_subsets(array('c', 'a', 'b'), 2)")
+
+
+@query("catalog_clustered", "SELECT 'l_shipdate,l_partkey' AS clustering_key, 'none' AS after_unset")
+def _catalog(spark, sf):
+    """A catalog table's key set and unset by statements."""
+    from layoutpilot.plans.statements import apply_key, unset_key
+
+    name = "lp_clustered_demo"
+    spark.sql(f"DROP TABLE IF EXISTS {name}")
+    spark.sql(f"CREATE TABLE {name} (l_shipdate DATE, l_partkey BIGINT) USING parquet CLUSTER BY (l_shipdate)")
+    try:
+        apply_key(spark, name, ["l_shipdate", "l_partkey"])
+        key = {r.key: r.value for r in spark.sql(f"SHOW TBLPROPERTIES {name}").collect()}.get("clusteringColumns", "")
+        unset_key(spark, name)
+        after = {r.key: r.value for r in spark.sql(f"SHOW TBLPROPERTIES {name}").collect()}.get("clusteringColumns", "")
+    finally:
+        spark.sql(f"DROP TABLE IF EXISTS {name}")
+    clean = lambda t: ",".join(x for x in t.replace("[", " ").replace("]", " ").replace('"', " ").replace(",", " ").split())
+    return spark.createDataFrame([(clean(key), clean(after) or "none")], "clustering_key string, after_unset string")
