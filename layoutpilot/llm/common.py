@@ -49,13 +49,17 @@ def written(df: DataFrame, label: str) -> DataFrame:
 
 
 def release(spark: SparkSession) -> None:
-    """Let the context cleaner drop shuffle files of plans that are no longer referenced."""
+    """Let the context cleaner drop shuffle files of plans that are no longer referenced.
+
+    It takes two collections: one finds the plans, the next what they alone held; the cleaner runs beside them."""
     import gc
+    import time
 
-    gc.collect()
     jvm = getattr(spark.sparkContext, "_jvm", None)
-    if jvm is not None:
+    for _ in range(2 if jvm is not None else 0):
+        gc.collect()
         jvm.System.gc()
+        time.sleep(0.4)
 
 
 def n_partitions(spark: SparkSession) -> int:

@@ -31,12 +31,14 @@ from pyspark.sql import functions as F
 
 from layoutpilot.llm.common import n_partitions, release, table, written
 from layoutpilot.llm.suffix_sort import sort_suffixes
-from layoutpilot.llm.textbytes import EXACT, mix, prefix_sums, span_hashes, text_blocks
+from layoutpilot.llm.textbytes import EXACT, mix, power, prefix_sums, span_hashes, text_blocks
 
 LENGTH, GRAM = 50, 24
 GRAMS = LENGTH - GRAM + 1
 #: The longest segment of entries that is sent as one.
 LONGEST = 60_000
+#: Bytes of text worked on at once: about seven arrays of 8 bytes a byte are alive.
+BLOCK = 1_500_000
 _U = np.uint64
 
 
@@ -46,24 +48,36 @@ def anchors(data: np.ndarray, bounds: np.ndarray):
     total = prefix_sums(EXACT, data)
     if n < LENGTH:
         return (*[np.empty(0, np.int64)] * 4, np.empty(0, _U), total)
-    at = np.arange(n - GRAM + 1)
-    gram = span_hashes(total, at, at + GRAM)
-    least = (gram & ~_U(0xFFFFFFFF)) | at.astype(_U)  # ties go to the first place
+    # hashes of all grams, in place: the inverse power brings each to the same scale
+    gram = total[GRAM:] - total[:-GRAM]
+    gram *= power("down", n - GRAM + 1)
+    gram = mix(gram)
+    least = gram & _U(0xFFFFFFFF00000000)
+    least |= np.arange(n - GRAM + 1, dtype=_U)  # ties go to the first place
     wide = 1
     while wide * 2 <= GRAMS:
-        least = np.minimum(least[:-wide], least[wide:])
+        np.minimum(least[:-wide], least[wide:], out=least[:-wide])
+        least = least[:-wide]
         wide *= 2
     if GRAMS > wide:
         least = np.minimum(least[: len(least) - (GRAMS - wide)], least[GRAMS - wide :])
-    starts = np.arange(n - LENGTH + 1)
-    text = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))[starts]
-    whole = starts + LENGTH <= bounds[text + 1]
-    starts, text, place = starts[whole], text[whole], (least[whole] & _U(0xFFFFFFFF)).astype(np.int64)
-    if not len(starts):
+    least &= _U(0xFFFFFFFF)
+    # strings that lie whole in a text are one span of starts for each text
+    first, count = bounds[:-1], np.maximum(np.diff(bounds) - LENGTH + 1, 0)
+    inside = np.zeros(n + 1, np.int8)
+    np.add.at(inside, first[count > 0], 1)
+    np.add.at(inside, (first + count)[count > 0], -1)
+    inside = np.cumsum(inside[: n - LENGTH + 1], dtype=np.int8).astype(bool)
+    turn = np.zeros(n - LENGTH + 2, bool)
+    turn[first[count > 0]] = True
+    turn[1:-1] |= least[1:] != least[:-1]
+    new = np.flatnonzero(turn[:-1] & inside)
+    if not len(new):
         return (*[np.empty(0, np.int64)] * 4, np.empty(0, _U), total)
-    new = np.flatnonzero(np.concatenate([[True], (place[1:] != place[:-1]) | (text[1:] != text[:-1])]))
-    last = np.append(new[1:], len(starts)) - 1
-    return text[new], starts[new], starts[last], place[new], gram[place[new]], total
+    text = np.searchsorted(bounds, new, side="right") - 1
+    last = np.minimum(np.append(new[1:], n), (first + count)[text]) - 1
+    place = least[new].astype(np.int64)
+    return text, new, last, place, gram[place], total
 
 
 def _bucket(h: np.ndarray, parts: int) -> np.ndarray:
@@ -117,7 +131,7 @@ def _ask(fragments: int, groups: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keys = batch.column(1).to_numpy()
-            for at, data, bounds in text_blocks(batch.column(0)):
+            for at, data, bounds in text_blocks(batch.column(0), BLOCK):
                 text, _, _, _, h, _ = anchors(data, bounds)
                 if not len(h):
                     continue
@@ -200,7 +214,7 @@ def _surroundings(fragments: int, groups: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, keys, flags = batch.column(0).to_numpy(), batch.column(2).to_numpy(), batch.column(3)
-            for at, data, bounds in text_blocks(batch.column(1)):
+            for at, data, bounds in text_blocks(batch.column(1), BLOCK):
                 text, lo, hi, place, h, total = anchors(data, bounds)
                 on = np.zeros(len(h), bool)
                 edge = np.searchsorted(text, np.arange(len(bounds)))

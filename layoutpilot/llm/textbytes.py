@@ -8,7 +8,7 @@ import numpy as np
 import pyarrow as pa
 
 #: Bytes of text worked on at once: about eight arrays of 8 bytes a byte are alive.
-BLOCK = 3_000_000
+BLOCK = 2_000_000
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15
 _powers: dict[str, np.ndarray] = {}
@@ -16,9 +16,12 @@ _powers: dict[str, np.ndarray] = {}
 
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective scrambling of 64-bit values."""
-    x = (x ^ (x >> _U(30))) * _U(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> _U(27))) * _U(0x94D049BB133111EB)
-    return x ^ (x >> _U(31))
+    x = x ^ (x >> _U(30))
+    x *= _U(0xBF58476D1CE4E5B9)
+    x ^= x >> _U(27)
+    x *= _U(0x94D049BB133111EB)
+    x ^= x >> _U(31)
+    return x
 
 
 #: A number for each byte, the same for A-Z and a-z.
@@ -77,7 +80,12 @@ def runs_of(table: np.ndarray, data: np.ndarray, bounds: np.ndarray, least: int)
 
 def prefix_sums(letters: np.ndarray, data: np.ndarray) -> np.ndarray:
     """Running sums from which ``span_hashes`` reads the hash of any span; one more than the bytes."""
-    return np.concatenate([np.zeros(1, _U), np.cumsum(letters[data] * power("up", len(data)), dtype=_U)])
+    out = np.empty(len(data) + 1, _U)
+    out[0] = 0
+    scaled = letters[data]
+    scaled *= power("up", len(data))
+    np.cumsum(scaled, dtype=_U, out=out[1:])
+    return out
 
 
 def span_hashes(total: np.ndarray, starts: np.ndarray, stops: np.ndarray) -> np.ndarray:
