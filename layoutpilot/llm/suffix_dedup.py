@@ -252,8 +252,13 @@ def removed_runs(ids: np.ndarray, firsts: np.ndarray, before: np.ndarray, spread
     """(entry, first start, stop) of the strings that also occur under a smaller id, for entries of whole anchors."""
     size = spread + LENGTH
     off = np.cumsum(size) - size
-    total = prefix_sums(EXACT, body)
-    h, shape = span_hashes(total, off + before, off + before + GRAM), _shapes(total, off, size, before)
+    h, shape = np.empty(len(off), _U), np.empty(len(off), _U)
+    a = 0
+    while a < len(off):  # hashes take 16 bytes a byte: one block of bodies at a time
+        b = max(a + 1, int(np.searchsorted(off, off[a] + BLOCK)))
+        total, o = prefix_sums(EXACT, body[off[a] : off[b - 1] + size[b - 1]]), off[a:b] - off[a]
+        h[a:b], shape[a:b] = span_hashes(total, o + before[a:b], o + before[a:b] + GRAM), _shapes(total, o, size[a:b], before[a:b])
+        a = b
     order = np.lexsort((ids, shape, h))
     h, shape, i = h[order], shape[order], ids[order]
     new_h = np.concatenate([[True], h[1:] != h[:-1]])
