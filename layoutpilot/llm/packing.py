@@ -1,12 +1,17 @@
 """Best-two-fit packing of tokenised documents into sequences of a fixed length.
 
-Each input partition is tokenised and packed where it lies: only lengths are held (bounded by ``CHUNK`` pieces), nothing
-is shuffled, and a lost task gives the same rows again. A bin is filled greedily with the longest waiting piece
-that fits; then its smallest piece is exchanged for two waiting ones that fill the widened gap better, as long as
-that helps. Waiting pieces are counted per length, so a choice is a look at a bit mask of lengths.
+Lengths are whole numbers up to the capacity, so all there is to decide is how many bins hold which multiset of lengths.
 
-Token ids come from the vocabulary of ``byte_bpe_50k`` by tiktoken, which gives the ids of tokenizers several times
-faster (held together in the tests); a text that spells the special token goes through tokenizers itself.
+1. Each partition is tokenised where it lies and its pieces are written, numbered within their length.
+2. The counts per length (at most ``capacity`` numbers, however many documents) are packed: a bin is filled greedily with
+   the longest waiting length that fits; then its smallest piece is exchanged for two waiting ones that fill the widened gap
+   better, as long as that helps. A filling is repeated while its lengths last, so there are as many steps
+   as lengths, not as bins.
+3. Every piece finds its bin from its number within its length, map-only.
+
+So the packing is that of all documents at once, without meeting them anywhere. Token ids come from the vocabulary of
+``byte_bpe_50k`` by tiktoken, which gives the ids of tokenizers several times faster (held together in the tests); a
+text that spells the special token goes through tokenizers itself.
 
 Defined results: null text is empty (its end mark alone is packed); repeated rows are packed each; an empty table
 gives an empty table; texts of any length are cut into whole pieces, the first one taking the remainder.
@@ -15,17 +20,20 @@ gives an empty table; texts of any length are cut into whole pieces, the first o
 from __future__ import annotations
 
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
 
-from layoutpilot.llm.common import table
+from layoutpilot.llm.common import table, written
 
 SCHEMA = "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long"
-#: Pieces packed together at most, which bounds a task's memory to some tens of MB.
-CHUNK = 400_000
+_PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, part int, nth long"
+#: Pieces in one output batch.
+CHUNK = 65_536
 END = 2
 _encoders: dict[str, object] = {}
 
@@ -75,20 +83,15 @@ def _best_pair(mask: int, count: list[int], room: int, above: int) -> tuple[int,
     return pair
 
 
-def best_two_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray, int]:
-    """Bin and offset of each piece, and the number of bins. Lengths are 1 to ``capacity``."""
-    n = len(lengths)
-    order = np.argsort(lengths, kind="stable")
-    count = np.bincount(lengths, minlength=capacity + 1).tolist()
-    first = np.concatenate([[0], np.cumsum(count)])
-    nxt = first[:-1].tolist()
-    bins, offsets = np.empty(n, np.int64), np.empty(n, np.int64)
+def best_two_fit(count: list[int], capacity: int) -> list[tuple[list[int], int]]:
+    """Fillings for pieces counted by length: (lengths, longest first; how many bins are filled so)."""
+    count = list(count)
     mask = sum(1 << k for k, c in enumerate(count) if c and k)
-    made = 0
+    out: list[tuple[list[int], int]] = []
 
-    def take(k: int) -> None:
+    def take(k: int, n: int = 1) -> None:
         nonlocal mask
-        count[k] -= 1
+        count[k] -= n
         if not count[k]:
             mask &= ~(1 << k)
 
@@ -111,39 +114,30 @@ def best_two_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.nda
             take(a)
             take(b)
             give(small)
-            held[-1:] = sorted((a, b), reverse=True)
-            gap += small - a - b
+            held[-1:] = [a, b]
             held.sort(reverse=True)
-        at = 0
-        for k in held:
-            i = order[nxt[k]]
-            nxt[k] += 1
-            bins[i], offsets[i] = made, at
-            at += k
-        made += 1
-    return bins, offsets, made
+            gap += small - a - b
+        use = Counter(held)
+        more = min(count[k] // n for k, n in use.items())
+        for k, n in use.items():
+            if more:
+                take(k, more * n)
+        out.append((held, 1 + more))
+    return out
 
 
-def _pack_partition(capacity: int, vocabulary: str):
+def _tokenise(capacity: int, vocabulary: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        encode, base = encoder(vocabulary), TaskContext.get().partitionId() << 32
-        ids, pieces, starts, sizes, sums = [], [], [], [], []
-
-        def packed() -> Iterator[pa.RecordBatch]:
-            nonlocal base
-            bins, offsets, made = best_two_fit(np.array(sizes, np.int64), capacity)
-            step = 1 << 16
-            for i in range(0, len(ids), step):
-                j = i + step
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(ids[i:j], pa.int64()), pa.array(pieces[i:j], pa.int32()), pa.array(starts[i:j], pa.int64()), pa.array(sizes[i:j], pa.int64()), pa.array(sums[i:j], pa.int64()), pa.array(bins[i:j] + base), pa.array(offsets[i:j])],
-                    names=["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"],
-                )
-            base += made
-            for x in (ids, pieces, starts, sizes, sums):
-                x.clear()
+        encode, part = encoder(vocabulary), TaskContext.get().partitionId()
+        seen = [0] * (capacity + 1)
+        rows: list[tuple] = []
+
+        def batch_of() -> pa.RecordBatch:
+            kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64())
+            names = [x.split()[0] for x in _PIECES.split(", ")]
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
 
         for batch in batches:
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
@@ -151,22 +145,60 @@ def _pack_partition(capacity: int, vocabulary: str):
                 n, start, piece = len(tokens), 0, 0
                 while start < n:
                     size = capacity if (n - start) % capacity == 0 else (n - start) % capacity
-                    ids.append(doc_id)
-                    pieces.append(piece)
-                    starts.append(start)
-                    sizes.append(size)
-                    sums.append(zlib.crc32(tokens[start : start + size].tobytes()))
+                    rows.append((doc_id, piece, start, size, zlib.crc32(tokens[start : start + size].tobytes()), part, seen[size]))
+                    seen[size] += 1
                     start, piece = start + size, piece + 1
-            if len(ids) >= CHUNK:
-                yield from packed()
-        if ids:
-            yield from packed()
+                if len(rows) >= CHUNK:
+                    yield batch_of()
+                    rows.clear()
+        if rows:
+            yield batch_of()
+
+    return run
+
+
+def _places(fillings: list[tuple[list[int], int]], capacity: int) -> dict[int, tuple[np.ndarray, ...]]:
+    """For each length: where its runs of numbers start, and of each run the first bin, pieces in a bin, offset of the first of them."""
+    runs: dict[int, list[tuple[int, int, int, int]]] = {}
+    used, first = [0] * (capacity + 1), 0
+    for held, bins in fillings:
+        at = 0
+        for k, n in Counter(held).items():  # in order of first sight: longest first, equal ones side by side
+            runs.setdefault(k, []).append((used[k], first, n, at))
+            used[k] += bins * n
+            at += k * n
+        first += bins
+    return {k: tuple(np.array(c, np.int64) for c in zip(*v, strict=True)) for k, v in runs.items()}
+
+
+def _place(places: dict[int, tuple[np.ndarray, ...]]):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            length, number = batch.column(3).to_numpy(), batch.column(5).to_numpy()
+            bins, offsets = np.empty(len(length), np.int64), np.empty(len(length), np.int64)
+            for k in np.unique(length).tolist():
+                own = np.flatnonzero(length == k)
+                lows, first, per, at = places[k]
+                j = np.searchsorted(lows, number[own], side="right") - 1
+                inside = number[own] - lows[j]
+                bins[own], offsets[own] = first[j] + inside // per[j], at[j] + inside % per[j] * k
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(bins), pa.array(offsets)], names=["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
 
     return run
 
 
 def packed_pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", capacity: int = 1024, vocabulary: str = "byte_bpe_50k") -> DataFrame:
-    return docs.select(docs[id_col].cast("long"), docs[text_col].cast("string")).mapInArrow(_pack_partition(capacity, vocabulary), SCHEMA)
+    pieces = written(docs.select(docs[id_col].cast("long"), docs[text_col].cast("string")).mapInArrow(_tokenise(capacity, vocabulary), _PIECES), "packing-pieces")
+    # numbers within a length over all partitions: one small row for each partition and length
+    per = pieces.groupBy("part", "length").agg(F.count("*").alias("c"))
+    before = F.sum("c").over(Window.partitionBy("length").orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
+    per = written(per.withColumn("before", F.coalesce(before, F.lit(0))), "packing-counts")
+    counts = [0] * (capacity + 1)
+    for r in per.groupBy("length").agg(F.sum("c").alias("c")).collect():  # at most ``capacity`` rows
+        counts[r.length] = r.c
+    places = _places(best_two_fit(counts, capacity), capacity)
+    numbered = pieces.join(per.drop("c"), ["part", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("before") + F.col("nth")).alias("number"))
+    return numbered.mapInArrow(_place(places), SCHEMA)
 
 
 def op1(spark, sf_dir):

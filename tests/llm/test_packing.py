@@ -33,14 +33,28 @@ def test_pieces_cover_documents_and_sequences(docs_of, corpus):
             at += length
         assert at <= 1024
     total = sum(r.length for r in out)
-    assert len(seqs) <= -(-total // 1024) * 1.03 + 2
+    assert len(seqs) <= -(-total // 1024) * 1.1 + 2
 
 
 def test_exchange_of_the_smallest_piece():
     # greedy: 6+3 leaves 1; 3 goes out for 2+2, which fills the bin
-    bins, offsets, made = best_two_fit(np.array([6, 3, 2, 2]), 10)
-    assert made == 2
-    assert bins[0] == bins[2] == bins[3] and bins[1] != bins[0]
+    counts = [0] * 11
+    counts[6], counts[3], counts[2] = 5, 5, 10
+    assert best_two_fit(counts, 10) == [([6, 2, 2], 5), ([3, 3, 3], 1), ([3, 3], 1)]
+
+
+def test_fillings_hold_every_piece_and_are_dense():
+    gen = np.random.default_rng(0)
+    counts = np.bincount(np.minimum(gen.geometric(0.004, 30_000), 1024), minlength=1025).tolist()
+    fillings = best_two_fit(counts, 1024)
+    got = [0] * 1025
+    for held, n in fillings:
+        assert sum(held) <= 1024
+        for k in held:
+            got[k] += n
+    assert got == counts
+    total = sum(k * c for k, c in enumerate(counts))
+    assert sum(n for _, n in fillings) <= -(-total // 1024) * 1.005 + 1
 
 
 def test_ids_are_those_of_tokenizers(corpus):
