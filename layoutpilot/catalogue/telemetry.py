@@ -20,12 +20,12 @@ def _atoms(spark, sf):
     return base.scans(spark, sf).select("scan_id", F.explode("atoms").alias("a")).select("scan_id", "a.clause_no", "a.path", "a.type_class", "a.op", "a.lo_l", "a.hi_l", "a.hi_d", "a.lo_s", "a.hi_s", "a.hi_incl")
 
 
-NOW = "2024-01-31 00:00:00"
+NOW = "2024-02-05 00:00:00"
 
 
-@query("scan_window_30d", "WITH " + T.SQL_TRACE + f" SELECT table_id, count(*) AS n_scans FROM trace WHERE scan_ts > TIMESTAMP '{NOW}' - INTERVAL 7 DAY AND scan_ts <= TIMESTAMP '{NOW}' GROUP BY table_id")
+@query("scan_window_30d", "WITH " + T.SQL_TRACE + f" SELECT table_id, count(*) AS n_scans FROM trace WHERE scan_ts > TIMESTAMP '{NOW}' - INTERVAL 30 DAY AND scan_ts <= TIMESTAMP '{NOW}' GROUP BY table_id")
 def _window(spark, sf):
-    scans = tele.window_scans(T.scan_trace(load(spark, sf, "events")), NOW, days=7)
+    scans = tele.window_scans(T.scan_trace(load(spark, sf, "events")), NOW)
     return scans.groupBy("table_id").agg(F.count("*").alias("n_scans"))
 
 
