@@ -309,7 +309,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     """doc_id, n_shingles and component_id for every row of ``docs``."""
     spark = docs.sparkSession
     groups = n_partitions(spark)
-    fragments = max(16, groups)
+    fragments = max(16, 2 * groups)
     cut = docs.select(docs[id_col].cast("long"), docs[text_col].cast("string")).mapInArrow(_cut(fragments, size), _CUT)
     kept = written(cut.groupBy("bucket").applyInArrow(_shared(groups), _SHARED), "ngram-shared")
     release(spark)
