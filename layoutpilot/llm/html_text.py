@@ -198,7 +198,7 @@ def probabilities(model: dict[str, np.ndarray], x: np.ndarray) -> np.ndarray:
     return _sigmoid(fore @ model["vf"] + back[::-1] @ model["vb"] + model["v0"])
 
 
-def train(pages: int = 1500, epochs: int = 8, seed: int = 5) -> dict[str, np.ndarray]:
+def train(pages: int = 2500, epochs: int = 8, seed: int = 5) -> dict[str, np.ndarray]:
     """Fit by Adam on invented pages; padding comes first in reverse reading and has no input, as in use."""
     rnd, gen = random.Random(seed), np.random.default_rng(seed)
     data = []
@@ -312,18 +312,19 @@ def training_page(rnd: random.Random) -> tuple[str, dict[str, float]]:
         parts = [f"<{(h := rnd.choice(('h1', 'h1', 'h2')))}>{text(1, 10)}</{h}>"] if rnd.random() < 0.85 else []
         for _ in range(rnd.randint(1, 12)):
             kind = rnd.random()
-            if kind < 0.68:
+            if kind < 0.62:
                 body = text(1, 80)
                 parts.append(f"<p><b>{body}<br>" if rnd.random() < 0.12 else f"<p>{body}" + "</p>" * (rnd.random() < 0.9))
-            elif kind < 0.76:
+            elif kind < 0.70:
                 parts.append(f"<h{(k := rnd.randint(2, 4))}>{text(1, 7)}</h{k}>")
-            elif kind < 0.83:
+            elif kind < 0.77:
                 parts.append(f"<{(t := rnd.choice(('ul', 'ol')))}>" + "".join(f"<li>{text(1, 15)}</li>" for _ in range(rnd.randint(1, 5))) + f"</{t}>")
-            elif kind < 0.88:
-                parts.append(f"<blockquote><p>{text(1, 30)}</p></blockquote>" if rnd.random() < 0.5 else f"<pre>{text(1, 20)}</pre>")
-            elif kind < 0.92:
+            elif kind < 0.83:
+                shape = rnd.choice(("<blockquote><p>{}</p></blockquote>", "<blockquote>{}</blockquote>", "<pre>{}</pre>", "<div>{}</div>", "<dl><dd>{}</dd></dl>"))
+                parts.append(shape.format(text(1, 30)))
+            elif kind < 0.86:
                 parts.append("<table>" + "".join("<tr>" + "".join(f"<td>{text(1, 4)}</td>" for _ in range(2)) + "</tr>" for _ in range(rnd.randint(1, 3))) + "</table>")
-            elif kind < 0.95:
+            elif kind < 0.88:
                 parts.append(f'<figure><img src="x"><figcaption>{text(1, 10)}</figcaption></figure>')
             else:
                 parts.append(rnd.choice((advert, aside, notice, form))())
