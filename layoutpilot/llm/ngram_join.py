@@ -319,8 +319,10 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     found = written(near_components(sets, percent), "ngram-found")
     release(spark)
     reps = rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"))
-    comps = reps.join(found.withColumnRenamed("node", "key"), "key", "left").withColumn("comp", F.coalesce("component", "key"))
-    least = comps.groupBy("comp").agg(F.min("rep").alias("component_id"))
+    comps = reps.join(found.withColumnRenamed("node", "key"), "key", "left").select("key", "rep", F.coalesce("component", "key").alias("comp"))
+    comps = written(comps, "ngram-members")
+    # written as well, so that both sides of the join are dealt out for it and a large component can be split
+    least = written(comps.groupBy("comp").agg(F.min("rep").alias("component_id")), "ngram-least")
     named = comps.join(least, "comp").select(F.col("key").alias("k"), "component_id")
     out = rows.join(named, (F.col("key") == F.col("k")) & (F.col("n") > 0), "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
