@@ -8,8 +8,8 @@ The model is trained here, on pages that ``training_page`` invents from a gramma
 (never on the input). It is fitted once per driver process, in some seconds, and is the same each time.
 
 Defined results: null and empty pages have empty text; markup that never closes is closed at the end; a page without any
-main block has empty text; repeated rows come back each; very long pages are read whole (in windows of ``WINDOW`` blocks for the
-recurrence); an empty table gives an empty one.
+main block has empty text; repeated rows come back each; very long pages are read whole (``CHUNK`` blocks at a time, with the states
+of both directions carried on, so memory stays bounded); an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -43,7 +43,7 @@ CLOSES = {
     "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"},
 }
 PATH, WORDS, SHAPES = 64, 16, 8
-INPUT, HIDDEN, WINDOW = PATH + WORDS + SHAPES, 16, 4096
+INPUT, HIDDEN, CHUNK = PATH + WORDS + SHAPES, 16, 256
 _paths: dict[tuple, np.ndarray] = {}
 
 
@@ -132,9 +132,11 @@ def _path_vector(path: tuple) -> np.ndarray:
     return v
 
 
-def vectors(blocks: list[tuple[tuple, str, int]]) -> np.ndarray:
-    out = np.zeros((len(blocks), INPUT), np.float32)
-    for i, (path, text, linked) in enumerate(blocks):
+def vectors(blocks: list[tuple[tuple, str, int]], first: int = 0, upto: int | None = None) -> np.ndarray:
+    """Inputs of the blocks from ``first`` to ``upto``; positions are those in the whole page."""
+    part = blocks[first:upto]
+    out = np.zeros((len(part), INPUT), np.float32)
+    for i, (path, text, linked) in enumerate(part):
         out[i, :PATH] = _path_vector(path)
         words = text.split(" ")
         n = len(words)
@@ -144,7 +146,7 @@ def vectors(blocks: list[tuple[tuple, str, int]]) -> np.ndarray:
         size = len(text)
         out[i, PATH + WORDS :] = (
             min(np.log1p(n), 6) / 3, min(np.log1p(size), 9) / 4, min(linked / size, 1.0), text[-1] in ".!?:;\"'”", "©" in text,
-            min(sum(map(text.count, ".,;")) / n, 1.0), any(p in ("<h1", "<h2", "<h3", "<h4") for p in path[-3:]), i / len(blocks),
+            min(sum(map(text.count, ".,;")) / n, 1.0), any(p in ("<h1", "<h2", "<h3", "<h4") for p in path[-3:]), (first + i) / len(blocks),
         )
     return out
 
@@ -191,11 +193,39 @@ def _backward(x: np.ndarray, w: np.ndarray, u: np.ndarray, kept: list, d_states:
     return x.reshape(-1, x.shape[2]).T @ flat, du, flat.sum(axis=0)
 
 
-def probabilities(model: dict[str, np.ndarray], x: np.ndarray) -> np.ndarray:
-    """(time, batch) probabilities of "main text"; padding must be at the end, and ``reverse`` handles it per column."""
-    fore, _ = _forward(x, model["wf"], model["uf"], model["bf"])
-    back, _ = _forward(x[::-1], model["wb"], model["ub"], model["bb"])
-    return _sigmoid(fore @ model["vf"] + back[::-1] @ model["vb"] + model["v0"])
+def _read(x: np.ndarray, model: dict[str, np.ndarray], d: str, h: np.ndarray, c: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """(time, batch) scores of one direction over a chunk; h and c (batch, hidden) are carried on in place.
+
+    At step t only the columns from first[t] on have a block, so padding never moves a state."""
+    pre, u, v = x @ model["w" + d] + model["b" + d], model["u" + d], model["v" + d]
+    out = np.zeros(x.shape[:2], np.float32)
+    for t in range(len(x)) if d == "f" else range(len(x) - 1, -1, -1):
+        k = first[t]
+        z = pre[t, k:] + h[k:] @ u
+        s = _sigmoid(z[:, : 3 * HIDDEN])
+        c[k:] = s[:, HIDDEN : 2 * HIDDEN] * c[k:] + s[:, :HIDDEN] * np.tanh(z[:, 3 * HIDDEN :])
+        h[k:] = s[:, 2 * HIDDEN :] * np.tanh(c[k:])
+        out[t, k:] = h[k:] @ v
+    return out
+
+
+def probabilities(model: dict[str, np.ndarray], pages: list[list]) -> list[np.ndarray]:
+    """The probability of "main text" of each block; pages come by rising number of blocks and are read in chunks of time."""
+    sizes = np.array([len(p) for p in pages])
+    out = [np.full(n, model["v0"], np.float32) for n in sizes]
+    for d in "fb":
+        h, c = np.zeros((len(pages), HIDDEN), np.float32), np.zeros((len(pages), HIDDEN), np.float32)
+        starts = range(0, max(sizes, default=0), CHUNK)
+        for a in starts if d == "f" else reversed(starts):
+            b, lead = min(a + CHUNK, sizes[-1]), np.searchsorted(sizes, a, side="right")
+            x = np.zeros((b - a, len(pages) - lead, INPUT), np.float32)
+            for j, page in enumerate(pages[lead:]):
+                own = vectors(page, a, b)
+                x[: len(own), j] = own
+            scores = _read(x, model, d, h[lead:], c[lead:], np.searchsorted(sizes[lead:], np.arange(a, b), side="right"))
+            for j, n in enumerate(sizes[lead:], lead):
+                out[j][a:b] += scores[: n - a, j - lead]
+    return [_sigmoid(z) for z in out]
 
 
 def train(pages: int = 2500, epochs: int = 8, seed: int = 5) -> dict[str, np.ndarray]:
@@ -364,20 +394,11 @@ def model() -> dict[str, np.ndarray]:
 def label_pages(weights: dict[str, np.ndarray], pages: list[list]) -> list[np.ndarray]:
     """For each list of blocks, which are main text. Pages of like length are read together."""
     out: list = [np.zeros(0, bool)] * len(pages)
-    parts = [(i, a, min(a + WINDOW, len(p))) for i, p in enumerate(pages) for a in range(0, len(p), WINDOW)]
-    parts.sort(key=lambda p: p[2] - p[1])
-    got: dict[tuple[int, int], np.ndarray] = {}
-    for k in range(0, len(parts), 128):
-        group = parts[k : k + 128]
-        steps = group[-1][2] - group[-1][1]
-        x = np.zeros((steps, len(group), INPUT), np.float32)
-        for j, (i, a, b) in enumerate(group):
-            x[: b - a, j] = vectors(pages[i][a:b])
-        p = probabilities(weights, x)
-        for j, (i, a, b) in enumerate(group):
-            got[i, a] = p[: b - a, j] >= 0.5
-    for i, a, _ in sorted(parts):
-        out[i] = np.concatenate([out[i], got[i, a]])
+    order = sorted((i for i, p in enumerate(pages) if p), key=lambda i: len(pages[i]))
+    for k in range(0, len(order), 128):
+        group = order[k : k + 128]
+        for i, p in zip(group, probabilities(weights, [pages[i] for i in group]), strict=True):
+            out[i] = p >= 0.5
     return out
 
 

@@ -45,3 +45,30 @@ def test_edges(spark, weights):
     assert len(out) == 5 and by[1].text == by[2].text == "" and by[None].text == ""
     assert by[3].text.count("prose") >= 5990
     assert H.main_text(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+
+
+def _long_page(n):
+    """Unmarked prose between menus and notices, all in plain divs: only the rest of the page tells what a block is."""
+    rnd, parts = random.Random(3), ["<html><body><div><h1>One title of it</h1>"]
+    for i in range(n):
+        parts.append(f"<p>{H._prose(rnd, 40)}</p>" if i % 97 else f"<ul><li><a href='#'>{H._prose(rnd, 3)}</a></li></ul>")
+    return "".join(parts) + "</div><footer><p>the end</p></footer></body></html>"
+
+
+def test_long_pages_are_read_whole(weights):
+    blocks = H.blocks_of(_long_page(9000))
+    assert len(blocks) > 2 * 4096
+    x = H.vectors(blocks)[:, None]
+    fore, back = (H._forward(y, *(weights[k + d] for k in "wub"))[0] for y, d in ((x, "f"), (x[::-1], "b")))
+    want = H._sigmoid((fore @ weights["vf"] + back[::-1] @ weights["vb"] + weights["v0"])[:, 0])
+    short = H.blocks_of("<article><p>Some words.</p></article>")
+    got = H.label_pages(weights, [blocks, short, [], blocks])
+    clear = abs(want - 0.5) > 1e-3
+    assert ((got[0] == (want >= 0.5)) | ~clear).all() and (got[3] == got[0]).all() and len(got[1]) == 1 and not len(got[2])
+    assert abs(H.probabilities(weights, [short, blocks])[1] - want).max() < 1e-3
+
+
+def test_no_paragraph_of_a_long_article_is_lost(spark, weights):
+    page = "<article><h1>Title here</h1>" + "<p>Some longer running prose, with commas and an end.</p>" * 6000 + "</article>"
+    out = H.main_text(spark.createDataFrame([(1, "u", page)], "page_id long, url string, html string")).collect()
+    assert out[0].text.count("prose") == 6000
