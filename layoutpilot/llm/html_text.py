@@ -1,7 +1,8 @@
 """Main text of web pages by a recurrent block labeller.
 
 A page becomes the sequence of its leaf blocks (text between block-level tags). Each block has a vector: hashed elements of its tag path
-with their class and id words, hashed words of its text, and a few shapes (length, share of link text, punctuation). A
+with their class and id words, three hashed words of its text (first, middle, last), and a few shapes (length, share of link text,
+punctuation). The word part has no learnt effect, as the training grammar draws all words alike: tag path and shape decide. A
 bidirectional LSTM in numpy reads the sequence and labels every block with the whole page in view.
 
 The model is trained here, on pages that ``training_page`` invents from a grammar of layouts with known labels
