@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from layoutpilot.operators.layouts import file_stats
-from layoutpilot.plans.predicates import Atom, NormalForm, normalise, prefix_bounds
+from layoutpilot.plans.predicates import Atom, NormalForm, normalise, prefix_bounds, row_filter
 
 _STATS = "_stats"
 _LOG = "_log"
@@ -86,11 +86,10 @@ class ClusteredTable:
         schema = schema or self.spark.read.parquet(f"{self.path}/epoch={epochs[0]}").drop("file_id").schema
         if predicate is None:
             return self.spark.read.schema(schema).parquet(*[r.file_id for r in self.files().collect()])
-        form = normalise(predicate)
-        paths = [r.file_id for r in self.surviving(form).collect()]
+        paths = [r.file_id for r in self.surviving(normalise(predicate)).collect()]
         if not paths:
             return self.spark.createDataFrame([], schema)
-        return self.spark.read.schema(schema).parquet(*paths).where(form.column())
+        return self.spark.read.schema(schema).parquet(*paths).where(row_filter(predicate))
 
 
 def _value(x):

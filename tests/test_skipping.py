@@ -118,3 +118,15 @@ def test_clustered_table_epochs(spark, sf, tmp_path):
     with pytest.raises(FileExistsError):
         t._commit([], 0)
     assert t.read(Atom("l_partkey", "range", lo=10**9)).count() == 0
+
+
+def test_reads_filter_rows_by_the_whole_predicate(spark, tmp_path):
+    rows = spark.range(200).select("id", (F.col("id") % 7).alias("b"))
+    t = ClusteredTable(spark, str(tmp_path / "wide"))
+    t.append(layouts.kd_value(rows, ["id"], ["id"], 4), ["id"], {"id": F.col("id"), "b": F.col("b")}, {"id": "l", "b": "l"})
+    ids = lambda p: sorted(r.id for r in t.read(p).collect())
+    assert ids(Not(Atom("id", "in_set", values=tuple(range(150))))) == list(range(150, 200))
+    wide = Or(tuple(And((Atom("id", "range", i, i), Atom("b", "range", 0, 3))) for i in range(0, 200, 10)))
+    assert ids(wide) == [i for i in range(0, 200, 10) if i % 7 <= 3]
+    form = normalise(Not(Atom("id", "in_set", values=tuple(range(150)))))
+    assert len(form.clauses) == MOST_CLAUSES + 1 and form.clauses[-1][0].op == "opaque"
