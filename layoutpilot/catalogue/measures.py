@@ -6,10 +6,11 @@ from pyspark.sql import functions as F
 
 from layoutpilot.catalogue import base
 from layoutpilot.catalogue.lifecycle import USER
+from layoutpilot.config import DEFAULT
 from layoutpilot.evaluate import measures as M
 from layoutpilot.functions.columns import combined_sigma, prune_rate, query_signature
 from layoutpilot.functions.vectorised import cosine_of, r2_of
-from layoutpilot.operators import gates, lifecycle
+from layoutpilot.operators import benefit, gates, layouts, lifecycle, replay
 from layoutpilot.registry import both, load, query
 from layoutpilot.workloads import trace as T
 
@@ -87,6 +88,33 @@ def _wtl(spark, sf):
     return M.win_tie_loss(M.best_keys(base.fleet_results(spark, sf)), _user(spark, sf)).groupBy("outcome").agg(F.count("*").alias("n"))
 
 
+@query("win_tie_loss_wide")
+def _wtl_wide(spark, sf):
+    """The advisor's choice (enumerated keys of up to two columns, the best K by estimate, verified) against user keys of one
+    to four columns, whose layouts are built and replayed too. Rows-only."""
+    ours, theirs = wide_choices(spark, sf)
+    return M.win_tie_loss(ours, theirs).groupBy("outcome").agg(F.count("*").alias("n"))
+
+
+def wide_choices(spark, sf):
+    """(ours, theirs): table_id, key_id, verified, total of the advisor's choice and of the user's key, per fleet member."""
+    from pyspark.sql import Window
+
+    folded, sigmas = base.fleet(spark, sf), base.sigmas(spark, sf)
+    keys = benefit.enumerate_keys(benefit.benefit_single(folded, sigmas, "table_id"), "table_id", max_cols=DEFAULT.max_cols, pool=DEFAULT.pool)
+    order = Window.partitionBy("table_id").orderBy(F.desc("est"), F.size(F.split("key_id", ",")), "key_id")
+    est = benefit.benefit_keys(folded, sigmas, keys, "table_id").withColumn("r", F.row_number().over(order))
+    top = est.where(F.col("r") <= DEFAULT.top_k).select("table_id", "key_id").persist()
+    user = folded.select("table_id").distinct().withColumn("key_id", lifecycle.user_columns(F.col("table_id"), list(T.FILTER_COLUMNS)))
+    table, stats = load(spark, sf, "lineitem").select(*{*base.TIE, *T.FILTER_COLUMNS}), None
+    for (k,) in sorted(top.select("key_id").union(user.select("key_id")).distinct().collect()):  # keys of five columns: 30 at most
+        one = layouts.file_stats(layouts.kd_value(table, k.split(","), base.TIE, min_rows=4), base.columns(), T.FILTER_COLUMNS, k)
+        stats = one if stats is None else stats.unionByName(one)
+    replayed = replay.replay(base.preds(spark, sf), stats.persist())
+    verified = replay.verified_benefit(folded, replayed, "table_id").withColumnRenamed("layout_id", "key_id").join(folded.groupBy("table_id").agg(F.sum("w").alias("total")), "table_id").persist()
+    return M.best_keys(verified.join(top, ["table_id", "key_id"])), verified.join(user, ["table_id", "key_id"])
+
+
 @query("compare_keys_expert", BEST + " SELECT CASE WHEN b.verified > u.verified + 0.01 * b.total THEN 'better' WHEN b.verified < u.verified - 0.01 * b.total THEN 'worse' ELSE 'same' END AS outcome, count(*) AS n FROM best b JOIN results u ON u.table_id = b.table_id AND u.key_id = 'l_shipdate' GROUP BY 1")
 def _expert(spark, sf):
     r = base.fleet_results(spark, sf)

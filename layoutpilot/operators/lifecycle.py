@@ -43,5 +43,12 @@ def user_key(table_id: Column, keys: list[str]) -> Column:
     return F.element_at(F.array(*[F.lit(k) for k in keys]), (n + 1).cast("int"))
 
 
+def user_columns(table_id: Column, columns: list[str], most: int = 4) -> Column:
+    """A stand-in for a user's key of 1 to ``most`` columns: md5 of the table picks how many and ranks which (sorted names)."""
+    digit = F.conv(F.substring(F.md5(table_id.cast("string")), 1, 4), 16, 10).cast("long")
+    ranked = F.array_sort(F.array(*[F.struct(F.md5(F.concat_ws(":", table_id.cast("string"), F.lit(c))).alias("h"), F.lit(c).alias("c")) for c in columns]))
+    return F.array_join(F.array_sort(F.transform(F.slice(ranked, F.lit(1), (digit % most + 1).cast("int")), lambda x: x["c"])), ",")
+
+
 def with_keys(results: DataFrame, key: Column) -> DataFrame:
     return results.where(F.col("key_id") == key)

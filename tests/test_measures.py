@@ -47,3 +47,13 @@ def test_similarity_falls_at_the_drift(spark):
 def test_loss_causes(spark):
     got = [r.cause for r in catalogue.queries()["loss_causes"](spark, SF).orderBy("table_id").collect()]
     assert got == ["more columns", "crowded out", "column missed", "pair missed", "other"]
+
+
+def test_user_keys_of_one_to_four_columns_can_win(spark):
+    from layoutpilot.catalogue.measures import wide_choices
+
+    ours, theirs = ({r.table_id: r for r in d.collect()} for d in wide_choices(spark, SF))
+    assert len(ours) == len(theirs) == 50
+    assert {r.key_id.count(",") + 1 for r in theirs.values()} == {1, 2, 3, 4}
+    assert all(r.key_id.count(",") < 2 for r in ours.values())
+    assert any(r.verified != ours[t].verified for t, r in theirs.items() if r.key_id.count(",") > 1)
