@@ -1,16 +1,21 @@
 """Exact top-k inner products by no-random-access aggregation over sorted lists.
 
-Candidates and queries are dealt into blocks, and each pair of blocks is one task of fixed size. In a block every
-dimension is a list of candidates sorted by value, read from the top where the query's weight is positive and from the
-bottom where it is negative. After each round of reading, a candidate has a lower bound (what was read, plus the least
-of each list where it was not met) and an upper bound (plus the list's present head). A query stops when few enough
-candidates can still reach its k-th lower bound; their scores are then resolved exactly. For a block of queries the
-bounds are sums over lists, so they are computed as matrix products of read or unread parts. The best k of the blocks
-meet per query.
+In a shard of candidates every dimension is a list sorted by value. A query reads a list from the top where its weight is
+positive, from the bottom where it is negative, some more of all lists in each round. For every candidate it keeps what was
+read of its score, and two bounds on the rest: each unread entry lies between the list's present head and its end, and
+the unread entries together cannot pass the product of the unread norms (the norm of a candidate less its
+read entries; Cauchy and Schwarz). The k-th best lower bound, or the k-th score of the shards read before, is the bar.
+A query stops as soon as few candidates (``OPEN``) can still reach the bar: outsiders cannot qualify, and the scores of those
+few are resolved. A query that could not even reach its bar with every list's head is done with the shard unread.
+
+Many queries are read together, so the sums over read and unread entries are matrix products of masks. A task holds one block of
+candidates, in shards, and one block of queries; both are sized by memory, so a vector is copied once for some
+16,000 queries and a query once for some 32,000 vectors. The best k of the blocks meet per query.
 
 Defined results: vectors that are null or hold null or non-finite components take no part; shorter vectors count as
 padded with zeros; rows with the query's vec_id are its own; ties go to the smaller vec_id; fewer than k candidates give
-fewer rows; empty tables give an empty result. Products are exact while |score| < 2**53.
+fewer rows; repeated rows are candidates each; empty tables give an empty result; other columns are not read. Products are
+exact while |score| < 2**53.
 """
 
 from __future__ import annotations
@@ -22,11 +27,12 @@ from pyspark.sql import functions as F
 
 from layoutpilot.llm.common import table, written
 
-CANDIDATES, QUERIES = 8192, 256
-#: Share of each list that has been read at the end of each round.
-ROUNDS = (0.25, 0.5)
-#: Candidates of a query that may be open when it stops reading.
-OPEN = 512
+#: Vectors of a block, of a shard within it, and of the queries of a task and those read together.
+CANDIDATES, SHARD, QUERIES, TOGETHER = 32_768, 4096, 16_384, 256
+#: Share of each list that has been read at the end of each round; the last round ends the lists.
+ROUNDS = (0.1, 0.25, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9, 1.0)
+#: A query stops when so many candidates of a shard, or this share of it, may still qualify.
+OPEN, OPEN_SHARE = 32, 0.03
 _OUT = "query_id long, vec_id long, score long"
 
 
@@ -47,58 +53,97 @@ def _matrix(t: pa.Table, width: int) -> np.ndarray:
     return out
 
 
-def top_of_block(x: np.ndarray, ids: np.ndarray, q: np.ndarray, q_ids: np.ndarray, k: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """For each query the (ids, scores) of its best k candidates of the block, itself aside."""
+class Lists:
+    """The sorted lists of a shard of candidates."""
+
+    def __init__(self, x: np.ndarray, ids: np.ndarray):
+        self.x, self.ids = x, ids
+        order = np.argsort(-x, axis=0, kind="stable")
+        self.rank = np.empty(x.shape, np.int32)
+        np.put_along_axis(self.rank, order, np.arange(len(x), dtype=np.int32)[:, None], axis=0)
+        self.falling = np.take_along_axis(x, order, axis=0)
+        self.square = x * x
+
+
+def read_lists(lists: Lists, q: np.ndarray, q_ids: np.ndarray, k: int, bar: np.ndarray) -> tuple[list[tuple[np.ndarray, np.ndarray]], np.ndarray]:
+    """For each query the (ids, scores) of the shard's candidates that may be among its best k, itself aside, and the share of the lists read.
+
+    ``bar`` is a score that k candidates of other shards are known to reach (minus infinity if none)."""
+    x, ids, rank, falling = lists.x, lists.ids, lists.rank, lists.falling
     n = len(x)
-    rank = np.empty(x.shape, np.int32)
-    order = np.argsort(-x, axis=0, kind="stable")
-    np.put_along_axis(rank, order, np.arange(n, dtype=np.int32)[:, None], axis=0)
-    falling = np.take_along_axis(x, order, axis=0)
     up, down = np.maximum(q, 0), np.minimum(q, 0)
-    least = up * falling[-1] + down * falling[0]
     own = q_ids[:, None] == ids[None, :]
-    out: list = [None] * len(q)
-    live = np.arange(len(q))
-    for share in (*ROUNDS, 1.0):
-        depth = min(n, max(k, int(np.ceil(n * share))))
+    out: list = [(np.empty(0, np.int64), np.empty(0, np.int64))] * len(q)
+    share_read = np.zeros(len(q))
+    # with nothing read every candidate is bounded by the heads and by the norms
+    most = np.minimum(up @ falling[0] + down @ falling[-1], np.linalg.norm(q, axis=1) * np.sqrt(lists.square.sum(axis=1).max()) + 0.5)
+    live = np.flatnonzero(most >= bar)
+    few = max(k, OPEN, int(n * OPEN_SHARE))
+    for share in ROUNDS:
+        if not len(live):
+            break
+        depth = min(n, int(np.ceil(n * share)))
+        share_read[live] = depth / n
+        u, d = up[live], down[live]
+        top, low = rank < depth, rank >= n - depth
+        known = u @ (x * top).T + d @ (x * low).T
         if depth < n:
-            top, low = rank < depth, rank >= n - depth
-            known = up[live] @ (x * top).T + down[live] @ (x * low).T
-            heads = up[live] * falling[depth - 1], down[live] * falling[n - depth]
-            upper = known + heads[0] @ (~top).T + heads[1] @ (~low).T
-            lower = known + np.where(q[live] > 0, least[live], 0) @ (~top).T + np.where(q[live] < 0, least[live], 0) @ (~low).T
+            top, low = (~top).astype(float), (~low).astype(float)
+            # unread weights and entries, squared
+            rest = ((u * u) @ top.T + (d * d) @ low.T) * ((u > 0).astype(float) @ (lists.square * top).T + (d < 0).astype(float) @ (lists.square * low).T)
+            spread = np.sqrt(np.maximum(rest, 0)) + 0.5
+            upper = known + np.minimum((u * falling[depth - 1]) @ top.T + (d * falling[n - depth]) @ low.T, spread)
+            lower = known + np.maximum((u * falling[-1]) @ top.T + (d * falling[0]) @ low.T, -spread)
         else:
-            upper = lower = q[live] @ x.T
+            upper = lower = known
         lower = np.where(own[live], -np.inf, lower)
-        upper = np.where(own[live], -np.inf, upper)
-        bar = np.partition(lower, -k, axis=1)[:, -k] if n >= k else np.full(len(live), -np.inf)
-        can = (upper >= bar[:, None]) & ~own[live]
-        done = can.sum(axis=1) <= OPEN if depth < n else np.ones(len(live), bool)
+        least = np.partition(lower, -k, axis=1)[:, -k] if n >= k else np.full(len(live), -np.inf)
+        bar[live] = np.maximum(bar[live], least)
+        can = (upper >= bar[live][:, None]) & ~own[live]
+        done = (can.sum(axis=1) <= few) | (depth == n)
         for i in np.flatnonzero(done):
             at = np.flatnonzero(can[i])
             score = x[at] @ q[live[i]]
             best = np.lexsort((ids[at], -score))[:k]
             out[live[i]] = ids[at][best], score[best].astype(np.int64)
         live = live[~done]
-        if not len(live):
-            break
-    return out
+    return out, share_read
+
+
+def best_of_block(x: np.ndarray, ids: np.ndarray, q: np.ndarray, q_ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(query, vec_id, score) of the best k of a block for each query, and the share of lists read by (shard, query)."""
+    shards = [Lists(x[a : a + SHARD], ids[a : a + SHARD]) for a in range(0, len(x), SHARD)]
+    cols: list[list[np.ndarray]] = [[], [], []]
+    shares = np.zeros((len(shards), len(q)))
+    for a in range(0, len(q), TOGETHER):
+        part, names = q[a : a + TOGETHER], q_ids[a : a + TOGETHER]
+        bar = np.full(len(part), -np.inf)
+        best = [(np.empty(0, np.int64), np.empty(0, np.int64))] * len(part)
+        for s, lists in enumerate(shards):
+            found, shares[s, a : a + TOGETHER] = read_lists(lists, part, names, k, bar)
+            for i, (got, score) in enumerate(found):
+                got, score = np.append(best[i][0], got), np.append(best[i][1], score)
+                turn = np.lexsort((got, -score))[:k]
+                best[i] = got[turn], score[turn]
+                bar[i] = best[i][1][-1] if len(turn) == k else -np.inf
+        for name, (got, score) in zip(names, best, strict=True):
+            for c, v in zip(cols, (np.full(len(got), name), got, score), strict=True):
+                c.append(v)
+    joined = [np.concatenate(c).astype(np.int64) if c else np.empty(0, np.int64) for c in cols]
+    return joined[0], joined[1], joined[2], shares
 
 
 def _block_task(k: int):
     def run(cands: pa.Table, queries: pa.Table) -> pa.Table:
-        parts = [[], [], []]
+        cols = [np.empty(0, np.int64)] * 3
         if cands.num_rows and queries.num_rows:
             import pyarrow.compute as pc
 
-            width = max(pc.max(pc.list_value_length(t.column("v"))).as_py() or 0 for t in (cands, queries))
-            ids = cands.column("vec_id").to_numpy()
-            q_ids = queries.column("query_id").to_numpy()
-            for q_id, (got, score) in zip(q_ids, top_of_block(_matrix(cands, max(width, 1)), ids, _matrix(queries, max(width, 1)), q_ids, k), strict=True):
-                parts[0].append(np.full(len(got), q_id))
-                parts[1].append(got)
-                parts[2].append(score)
-        return pa.table({c: np.concatenate(p).astype(np.int64) if p else np.empty(0, np.int64) for c, p in zip(("query_id", "vec_id", "score"), parts, strict=True)})
+            width = max(1, *(pc.max(pc.list_value_length(t.column("v"))).as_py() or 0 for t in (cands, queries)))
+            # by id, so that a lost task's rerun reads the same shards
+            cands, queries = cands.sort_by("vec_id"), queries.sort_by("query_id")
+            *cols, _ = best_of_block(_matrix(cands, width), cands.column("vec_id").to_numpy(), _matrix(queries, width), queries.column("query_id").to_numpy(), k)
+        return pa.table(dict(zip(("query_id", "vec_id", "score"), cols, strict=True)))
 
     return run
 
@@ -108,11 +153,12 @@ def exact_top_k(vectors: DataFrame, every: int = 100, k: int = 10) -> DataFrame:
     vectors = written(vectors, "topk-vectors")
     queries = vectors.where(F.col("vec_id") % every == 0)
     n, m = vectors.count(), queries.count()
-    blocks, groups = max(1, -(-n // CANDIDATES)), max(1, -(-m // QUERIES))
+    # blocks as large as memory allows, unless that would leave executors without work
+    blocks, groups = max(1, -(-n // CANDIDATES), min(vectors.sparkSession.sparkContext.defaultParallelism, -(-n // SHARD))), max(1, -(-m // QUERIES))
     deal = lambda parts: F.pmod(F.xxhash64("vec_id", "v"), F.lit(parts)).cast("int")
     span = lambda parts: F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))
     left = vectors.select("vec_id", "v", deal(blocks).alias("cb"), span(groups).alias("qb"))
-    right = queries.select(F.col("vec_id").alias("query_id"), "v", F.pmod(F.xxhash64("vec_id", "v"), F.lit(groups)).cast("int").alias("qb"), span(blocks).alias("cb"))
+    right = queries.select(F.col("vec_id").alias("query_id"), "v", deal(groups).alias("qb"), span(blocks).alias("cb"))
     best = left.groupBy("cb", "qb").cogroup(right.groupBy("cb", "qb")).applyInArrow(_block_task(k), _OUT)
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
