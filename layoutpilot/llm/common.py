@@ -2,8 +2,13 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
+import weakref
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -12,6 +17,7 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 #: Fixed value: the complement, one or more ASCII white-space characters.
 GAP = r"[\x20\x09-\x0D]+"
+_folders: dict[int, tuple] = {}
 _UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
 
@@ -30,36 +36,56 @@ def words(text: Column) -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share; a temporary one only where the session names none (tests)."""
-    path = spark.conf.get("spark.checkpoint.dir", None)
-    if not path:
-        path = spark.sparkContext.getCheckpointDir()
+    """The folder that all executors share. Where the session names none, a temporary one, which only a local master may use."""
+    path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not path:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         path = tempfile.mkdtemp(prefix="layoutpilot-ckpt-")
+        atexit.register(shutil.rmtree, path, ignore_errors=True)
         spark.sparkContext.setCheckpointDir(path)
     return path
 
 
+@contextmanager
+def _settings(spark: SparkSession, **values: str) -> Iterator[None]:
+    before = {k: spark.conf.get(k, None) for k in values}
+    try:
+        for k, v in values.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
 def written(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` as a table in the shared folder and read it back: lineage ends there, lost executors cost nothing."""
+    """Write ``df`` as a table in the shared folder and read it back: lineage ends there, lost executors cost nothing.
+
+    Shuffle files of the write go as soon as it ends, on every executor; ``discard`` removes the table itself."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def release(spark: SparkSession) -> None:
-    """Let the context cleaner drop shuffle files of plans that are no longer referenced.
+    with _settings(spark, **{"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true"}):
+        df.write.option("compression", "zstd").parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    _folders[id(out)] = (weakref.ref(out), path)
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Remove the folder of a table that ``written`` returned and that no later plan reads."""
+    ref, path = _folders.pop(id(df), (None, None))
+    if ref is None or ref() is not df:
+        return
+    spark = df.sparkSession
+    jvm = spark.sparkContext._jvm
+    place = jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
 
-    It takes two collections: one finds the plans, the next what they alone held; the cleaner runs beside them."""
-    import gc
-    import time
 
-    jvm = getattr(spark.sparkContext, "_jvm", None)
-    for _ in range(2 if jvm is not None else 0):
-        gc.collect()
-        jvm.System.gc()
-        time.sleep(0.4)
+def text_bytes(docs: DataFrame, text_col: str) -> int:
+    """Bytes of a text column: one scan of that column, one number to the driver."""
+    return int(docs.agg(F.sum(F.octet_length(F.col(text_col).cast("string")))).first()[0] or 0)
 
 
 def n_partitions(spark: SparkSession) -> int:

@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from layoutpilot.llm.common import written
+from layoutpilot.llm.common import discard, written
 
 
 def _hang(edges: DataFrame, larger: bool) -> DataFrame:
@@ -30,7 +30,9 @@ def connected_components(edges: DataFrame, label: str = "components") -> DataFra
     now = written(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), label)
     state = tuple(spread(now))
     while state[0]:
-        now = written(_hang(_hang(now, True), False), label)
+        later = written(_hang(_hang(now, True), False), label)
+        discard(now)
+        now = later
         before, state = state, tuple(spread(now))
         if state == before:
             break

@@ -13,11 +13,18 @@ fragment, and fragments are worked on apart from each other:
    size - ceil(2t / (1 + t) * size) + 1 of the smaller.
 4. A first shingle of up to ``HOT`` sets gives candidate pairs, whose overlaps are counted fragment by fragment and summed.
 5. Sets of hotter first shingles (large groups of near copies, frequent lines) are never paired row by row: shingles that
-   meet in a set form a cluster, its sets of like length are dealt into blocks, and a task counts the overlaps of two
-   blocks as sums of matrix products over fragments and returns a spanning forest of the links it finds.
-
-Defined results: null and empty texts have 0 shingles and are their own component; repeated rows come back each;
-equal sets are one node; empty tables give empty results. Shingles and sets are compared by 64-bit hashes.
+   meet in a set form a cluster, and its sets are banded by length. All sets of a band are first compared with a few
+   pivots; those that link are connected already and need not meet again. What is left is dealt into blocks, of one such component
+   or of several small ones, and two blocks meet only if their bands allow a link, they share a hot first shingle and they are not
+   parts of one component. A task counts the overlaps of two blocks as sums of matrix products over
+   fragments and returns a spanning forest of the links it finds.
+
+The number of fragments follows from the bytes of the texts, so that a fragment fits a task at any size of the input.
+
+Defined results: null and empty texts have 0 shingles and are their own component; rows without id are counted and
+come back with a null doc_id; repeated rows come back each; equal sets are one node; very long texts are read whole; empty
+tables give empty results; of the input only id and text are read, so other columns may have any name. Shingles and sets are
+compared by 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -29,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from layoutpilot.llm.common import n_partitions, release, table, written
+from layoutpilot.llm.common import discard, n_partitions, table, text_bytes, written
 from layoutpilot.llm.components import connected_components
 from layoutpilot.llm.textbytes import FOLDED, mix, text_blocks, word_hashes
 
@@ -37,8 +44,12 @@ from layoutpilot.llm.textbytes import FOLDED, mix, text_blocks, word_hashes
 PARTS = 4
 #: The longest segment that is sent as one.
 LONGEST = 60_000
-#: A first shingle of more sets than this is hot: its sets are compared in blocks of BLOCK sets.
-HOT, BLOCK = 64, 512
+#: A first shingle of more sets than this is hot: its sets are compared in blocks of BLOCK sets, or of SHINGLES shingles.
+HOT, BLOCK, SHINGLES = 64, 512, 4_000_000
+#: Pivots of a band; parts in which the hot first shingles of a set are gathered.
+PIVOTS, SALTS = 16, 16
+#: Bytes of hashes that a fragment should hold, for each byte of text, and what a task gathers for each fragment before it sends.
+FRAGMENT, PER_BYTE, SEND = 64 << 20, 2.5, 4096
 #: Columns of a block's matrix at a time (BLOCK rows of four bytes: 32 MB).
 COLUMNS = 16_384
 _U = np.uint64
@@ -83,45 +94,60 @@ def _rows(schema: str, **cols) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(cols[c], kinds[k]) if c in cols else pa.nulls(n, kinds[k]) for c, k in fields], names=[c for c, _ in fields])
 
 
+def _segments(fragments: int, keys: np.ndarray, lengths: np.ndarray, sets: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+    """One row for each fragment with the shingles that the sets (one of each key) have there."""
+    _, first = np.unique(keys, return_index=True)
+    first = first[lengths[first] > 0]
+    if not len(first):
+        return
+    hashes = np.concatenate([sets[i] for i in first])
+    bucket = ((hashes >> _U(32)) * _U(fragments) >> _U(32)).astype(np.int32)
+    whose = np.repeat(np.arange(len(first), dtype=np.int32), lengths[first])
+    order = np.argsort(bucket, kind="stable")
+    bucket, whose, hashes = bucket[order], whose[order], hashes[order]
+    new = np.concatenate([[True], (bucket[1:] != bucket[:-1]) | (whose[1:] != whose[:-1])])
+    turn = np.flatnonzero(new)
+    far = np.arange(len(new)) - turn[np.cumsum(new) - 1]
+    turn = np.flatnonzero(new | (far % LONGEST == 0))  # counts are 16-bit: longer segments are cut
+    counts = np.diff(np.append(turn, len(bucket))).astype(np.uint16)
+    seg_bucket, seg = bucket[turn], first[whose[turn]]
+    change = np.flatnonzero(np.concatenate([[True], seg_bucket[1:] != seg_bucket[:-1]]))
+    stops = np.append(change[1:], len(turn))
+    ends = np.append(turn, len(bucket))
+    yield _rows(
+        _CUT,
+        bucket=seg_bucket[change],
+        keys=[keys[seg[a:b]].tobytes() for a, b in zip(change, stops, strict=True)],
+        sizes=[lengths[seg[a:b]].astype(np.uint32).tobytes() for a, b in zip(change, stops, strict=True)],
+        counts=[counts[a:b].tobytes() for a, b in zip(change, stops, strict=True)],
+        hashes=[hashes[ends[a] : ends[b]].tobytes() for a, b in zip(change, stops, strict=True)],
+    )
+
+
 def _cut(fragments: int, size: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
+        held: list[tuple] = []
+        full = min(FRAGMENT, fragments * SEND)
+
+        def send() -> Iterator[pa.RecordBatch]:
+            if held:
+                yield from _segments(fragments, np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held]), [x for h in held for x in h[2]])
+                held.clear()
+
         for batch in batches:
             ids = batch.column(0)
             for at, data, bounds in text_blocks(batch.column(1)):
                 sets = shingle_sets(data, bounds, size)
-                own = ids.slice(at, len(sets))
                 lengths = np.array([len(s) for s in sets], np.int64)
                 keys = np.array([xxhash.xxh3_64_intdigest(s.tobytes()) for s in sets], _U).view(np.int64)
                 home = (mix(np.arange(at, at + len(sets), dtype=_U) ^ keys.view(_U)) % _U(fragments)).astype(np.int32)
-                yield _rows(_CUT, bucket=home, doc_id=own, key=keys, n=lengths)
-                _, first = np.unique(keys, return_index=True)
-                first = first[lengths[first] > 0]
-                if not len(first):
-                    continue
-                hashes = np.concatenate([sets[i] for i in first])
-                bucket = ((hashes >> _U(32)) * _U(fragments) >> _U(32)).astype(np.int32)
-                whose = np.repeat(np.arange(len(first), dtype=np.int32), lengths[first])
-                order = np.argsort(bucket, kind="stable")
-                bucket, whose, hashes = bucket[order], whose[order], hashes[order]
-                new = np.concatenate([[True], (bucket[1:] != bucket[:-1]) | (whose[1:] != whose[:-1])])
-                turn = np.flatnonzero(new)
-                far = np.arange(len(new)) - turn[np.cumsum(new) - 1]
-                turn = np.flatnonzero(new | (far % LONGEST == 0))  # counts are 16-bit: longer segments are cut
-                counts = np.diff(np.append(turn, len(bucket))).astype(np.uint16)
-                seg_bucket, seg = bucket[turn], first[whose[turn]]
-                change = np.flatnonzero(np.concatenate([[True], seg_bucket[1:] != seg_bucket[:-1]]))
-                stops = np.append(change[1:], len(turn))
-                ends = np.append(turn, len(bucket))
-                yield _rows(
-                    _CUT,
-                    bucket=seg_bucket[change],
-                    keys=[keys[seg[a:b]].tobytes() for a, b in zip(change, stops, strict=True)],
-                    sizes=[lengths[seg[a:b]].astype(np.uint32).tobytes() for a, b in zip(change, stops, strict=True)],
-                    counts=[counts[a:b].tobytes() for a, b in zip(change, stops, strict=True)],
-                    hashes=[hashes[ends[a] : ends[b]].tobytes() for a, b in zip(change, stops, strict=True)],
-                )
+                yield _rows(_CUT, bucket=home, doc_id=ids.slice(at, len(sets)), key=keys, n=lengths)
+                held.append((keys, lengths, sets))
+                if 8 * sum(int(h[1].sum()) for h in held) >= full:
+                    yield from send()
+        yield from send()
 
     return run
 
@@ -264,31 +290,60 @@ def _blocks(percent: int):
     return run
 
 
+def _parts(count, shingles):
+    """Blocks for so many sets with so many shingles."""
+    return F.ceil(F.greatest(count / BLOCK, shingles / SHINGLES)).cast("int")
+
+
+def _pivot_links(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links of the sets of wide bands with a few pivots of their own and the neighbouring bands, in block tasks."""
+    sizes = placed.groupBy("cluster", "band").agg(_parts(F.count("*"), F.sum("n")).alias("parts")).where("parts > 1")
+    order = F.struct(F.xxhash64("key", F.lit(3)).alias("h"), "key")
+    wide = placed.join(sizes, ["cluster", "band"])
+    pivots = wide.groupBy("cluster", "band", F.pmod(F.xxhash64("key", F.lit(5)), F.lit(PIVOTS)).alias("p")).agg(F.min(order)["key"].alias("key"))
+    pivots = pivots.select("cluster", "key", F.explode(F.array(*[F.col("band") + d for d in (-1, 0, 1)])).alias("band"))
+    left = wide.select("cluster", "band", F.pmod(F.xxhash64("key", F.lit(7)), F.col("parts")).cast("int").alias("i"), "key", F.lit(0).alias("side"))
+    right = pivots.join(sizes, ["cluster", "band"]).select("cluster", "band", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("i"), "key", F.lit(1).alias("side"))
+    rows = left.unionByName(right).join(sets.select("key", "n", "tokens"), "key")
+    return rows.groupBy("cluster", "band", "i").applyInArrow(_blocks(percent), "u long, v long")
+
+
 def _hot_links(hot: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links among sets with a hot first shingle; ``hot`` has (token, key)."""
-    head = hot.groupBy("key").agg(F.min("token").alias("head"))
-    joined = hot.join(head, "key").select(F.col("token").alias("u"), F.col("head").alias("v")).distinct()
+    """Links that connect the sets with a hot first shingle; ``hot`` has (token, key)."""
+    hot = hot.withColumn("salt", F.pmod(F.xxhash64("token"), F.lit(SALTS)).cast("int"))
+    head = hot.groupBy("key", "salt").agg(F.min("token").alias("head")).groupBy("key").agg(F.min("head").alias("head"))
+    head = written(head, "ngram-heads")
+    heads = head.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    joined = hot.join(heads, ["key", "salt"]).select(F.col("token").alias("u"), F.col("head").alias("v")).distinct()
     clusters = connected_components(joined, "ngram-hot")
     placed = head.join(clusters, head["head"] == clusters["node"], "left").select("key", F.coalesce("component", "head").alias("cluster"))
     band = F.floor(F.log("n") / F.log(F.lit(100.0 / percent)) + F.lit(1e-9)).cast("int")
     placed = written(placed.join(sets.select("key", "n", band.alias("band")), "key"), "ngram-placed")
-    counts = placed.groupBy("cluster", "band").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("parts"))
-    above = counts.select("cluster", (F.col("band") - 1).alias("band"), F.col("parts").alias("above"))
-    below = counts.select("cluster", (F.col("band") + 1).alias("band"), F.col("parts").alias("below"))
-    dealt = placed.join(counts, ["cluster", "band"]).join(above, ["cluster", "band"], "left").join(below, ["cluster", "band"], "left")
-    dealt = dealt.withColumn("i", F.pmod(F.xxhash64("key", F.lit(7)), F.col("parts")).cast("int"))
-    # a task is (cluster, lower band, its block, 0 or 1 band up, block there); a set goes to all tasks of its block
-    task = lambda side, step, i, j: F.struct(F.lit(side).alias("side"), (F.col("band") - (step if side else 0)).alias("low"), F.lit(step).alias("step"), i.cast("int").alias("i"), j.cast("int").alias("j"))
-    to = lambda n, make: F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), make)).otherwise(F.array())
-    own, n0, n1, n2 = F.col("i"), F.col("parts"), F.coalesce("above", F.lit(0)), F.coalesce("below", F.lit(0))
-    roles = F.concat(
-        F.filter(to(n0, lambda j: task(0, 0, own, j)), lambda r: r["j"] >= r["i"]),
-        F.filter(to(n0, lambda i: task(1, 0, i, own)), lambda r: r["j"] >= r["i"]),
-        to(n1, lambda j: task(0, 1, own, j)),
-        to(n2, lambda i: task(1, 1, i, own)),
-    )
-    rows = dealt.select("key", "cluster", F.explode(roles).alias("r")).select("key", "cluster", "r.*").join(sets.select("key", "n", "tokens"), "key")
-    return rows.groupBy("cluster", "low", "step", "i", "j").applyInArrow(_blocks(percent), "u long, v long")
+    # what links with a pivot is connected already: such sets need not meet each other again
+    stars = written(_pivot_links(placed, sets, percent), "ngram-stars")
+    near = connected_components(stars, "ngram-near").select(F.col("node").alias("key"), "component")
+    named = placed.join(near, "key", "left").withColumn("component", F.coalesce("component", "key"))
+    per = named.groupBy("cluster", "band", "component").agg(F.count("*").alias("c"), F.sum("n").alias("s"))
+    per = per.withColumn("own", (F.col("c") >= BLOCK // 2) | (F.col("s") >= SHINGLES // 2))
+    large = per.where("own").select("cluster", "band", "component", _parts(F.col("c"), F.col("s")).alias("own_parts"))
+    pool = per.where("not own").groupBy("cluster", "band").agg(_parts(F.sum("c"), F.sum("s")).alias("pool_parts"))
+    dealt = named.join(large, ["cluster", "band", "component"], "left").join(pool, ["cluster", "band"], "left")
+    # a block holds sets of one component (tag), or whole components of a pool
+    spot = F.when(F.col("own_parts").isNotNull(), F.pmod(F.xxhash64("key", F.lit(9)), F.col("own_parts"))).otherwise(F.pmod(F.xxhash64("component", F.lit(9)), F.col("pool_parts")))
+    tag = F.when(F.col("own_parts").isNotNull(), F.col("component"))
+    dealt = written(dealt.select("key", "cluster", "band", tag.alias("tag"), F.concat_ws(":", tag.cast("string"), spot.cast("string")).alias("block")), "ngram-dealt")
+    # two blocks meet if their bands allow a link, they share a hot first shingle and are not parts of one component
+    held = hot.select("key", "token").join(dealt, "key").select("token", "cluster", "band", "tag", "block").distinct()
+    left = held.select("token", "cluster", F.col("band").alias("low"), F.col("tag").alias("tag0"), F.col("block").alias("i"), F.explode(F.array("band", F.col("band") + 1)).alias("high"))
+    right = held.select("token", F.col("band").alias("high"), F.col("tag").alias("tag1"), F.col("block").alias("j"))
+    apart = F.col("tag0").isNull() | F.col("tag1").isNull() | (F.col("tag0") != F.col("tag1"))
+    once = (F.col("low") < F.col("high")) | (F.col("i") <= F.col("j"))
+    tasks = written(left.join(right, ["token", "high"]).where(apart & once).select("cluster", "low", "high", "i", "j").distinct(), "ngram-tasks")
+    members = dealt.select("key", "cluster", "band", "block")
+    side0 = tasks.withColumn("side", F.lit(0)).join(members.select("key", "cluster", F.col("band").alias("low"), F.col("block").alias("i")), ["cluster", "low", "i"])
+    side1 = tasks.withColumn("side", F.lit(1)).join(members.select("key", "cluster", F.col("band").alias("high"), F.col("block").alias("j")), ["cluster", "high", "j"])
+    rows = side0.unionByName(side1).join(sets.select("key", "n", "tokens"), "key")
+    return stars.union(rows.groupBy("cluster", "low", "high", "i", "j").applyInArrow(_blocks(percent), "u long, v long"))
 
 
 def near_components(sets: DataFrame, percent: int) -> DataFrame:
@@ -301,26 +356,24 @@ def near_components(sets: DataFrame, percent: int) -> DataFrame:
     large = cold.select("token", F.col("key").alias("b"), F.col("n").alias("nb"))
     ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
     pairs = small.join(large, "token").where(ordered & (100 * F.col("na") >= percent * F.col("nb"))).select("a", "b").distinct()
-    links = _linked(pairs, sets, percent).union(_hot_links(firsts.where(F.col("c") > HOT).select("token", "key"), sets, percent))
+    links = written(_linked(pairs, sets, percent), "ngram-links").union(_hot_links(firsts.where(F.col("c") > HOT).select("token", "key"), sets, percent))
     return connected_components(links)
 
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 75) -> DataFrame:
     """doc_id, n_shingles and component_id for every row of ``docs``."""
-    spark = docs.sparkSession
-    groups = n_partitions(spark)
-    fragments = max(16, 2 * groups)
+    fragments = max(n_partitions(docs.sparkSession), int(PER_BYTE * text_bytes(docs, text_col) / FRAGMENT) + 1)
     cut = docs.select(docs[id_col].cast("long"), docs[text_col].cast("string")).mapInArrow(_cut(fragments, size), _CUT)
-    kept = written(cut.groupBy("bucket").applyInArrow(_shared(groups), _SHARED), "ngram-shared")
-    release(spark)
+    kept = written(cut.repartitionById(fragments, F.col("bucket")).groupBy("bucket").applyInArrow(_shared(fragments), _SHARED), "ngram-shared")
     rows = kept.where("keys is null").select("doc_id", "key", "n")
-    sets = kept.where("keys is not null").groupBy("bucket").applyInArrow(_survivors(percent), "key long, n long, short long, first array<long>, tokens array<long>")
-    sets = written(sets, "ngram-sets")
+    dealt = kept.where("keys is not null").repartitionById(fragments, F.col("bucket"))
+    sets = written(dealt.groupBy("bucket").applyInArrow(_survivors(percent), "key long, n long, short long, first array<long>, tokens array<long>"), "ngram-sets")
     found = written(near_components(sets, percent), "ngram-found")
-    release(spark)
+    discard(sets)
     reps = rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"))
     comps = reps.join(found.withColumnRenamed("node", "key"), "key", "left").select("key", "rep", F.coalesce("component", "key").alias("comp"))
     comps = written(comps, "ngram-members")
+    discard(found)
     # written as well, so that both sides of the join are dealt out for it and a large component can be split
     least = written(comps.groupBy("comp").agg(F.min("rep").alias("component_id")), "ngram-least")
     named = comps.join(least, "comp").select(F.col("key").alias("k"), "component_id")

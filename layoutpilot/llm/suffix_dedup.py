@@ -7,16 +7,20 @@ corpus in one place does not scale, so suffixes are first dealt out by what they
   place, and neighbouring strings share theirs, so there is about one anchor for thirteen strings.
 * Whole copies are settled by the hash of the text: all but those with the smallest id go, and one text stands for them.
 * Pass 1 finds the anchors that occur in two different texts or more. Texts are read where they lie; hashes alone are shuffled.
-* Pass 2 sends the surroundings of these anchors (some 63 bytes each) to the anchor's fragment. Where all are
-  the same, the smallest id decides. Where they differ, the suffixes at all their strings are sorted by ``sort_suffixes`` and
-  each class of equal strings gets its smallest id.
+* Pass 2 sends the surroundings of these anchors (some 63 bytes each) to the anchor's fragment. Deep-shallow sorting
+  (``sort_suffixes``) finds which surroundings are equal: there the smallest id decides. Where the surroundings of an anchor differ,
+  the suffixes at all their strings are sorted and each class of equal strings gets its smallest id.
 * Pass 3 joins the removed runs with the texts.
 
-Hot passages: a task settles among its own documents what it can, and sends one representative of each
-surrounding, so that a fragment gets one row for each task and distinct surrounding, not one for each copy.
+Hashes deal out work and let one text stand for its whole copies; which of two texts' strings are equal is always decided by the sort.
+
+Hot passages: a task sorts the surroundings among its own documents first and sends one of each class, so that a fragment
+gets one row for each task and distinct surrounding, not one for each copy. The number of fragments follows from the bytes
+of the texts, so that a fragment fits a task at any size of the input.
 
 Defined results: null text is empty; rows without id take no part (nothing removed); repeated rows do not
-remove each other; rows that share an id but not the text are judged apart; empty tables give empty results.
+remove each other; rows that share an id but not the text are judged apart; very long texts are read whole; empty tables give
+empty results; of the input only id and text are read, so other columns may have any name.
 """
 
 from __future__ import annotations
@@ -29,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from layoutpilot.llm.common import n_partitions, release, table, written
+from layoutpilot.llm.common import discard, n_partitions, table, text_bytes, written
 from layoutpilot.llm.suffix_sort import sort_suffixes
 from layoutpilot.llm.textbytes import EXACT, mix, power, prefix_sums, span_hashes, text_blocks
 
@@ -39,6 +43,8 @@ GRAMS = LENGTH - GRAM + 1
 LONGEST = 60_000
 #: Bytes of text worked on at once: about seven arrays of 8 bytes a byte are alive.
 BLOCK = 1_500_000
+#: Bytes of text for each fragment; its anchors and surroundings are about as large.
+FRAGMENT = 32 << 20
 _U = np.uint64
 
 
@@ -204,8 +210,9 @@ def _by_text(*names: str):
     return run
 
 
-def _shapes(total: np.ndarray, lo: np.ndarray, size: np.ndarray, before: np.ndarray) -> np.ndarray:
-    return span_hashes(total, lo, lo + size) + (before * 64 + size).astype(_U) * _U(0x9E3779B97F4A7C15)
+def _alike(h: np.ndarray, before: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """A number for each group of surroundings with one anchor at one place in them, and of one size: those that may be equal."""
+    return np.unique(h ^ mix((before * 128 + size).astype(_U)), return_inverse=True)[1]
 
 
 def _surroundings(fragments: int, groups: int):
@@ -228,10 +235,11 @@ def _surroundings(fragments: int, groups: int):
                     continue
                 text, lo, hi, place, h = text[on], lo[on], hi[on], place[on], h[on]
                 own_ids, own_keys = ids[at : at + len(bounds) - 1], keys[at : at + len(bounds) - 1]
-                shape = _shapes(total, lo, hi - lo + LENGTH, place - lo)
-                order = np.lexsort((own_ids[text], shape, h))
-                text, lo, hi, place, h, shape = (v[order] for v in (text, lo, hi, place, h, shape))
-                new = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (shape[1:] != shape[:-1])]))
+                size = hi - lo + LENGTH
+                _, same = sort_suffixes(data, lo, size, within=_alike(h, place - lo, size))
+                order = np.lexsort((own_ids[text], same))
+                text, lo, hi, place, h, same = (v[order] for v in (text, lo, hi, place, h, same))
+                new = np.flatnonzero(np.concatenate([[True], same[1:] != same[:-1]]))
                 gone = own_ids[text] > np.repeat(own_ids[text[new]], np.diff(np.append(new, len(h))))
                 first = lo - bounds[text]
                 rows = [{"settled": True, **r} for r in _pack(_goal(own_keys[text[gone]], groups), text[gone], {"keys": own_keys}, firsts=first[gone], stops=(first + hi - lo + 1)[gone])]
@@ -252,17 +260,18 @@ def removed_runs(ids: np.ndarray, firsts: np.ndarray, before: np.ndarray, spread
     """(entry, first start, stop) of the strings that also occur under a smaller id, for entries of whole anchors."""
     size = spread + LENGTH
     off = np.cumsum(size) - size
-    h, shape = np.empty(len(off), _U), np.empty(len(off), _U)
+    h = np.empty(len(off), _U)
     a = 0
     while a < len(off):  # hashes take 16 bytes a byte: one block of bodies at a time
         b = max(a + 1, int(np.searchsorted(off, off[a] + BLOCK)))
         total, o = prefix_sums(EXACT, body[off[a] : off[b - 1] + size[b - 1]]), off[a:b] - off[a]
-        h[a:b], shape[a:b] = span_hashes(total, o + before[a:b], o + before[a:b] + GRAM), _shapes(total, o, size[a:b], before[a:b])
+        h[a:b] = span_hashes(total, o + before[a:b], o + before[a:b] + GRAM)
         a = b
-    order = np.lexsort((ids, shape, h))
-    h, shape, i = h[order], shape[order], ids[order]
+    _, same = sort_suffixes(body, off, size, within=_alike(h, before, size))
+    order = np.lexsort((ids, same, h))
+    h, same, i = h[order], same[order], ids[order]
     new_h = np.concatenate([[True], h[1:] != h[:-1]])
-    new = new_h | np.concatenate([[True], shape[1:] != shape[:-1]])
+    new = new_h | np.concatenate([[True], same[1:] != same[:-1]])
     kind = np.cumsum(new) - 1  # the distinct surrounding of each entry
     lead = np.flatnonzero(new)
     group = np.cumsum(new_h) - 1
@@ -275,7 +284,7 @@ def removed_runs(ids: np.ndarray, firsts: np.ndarray, before: np.ndarray, spread
         count = spread[src] + 1
         base = np.cumsum(count) - count
         starts = np.repeat(off[src] - base, count) + np.arange(count.sum())
-        _, rank = sort_suffixes(body, starts, LENGTH)
+        _, rank = sort_suffixes(body, starts, LENGTH, within=np.repeat(group[lead[mixed]], count))
         least = np.full(len(rank), np.iinfo(np.int64).max)
         np.minimum.at(least, rank, np.repeat(ids[src], count))
         where = np.full(len(lead), -1)
@@ -350,21 +359,20 @@ def _cut(with_kept: bool):
 def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_kept: bool = True) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and kept (the remaining bytes) of every row."""
     spark = docs.sparkSession
-    groups = n_partitions(spark)
-    fragments = max(16, groups)
+    fragments = groups = max(n_partitions(spark), int(text_bytes(docs, text_col) / FRAGMENT) + 1)
+    part = F.col("part")
     docs = docs.select(docs[id_col].cast("long").alias("id"), docs[text_col].cast("string").alias("text"))
     docs = docs.withColumns({"k": F.xxhash64("text", F.lit(1)), "k2": F.xxhash64("text", F.lit(2))})
     long = docs.where(F.col("id").isNotNull() & (F.octet_length("text") >= LENGTH))
     asked = long.select("text", "k").mapInArrow(_ask(fragments, groups), _ASK)
-    flags = written(asked.groupBy("part").applyInArrow(_answer(groups), _FLAG), "suffix-flags")
-    release(spark)
+    flags = written(asked.repartitionById(fragments, part).groupBy("part").applyInArrow(_answer(groups), _FLAG), "suffix-flags")
     classes = written(docs.where("id is not null").groupBy("k", "k2").agg(F.min("id").alias("least")), "suffix-classes").withColumnsRenamed({"k2": "c2"})
-    shared = flags.groupBy("part").applyInArrow(_by_text("hashes"), "k long, hashes binary").join(classes, "k")
+    shared = flags.repartitionById(groups, part).groupBy("part").applyInArrow(_by_text("hashes"), "k long, hashes binary").join(classes, "k")
     firsts = long.join(shared, "k").where((F.col("k2") == F.col("c2")) & (F.col("id") == F.col("least")))
     sent = firsts.select("id", "text", "k", "hashes").mapInArrow(_surroundings(fragments, groups), _SEND)
-    runs = written(sent.groupBy("part").applyInArrow(_match(groups), _RUN), "suffix-runs")
-    release(spark)
-    spans = runs.groupBy("part").applyInArrow(_by_text("firsts", "stops"), "k long, firsts binary, stops binary")
+    runs = written(sent.repartitionById(fragments, part).groupBy("part").applyInArrow(_match(groups), _RUN), "suffix-runs")
+    discard(flags)
+    spans = runs.repartitionById(groups, part).groupBy("part").applyInArrow(_by_text("firsts", "stops"), "k long, firsts binary, stops binary")
     known = classes.join(spans, "k", "left").withColumnRenamed("k", "c")
     out = docs.join(known, (F.col("k") == F.col("c")) & (F.col("k2") == F.col("c2")), "left")
     # a row without id takes no part, even if its text is that of others

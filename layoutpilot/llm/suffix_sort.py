@@ -1,8 +1,9 @@
 """Deep-shallow sorting of suffixes: multikey quicksort to a shallow depth, blind tries below it.
 
-The shallow part partitions on eight bytes at a time, all groups at once in numpy. Suffixes that still agree at ``SHALLOW``
-bytes form groups with a long common prefix; each is ordered by a blind trie, which looks at branching
-bytes on the way down and compares a whole string once per insertion.
+The shallow part is a three-way radix quicksort: each group is parted by a pivot into strings whose next eight bytes are
+below, equal and above; equal ones go on eight bytes deeper. All groups are parted at once in numpy. Strings that still agree
+at ``SHALLOW`` bytes form groups with a long common prefix; each is ordered by a blind trie, which looks at
+branching bytes on the way down and compares a whole string once per insertion.
 """
 
 from __future__ import annotations
@@ -56,45 +57,89 @@ class BlindTrie:
 
 
 def _word(data: np.ndarray, at: np.ndarray) -> np.ndarray:
-    """Eight bytes from each place as a big-endian number."""
-    return data[at[:, None] + np.arange(8)].view(">u8").ravel().astype(np.uint64)
+    """Eight bytes from each place as a big-endian number: one letter of the quicksort."""
+    out = data[at].astype(np.uint64)
+    for k in range(1, 8):
+        out <<= np.uint64(8)
+        out |= data[at + k]
+    return out
 
 
-def sort_suffixes(data: np.ndarray, starts: np.ndarray, length: int, shallow: int = SHALLOW) -> tuple[np.ndarray, np.ndarray]:
-    """Order of the strings data[s:s + length], and for each of them (in the given order) the rank of its class of equal ones."""
-    n = len(starts)
-    order, group = np.arange(n), np.zeros(n, np.int64)
-    shallow = min(shallow - shallow % 8, length - length % 8)
-    active = np.arange(n)  # places in ``order`` that are not settled
-    for depth in range(0, shallow, 8):
+def _pivots(key: np.ndarray, first: np.ndarray, size: np.ndarray, turn: int) -> np.ndarray:
+    """The median of three letters of each group; which three changes with the round."""
+    three = [key[first + (size * ((turn * 0.6180339887 + x) % 1.0)).astype(np.int64)] for x in (0.0, 0.34, 0.67)]
+    return np.maximum(np.minimum(three[0], three[1]), np.minimum(np.maximum(three[0], three[1]), three[2]))
+
+
+def _quicksort(data: np.ndarray, starts: np.ndarray, order: np.ndarray, group: np.ndarray, shallow: int) -> np.ndarray:
+    """Three-way partitions of all groups at once, in place; returns the places of groups that agree in ``shallow`` bytes."""
+    active = np.flatnonzero(np.bincount(group, minlength=len(group))[group] > 1) if len(group) else np.empty(0, np.int64)
+    depth = np.zeros(len(order), np.int64)  # by place
+    deep, turn = [], 0
+    while len(active):
         own = order[active]
-        key = _word(data, starts[own] + depth)
-        turn = np.lexsort((key, group[active]))
-        order[active] = own[turn]
-        key, g = key[turn], group[active]
-        new = np.concatenate([[True], (key[1:] != key[:-1]) | (g[1:] != g[:-1])])
+        key = _word(data, starts[own] + depth[active])
+        g = group[active]
+        new = np.concatenate([[True], g[1:] != g[:-1]])
         first = np.flatnonzero(new)
-        group[active] = active[first][np.cumsum(new) - 1]  # a group is called by its first place
-        size = np.diff(np.append(first, len(new)))
-        active = active[np.repeat(size > 1, size)]
-        if not len(active):
-            break
-    if len(active):
+        index = np.cumsum(new) - 1
+        size = np.diff(np.append(first, len(g)))
+        pivot = _pivots(key, first, size, turn)[index]
+        side = (key >= pivot).astype(np.int8) + (key > pivot)  # 0 below, 1 equal, 2 above
+        at = np.empty(len(own), np.int64)
+        base = first.copy()
+        lead = np.empty(len(own), np.int64)
+        for k in range(3):
+            here = side == k
+            run = np.cumsum(here)
+            before = (run[first] - here[first])[index]
+            at[here] = base[index[here]] + run[here] - before[here] - 1
+            lead[here] = base[index[here]]
+            base += np.add.reduceat(here, first)
+        moved = np.empty(len(own), np.int64)
+        moved[at] = own
+        order[active] = moved
+        mine, place = np.empty(len(own), np.int64), np.empty(len(own), np.int8)
+        mine[at], place[at] = lead, side
+        was = depth[active]
+        group[active] = active[mine]
+        depth[active] = was + np.where(place == 1, 8, 0)
+        count = np.bincount(mine, minlength=len(mine))[mine]
+        done = (count > 1) & (depth[active] >= shallow)
+        deep.append(active[done])
+        active = active[(count > 1) & ~done]
+        turn += 1
+    return np.sort(np.concatenate(deep)) if deep else np.empty(0, np.int64)
+
+
+def sort_suffixes(data: np.ndarray, starts: np.ndarray, length: int | np.ndarray, shallow: int = SHALLOW, within: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Order of the strings data[s:s + length], and for each of them (in the given order) the rank of its class of equal ones.
+
+    With ``within`` the strings of each group are sorted by themselves; then the length may differ between groups."""
+    n = len(starts)
+    length = np.broadcast_to(np.asarray(length, np.int64), n)
+    order, group = np.arange(n), np.zeros(n, np.int64)
+    if within is not None and n:
+        order = np.argsort(within, kind="stable")
+        new = np.concatenate([[True], within[order][1:] != within[order][:-1]])
+        group = np.flatnonzero(new)[np.cumsum(new) - 1]
+    least = int(length.min()) if n else 0
+    shallow = min(shallow - shallow % 8, least - least % 8)
+    deep = _quicksort(data, starts, order, group, shallow)
+    if len(deep):
         raw = data.tobytes()
-        g = group[active]
+        g = group[deep]
         cut = np.flatnonzero(np.concatenate([[True], g[1:] != g[:-1]])).tolist()
-        for a, b in zip(cut, [*cut[1:], len(active)], strict=True):
-            places = active[a:b]
-            own = order[places].tolist()
-            at = starts[order[places]].tolist()
-            trie = None
-            for x, s in zip(own, at, strict=True):
-                text = raw[s + shallow : s + length]
-                if trie is None:
-                    trie = BlindTrie(text, x)
-                else:
-                    trie.add(text, x)
-            place = int(places[0])
+        own = order[deep]
+        names, begin, end = own.tolist(), (starts[own] + shallow).tolist(), (starts[own] + length[own]).tolist()
+        for a, b in zip(cut, [*cut[1:], len(deep)], strict=True):
+            one = raw[begin[a] : end[a]]
+            if all(raw[begin[i] : end[i]] == one for i in range(a + 1, b)):
+                continue  # a trie of one leaf
+            trie = BlindTrie(one, names[a])
+            for i in range(a + 1, b):
+                trie.add(raw[begin[i] : end[i]], names[i])
+            place = int(deep[a])
             for same in trie.classes():
                 order[place : place + len(same)] = same
                 group[place : place + len(same)] = place

@@ -62,6 +62,7 @@ def test_hot_groups_in_blocks(docs_of, monkeypatch):
     monkeypatch.setattr(m, "HOT", 5)
     monkeypatch.setattr(m, "BLOCK", 7)
     monkeypatch.setattr(m, "COLUMNS", 50)
+    monkeypatch.setattr(m, "PIVOTS", 2)
     rnd = random.Random(9)
     base, line = [f"w{i}" for i in range(80)], " all rights reserved by the company and its partners"
     rows = []
@@ -78,3 +79,19 @@ def test_empty_table_and_clashing_columns(docs_of):
     df = docs_of([(1, "a b c d e f"), (2, "a b c d e f")]).withColumnRenamed("lang", "key").withColumnRenamed("source", "n")
     assert got(jaccard_components(df)) == [(1, 2, 1), (2, 2, 1)]
     assert one_of_each(df).columns == df.columns
+
+
+def test_a_group_that_its_pivots_connect_is_not_compared_again(docs_of, monkeypatch):
+    import layoutpilot.llm.ngram_join as m
+
+    monkeypatch.setattr(m, "HOT", 5)
+    monkeypatch.setattr(m, "BLOCK", 20)
+    labels = []
+    keep = m.written
+    monkeypatch.setattr(m, "written", lambda df, label: labels.append((label, keep(df, label))) or labels[-1][1])
+    rnd = random.Random(2)
+    base = [f"w{i}" for i in range(100)]
+    rows = [(k, " ".join(x if rnd.random() > 0.004 else f"n{k}" for x in base)) for k in range(200)]
+    assert got(jaccard_components(docs_of(rows))) == brute(rows)
+    tasks = dict(labels)["ngram-tasks"].count()
+    assert tasks < 15  # ten blocks of the one component would be 55 pairs

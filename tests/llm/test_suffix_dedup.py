@@ -71,3 +71,43 @@ def test_sort_suffixes_is_a_sort():
         for b in range(len(starts)):
             assert (rank[a] == rank[b]) == (strings[a] == strings[b])
             assert (rank[a] < rank[b]) == (strings[a] < strings[b])
+
+
+def test_groups_of_several_lengths_are_sorted_apart():
+    gen = np.random.default_rng(5)
+    data = gen.integers(97, 99, 4000).astype(np.uint8)
+    data[1000:1400] = data[:400]
+    starts, within = gen.integers(0, 3900, 900), gen.integers(0, 7, 900)
+    size = 50 + within * 4
+    order, rank = sort_suffixes(data, starts, size, within=within)
+    raw = data.tobytes()
+    keyed = [(w, raw[s : s + n]) for w, s, n in zip(within.tolist(), starts.tolist(), size.tolist(), strict=True)]
+    assert [keyed[i] for i in order] == sorted(keyed)
+    seen = {}
+    for k, r in zip(keyed, rank.tolist(), strict=True):
+        assert seen.setdefault(r, k) == k
+    assert len(seen) == len(set(keyed))
+
+
+def test_every_equality_is_decided_by_the_sort(docs_of, monkeypatch):
+    import layoutpilot.llm.suffix_dedup as m
+
+    # all surroundings meet as if they were alike: only the sort tells them apart
+    monkeypatch.setattr(m, "_alike", lambda h, before, size: np.unique(size, return_inverse=True)[1])
+    rnd = random.Random(6)
+    parts = ["".join(rnd.choice("abcd ") for _ in range(90)) for _ in range(8)]
+    rows = [(i, "".join(rnd.choice(parts)[rnd.randint(0, 9) :] for _ in range(3))) for i in range(60)]
+    ids, texts = np.array([r[0] for r in rows]), [r[1].encode() for r in rows]
+    body = np.frombuffer(b"".join(t[:70] for t in texts), np.uint8)
+    n = len(rows)
+    entry, first, stop = m.removed_runs(ids, np.zeros(n, np.int64), np.zeros(n, np.int64), np.full(n, 20), body)
+    got = {(int(e), s) for e, a, b in zip(entry, first, stop, strict=True) for s in range(a, b)}
+    heads = {i: t[: m.GRAM] for i, t in enumerate(texts)}
+    want = {(i, s) for i in range(n) for s in range(21) for j in range(i) if heads[i] == heads[j] for u in range(21) if texts[i][s : s + 50] == texts[j][u : u + 50]}
+    assert got == want
+
+
+def test_other_columns_may_have_any_name(spark):
+    p = "the same long passage that two documents share, word for word, again"
+    df = spark.createDataFrame([(1, p, 3, 4, 5), (2, p, 3, 4, 5)], "doc_id long, text string, k long, part int, id long")
+    assert {r.doc_id: r.n_removed for r in without_repeats(df).collect()} == {1: 0, 2: len(p)}
