@@ -10,15 +10,18 @@ Lengths are whole numbers up to the capacity, so all there is to decide is how m
 3. Every piece finds its bin from its number within its length, map-only.
 
 So the packing is that of all documents at once, without meeting them anywhere. Token ids come from the vocabulary of
-``byte_bpe_50k`` by tiktoken, which gives the ids of tokenizers several times faster (held together in the tests); a
-text that spells the special token goes through tokenizers itself.
+``byte_bpe_50k`` by tiktoken, which gives the ids of tokenizers several times faster (held together in the tests). A
+text that spells the special token, or that holds a very long run without or of nothing but white space (where tiktoken
+fails or is slow), goes through tokenizers itself.
 
-Defined results: null text is empty (its end mark alone is packed); repeated rows are packed each; an empty table
-gives an empty table; texts of any length are cut into whole pieces, the first one taking the remainder.
+Defined results: null text is empty (its end mark alone is packed); repeated rows are packed each; rows without id are packed
+with a null doc_id; an empty table gives an empty table; texts of any length are cut into whole pieces, the first one taking the
+remainder; of the input only the id and the text are read, so other columns may have any name.
 """
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections import Counter
 from collections.abc import Iterator
@@ -35,6 +38,9 @@ _PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, part
 #: Pieces in one output batch.
 CHUNK = 65_536
 END = 2
+#: Runs of so many characters, all white space or all other, go to tokenizers.
+LONG = 50_000
+RUNS = re.compile(r"\s+|\S+")
 _encoders: dict[str, object] = {}
 
 
@@ -53,7 +59,7 @@ def encoder(name: str = "byte_bpe_50k"):
         exact: list = []
 
         def encode(text: str) -> list[int]:
-            if "<|endoftext|>" not in text:
+            if "<|endoftext|>" not in text and not (len(text) > LONG and any(m.end() - m.start() > LONG for m in RUNS.finditer(text))):
                 return fast.encode_ordinary(text)
             if not exact:
                 exact.append(Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json")))
@@ -197,7 +203,8 @@ def packed_pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     for r in per.groupBy("length").agg(F.sum("c").alias("c")).collect():  # at most ``capacity`` rows
         counts[r.length] = r.c
     places = _places(best_two_fit(counts, capacity), capacity)
-    numbered = pieces.join(per.drop("c"), ["part", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("before") + F.col("nth")).alias("number"))
+    # this table grows with the partitions: it is never broadcast, and the pieces are some 50 bytes each
+    numbered = pieces.join(per.drop("c").hint("merge"), ["part", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("before") + F.col("nth")).alias("number"))
     return numbered.mapInArrow(_place(places), SCHEMA)
 
 
