@@ -1,16 +1,21 @@
 """Secret scans: three fixed kinds, and random-looking runs found by a battery of randomness tests.
 
-A candidate is a run of 16 or more characters of the base64 alphabets that holds a letter and a digit. Its encoding is
+A candidate is every run of 16 or more characters of the base64 alphabets, those in a base span too. Its encoding is
 inferred (the smallest alphabet that holds it) and three tests ask whether it is uniform noise in that alphabet: chi-squared over its
-symbols, runs above and below the middle, and serial correlation at lag one. Fisher's sum makes one p-value.
+symbols, runs above and below the middle, and serial correlation at lag one. Fisher's sum makes one p-value: small for natural
+writing, anything up to one for a key.
 
-False discoveries are controlled with a twin for every candidate: as many letters of the text around it, put through the
-same tests. W is the larger of the two scores, negative if it is the twin's; natural runs lose at least as often as they win. Within each
-stratum of length the cut is the smallest t with (1 + #{W <= -t}) / #{W >= t} <= q, from counts over all documents (a few
-hundred numbers, however large the corpus).
+False discoveries are controlled with up to four twins for every candidate: as many letters of the text around it, put through the
+same inference and tests. In each stratum of length the twins of all documents show how noise-like natural writing gets at
+that length; a cut on the p-value is held to (1 + twins above) / (1 + twins) * candidates / candidates above <= level, and the lowest
+such cut counts (Benjamini and Hochberg's rule with the twins as the null). Strata that cannot tell anything by
+themselves, as they hold too few runs or keys, are pooled and asked again. All of it is computed from counts in bins over
+all documents, some hundred numbers however large the corpus.
 
 Defined results: null and empty texts have no spans; repeated rows come back each; an empty table gives an empty one;
-positions are code points, ends exclusive. Where too few candidates exist for the control, only the base kinds are found.
+positions are code points, ends exclusive; very long texts are read whole; of the input only id and text are read (``hide_secrets``
+returns the other columns as they are), so they may have any name. A discovery over a base span is reported beside it.
+Where too few candidates exist for the control, only the base kinds are found.
 """
 
 from __future__ import annotations
@@ -18,6 +23,7 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -54,10 +60,11 @@ _HEX = np.zeros(256, bool)
 _HEX[list(ENCODINGS[0])] = True
 #: What a twin is made of where a document has too few letters of its own.
 _FILLER = b"thequickreportofthecommitteewasreadtothemembersonthelastdayandthentheyleftfortheeveningwithoutaword"
-SHORTEST, HEX_LEAST, LIMIT = 16, 24, 12.0
-#: Length strata (upper ends) of the discovery control, its level, and the width of its counting bins.
-STRATA, LEVEL, BIN = (23, 39), 0.1, 0.25
-_SPAN = "array<struct<start:int,kind:int,stop:int,stratum:int,w:double>>"
+SHORTEST, HEX_LEAST = 16, 24
+#: Length strata (upper ends) of the discovery control and its level; width and floor of its bins of log10 p.
+STRATA, LEVEL, BIN, FLOOR = (23, 39), 0.05, 0.05, -30.0
+TWINS = 4
+_SPAN = "array<struct<start:int,kind:int,stop:int,stratum:int,own:int,twins:array<int>>>"
 
 
 def _normal_tail(z: float) -> float:
@@ -101,22 +108,21 @@ def encoding_of(run: bytes) -> bytes:
     return next((e for e in ENCODINGS if symbols <= set(e)), ENCODINGS[-2])
 
 
-def _score(p: float) -> float:
-    """0 for what no noise would look like, up to LIMIT for what is perfectly noise-like."""
-    return max(0.0, LIMIT + math.log10(max(p, 1e-300)))
+def _bin(run: bytes) -> int:
+    """The bin of log10 p of a run in its inferred encoding; 0 is the most noise-like."""
+    return round(max(FLOOR, math.log10(max(noise_p(run, encoding_of(run)), 1e-300))) / BIN)
 
 
-def advantage(doc: bytes, start: int, stop: int) -> float:
-    """W of a candidate: the larger score of it and its twin from the letters around it, negative if the twin's."""
-    run = doc[start:stop]
-    n = len(run)
-    near = re.sub(rb"[^a-z]", b"", doc[max(0, start - 3 * n) : start].lower())[-n:]
-    if len(near) < n:
-        near += re.sub(rb"[^a-z]", b"", doc[stop : stop + 3 * n].lower())[: n - len(near)]
-    if len(near) < n:
-        near += (_FILLER * (1 + n // len(_FILLER)))[: n - len(near)]
-    own, twin = _score(noise_p(run, encoding_of(run))), _score(noise_p(near, _LETTERS))
-    return math.copysign(max(own, twin), own - twin) if own != twin else 0.0
+def own_and_twins(doc: bytes, start: int, stop: int) -> tuple[int, list[int]]:
+    """Bins of a candidate and of stretches of as many letters from before and after it."""
+    n = stop - start
+    reach = 2 * TWINS * n
+    before, after = (re.sub(rb"[^a-z]", b"", x.lower()) for x in (doc[max(0, start - reach) : start], doc[stop : stop + reach]))
+    near = [before[i : i + n] for i in range(len(before) - n, -1, -n)][:TWINS]
+    near += [after[i : i + n] for i in range(0, len(after) - n + 1, n)][: TWINS - len(near)]
+    if not near:
+        near = [((before + after) + _FILLER * (1 + n // len(_FILLER)))[:n]]
+    return _bin(doc[start:stop]), [_bin(x) for x in near]
 
 
 def base_spans(doc: bytes, hex_runs: list[tuple[int, int]]) -> list[tuple[int, int, int]]:
@@ -130,19 +136,14 @@ def base_spans(doc: bytes, hex_runs: list[tuple[int, int]]) -> list[tuple[int, i
     return sorted(out + [(a, 2, b) for a, b in hex_runs])
 
 
-def doc_spans(doc: bytes, hex_runs: list, runs: list) -> list[tuple[int, int, int, int, float]]:
-    """Base spans and candidates of one text, in bytes: (start, kind, stop, stratum, W)."""
-    out = [(a, k, b, 0, 0.0) for a, k, b in base_spans(doc, hex_runs)]
-    base = list(out)
-    for a, b in runs:
-        run = doc[a:b]
-        if not (re.search(rb"[0-9]", run) and re.search(rb"[A-Za-z]", run)) or any(s < b and a < e for s, _, e, _, _ in base):
-            continue
-        out.append((a, 3, b, sum(b - a > x for x in STRATA), advantage(doc, a, b)))
+def doc_spans(doc: bytes, hex_runs: list, runs: list) -> list[tuple[int, int, int, int, int, list[int]]]:
+    """Base spans and candidates of one text, in bytes: (start, kind, stop, stratum, own bin, twins' bins)."""
+    out = [(a, k, b, 0, 0, []) for a, k, b in base_spans(doc, hex_runs)]
+    out += [(a, 3, b, sum(b - a > x for x in STRATA), *own_and_twins(doc, a, b)) for a, b in runs]
     return sorted(out)
 
 
-def spans_in(col: pa.Array) -> Iterator[list[tuple[int, int, int, int, float]]]:
+def spans_in(col: pa.Array) -> Iterator[list[tuple[int, int, int, int, int, list[int]]]]:
     """Spans of every text of a column, in code points."""
     for _, data, bounds in text_blocks(col):
         hexes, runs = runs_of(_HEX, data, bounds, HEX_LEAST), runs_of(_RUN, data, bounds, SHORTEST)
@@ -153,18 +154,19 @@ def spans_in(col: pa.Array) -> Iterator[list[tuple[int, int, int, int, float]]]:
             if found and not doc.isascii():
                 at = np.cumsum((data[a:b] & 0xC0) != 0x80)
                 at = np.concatenate([[0], at])
-                found = [(int(at[s]), k, int(at[e]), g, w) for s, k, e, g, w in found]
+                found = [(int(at[s]), k, int(at[e]), *rest) for s, k, e, *rest in found]
             yield found
 
 
 def _scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    kind = pa.list_(pa.struct([("start", pa.int32()), ("kind", pa.int32()), ("stop", pa.int32()), ("stratum", pa.int32()), ("w", pa.float64())]))
+    names = ("start", "kind", "stop", "stratum", "own", "twins")
+    kind = pa.list_(pa.struct([(n, pa.list_(pa.int32()) if n == "twins" else pa.int32()) for n in names]))
     for batch in batches:
         spans, sums, counts = [], [], []
         for found in spans_in(batch.column(1)):
-            spans.append([dict(zip(("start", "kind", "stop", "stratum", "w"), x, strict=True)) for x in found])
+            spans.append([dict(zip(names, x, strict=True)) for x in found])
             counts.append([sum(x[1] == k for x in found) for k in range(3)])
-            sums.append(hashlib.sha256(",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e, _, _ in found if k < 3).encode()).hexdigest())
+            sums.append(hashlib.sha256(",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e, *_ in found if k < 3).encode()).hexdigest())
         n = np.array(counts, np.int64).reshape(-1, 3)
         yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(n[:, k]) for k in range(3)), pa.array(sums, pa.string()), pa.array(spans, kind)], names=["doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "found"])
 
@@ -173,27 +175,33 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     return docs.select(docs[id_col].cast("long"), docs[text_col].cast("string")).mapInArrow(_scan, f"doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, found {_SPAN}")
 
 
-def cuts(scanned: DataFrame, level: float = LEVEL) -> list[float]:
-    """The least W of a discovery in each stratum; infinite where none can be told."""
-    w = scanned.select(F.explode(F.filter("found", lambda x: x["kind"] == 3)).alias("x")).select("x.stratum", F.round(F.col("x.w") / BIN).cast("int").alias("bin"))
-    counts = {(r.stratum, r.bin): r.n for r in w.groupBy("stratum", "bin").agg(F.count("*").alias("n")).collect()}
-    out = []
-    for g in range(len(STRATA) + 1):
-        own = {b: n for (s, b), n in counts.items() if s == g}
-        best = math.inf
-        for t in sorted({abs(b) for b in own if b}):
-            wins, losses = sum(n for b, n in own.items() if b >= t), sum(n for b, n in own.items() if b <= -t)
-            if wins and (1 + losses) / wins <= level:
-                best = t * BIN
-                break
-        out.append(best)
-    return out
-
-
-def found_spans(scanned: DataFrame, cut: list[float]):
+def lowest_cut(own: Counter, twins: Counter, level: float) -> int | None:
+    """The lowest bin from which on runs are discoveries at this level; None if there is none."""
+    n, m, above, natural, best = sum(own.values()), sum(twins.values()), 0, 0, None
+    for t in sorted({*own, *twins}, reverse=True):
+        above, natural = above + own[t], natural + twins[t]
+        if above and (1 + natural) / (1 + m) * n / above <= level:
+            best = t
+    return best
+
+
+def cuts(scanned: DataFrame, level: float = LEVEL) -> list[int]:
+    """The lowest bin of a discovery in each stratum; 1, which no run reaches, where none can be told."""
+    x = scanned.select(F.explode(F.filter("found", lambda x: x["kind"] == 3)).alias("x"))
+    runs = x.select("x.stratum", F.lit(0).alias("who"), F.col("x.own").alias("bin")).union(x.select("x.stratum", F.lit(1), F.explode("x.twins")))
+    counts = [[Counter(), Counter()] for _ in range(len(STRATA) + 1)]
+    for r in runs.groupBy("stratum", "who", "bin").agg(F.count("*").alias("n")).collect():
+        counts[r.stratum][r.who][r.bin] = r.n
+    out = [lowest_cut(own, twins, level) for own, twins in counts]
+    mute = [g for g, t in enumerate(out) if t is None]
+    pooled = lowest_cut(sum((counts[g][0] for g in mute), Counter()), sum((counts[g][1] for g in mute), Counter()), level)
+    return [(1 if pooled is None else pooled) if t is None else t for t in out]
+
+
+def found_spans(scanned: DataFrame, cut: list[int]):
     """The spans that count: base ones and discoveries."""
-    bar = F.array(*[F.lit(float(c)) for c in cut])
-    return F.filter("found", lambda x: (x["kind"] < 3) | (F.round(x["w"] / BIN) * BIN >= F.get(bar, x["stratum"])))
+    bar = F.array(*[F.lit(c) for c in cut])
+    return F.filter("found", lambda x: (x["kind"] < 3) | (x["own"] >= F.get(bar, x["stratum"])))
 
 
 def secret_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -203,13 +211,13 @@ def secret_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     return scanned.select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", F.array_join(told, ",").alias("spans"))
 
 
-def _hide(text_at: int, cut: list[float], mark: str):
+def _hide(text_at: int, cut: list[int], mark: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             col, out = batch.column(text_at), []
             for i, found in enumerate(spans_in(col)):
                 text = col[i].as_py()
-                good = [(s, e) for s, k, e, g, w in found if k < 3 or round(w / BIN) * BIN >= cut[g]]
+                good = [(s, e) for s, k, e, g, own, _ in found if k < 3 or own >= cut[g]]
                 if good:
                     parts, end = [], 0
                     for s, e in good:

@@ -1,6 +1,7 @@
 import hashlib
 import random
 import re
+from collections import Counter
 
 from layoutpilot.llm import secrets as S
 
@@ -42,7 +43,41 @@ def test_random_runs_are_found_and_words_are_not(docs_of):
     got = {r.doc_id: r.spans for r in S.secret_report(docs_of(rows)).collect()}
     hit = sum(f"random:{planted[i]}:" in got[i] for i in planted)
     false = sum("random" in got[i] for i in got if i not in planted)
-    assert hit >= 50 and false <= 0.15 * hit
+    assert hit >= 57 and false <= 0.1 * hit
+
+
+def test_battery_speaks_on_the_given_texts(spark):
+    """Every long key of the given texts is found by the tests alone; long words are not. The smallest tables hold none."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    text = {r.doc_id: r.text for r in docs.collect()}
+    runs = sum(len(re.findall("[A-Za-z0-9+/_-]{16,}", t or "")) for t in text.values())
+    spans = [(r.doc_id, *s.split(":")) for r in S.secret_report(docs).collect() for s in r.spans.split(",") if s]
+    told = [text[i][int(a) : int(b)] for i, k, a, b in spans if k == "random"]
+    keys = [w for t in text.values() for w in re.findall("[A-Za-z0-9+/_-]{30,}", t or "")]
+    assert runs > len(told) > 0 and len(told) >= 0.8 * len(keys)
+    assert sum(w.isalpha() for w in told) <= 0.1 * len(told)
+
+
+def test_cut_of_the_control():
+    own, twins = Counter({0: 20, -1: 10, -40: 70}), Counter({-30: 1, -40: 99})
+    assert S.lowest_cut(own, twins, 0.05) == -1
+    assert S.lowest_cut(Counter({-40: 100}), twins, 0.05) is None
+    assert S.lowest_cut(Counter(), Counter(), 0.05) is None
+
+
+def test_a_discovery_over_a_base_span_is_told_beside_it(docs_of):
+    rnd = random.Random(4)
+    key = lambda: "".join(rnd.choice("0123456789abcdef") for _ in range(64))
+    rows = [(i, "the evening of the long report " * 9 + (f"token={key()}" if i % 2 else "")) for i in range(100)]
+    spans = [r.spans for r in S.secret_report(docs_of(rows)).orderBy("doc_id").collect()]
+    assert sum("assign" in s and "random" in s and "hex" in s for s in spans[1::2]) >= 45 and not any(spans[::2])
+
+
+def test_very_long_text_and_clashing_names(spark):
+    long = "word " * 400_000 + "AKIA" + "Q" * 16
+    df = spark.createDataFrame([(1, long, 5, "x"), (2, None, 5, "x")], "doc_id long, text string, found int, spans string")
+    assert {r.doc_id: r.n_access for r in S.secret_report(df).collect()} == {1: 1, 2: 0}
+    assert S.hide_secrets(df).columns == df.columns
 
 
 def test_hiding_keeps_the_rest(docs_of):
