@@ -1,16 +1,17 @@
 """Main text of web pages by a recurrent block labeller.
 
 A page becomes the sequence of its leaf blocks (text between block-level tags). Each block has a vector: hashed elements of its tag path
-with their class and id words, three hashed words of its text (first, middle, last), and a few shapes (length, share of link text,
-punctuation). The word part has no learnt effect, as the training grammar draws all words alike: tag path and shape decide. A
-bidirectional LSTM in numpy reads the sequence and labels every block with the whole page in view.
+with their class and id words, the mean of the hashed words of its text (every word), and a few shapes (length, share of link text,
+punctuation). A bidirectional LSTM in numpy reads the sequence and labels every block with the whole page in view.
 
 The model is trained here, on pages that ``training_page`` invents from a grammar of layouts with known labels
 (never on the input). It is fitted once per driver process, in some seconds, and is the same each time.
 
-Defined results: null and empty pages have empty text; markup that never closes is closed at the end; a page without any
-main block has empty text; repeated rows come back each; very long pages are read whole (``CHUNK`` blocks at a time, with the states
-of both directions carried on, so memory stays bounded); an empty table gives an empty one.
+Defined results: null and empty pages have empty text; markup that never closes is closed at the end; what is no tag is text; a
+page without any main block has empty text; repeated rows come back each; very long pages are read whole, in time linear in the
+page (``CHUNK`` blocks at a time, with the states of both directions carried on, so memory stays bounded); an empty table gives
+an empty one; of the input only id, url and html are read, so other columns may have any name. The contents of script, style,
+noscript, template, svg and iframe elements are not text; those of all others are, formulas and fallbacks of objects too.
 """
 
 from __future__ import annotations
@@ -19,6 +20,7 @@ import html
 import random
 import re
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,33 +29,92 @@ from pyspark.sql import DataFrame
 
 from layoutpilot.llm.common import table
 
-TOKEN = re.compile(
-    r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|svg|iframe|object|math)\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>.*?(?:</\1\s*>|\Z)"
-    r"|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*>|([^<]+)|<",
-    re.S | re.I,
-)
+TAG = re.compile(r"[a-zA-Z][^\s/>]*+")
+#: The rest of a tag: a quote counts where a value starts, if it is ever closed.
+REST = re.compile(r"(?:[^>=]++|=\s*+(?>\"[^\"]*+\"|'[^']*+')|=)*+>")
 NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 #: Elements that start and end a block.
 BLOCKS = frozenset(
     "address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 "
     "head header hgroup hr html label legend li main menu nav ol optgroup option p pre search section select summary table tbody td textarea tfoot th thead title tr ul".split()
 )
+#: Elements whose content is not shown as text.
+HIDDEN_TEXT = frozenset("script style noscript template svg iframe".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 #: An opening tag on the left closes an open one on the right.
 CLOSES = {
     "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"},
 }
-PATH, WORDS, SHAPES = 64, 16, 8
+PATH, WORDS, SHAPES = 64, 32, 8
 INPUT, HIDDEN, CHUNK = PATH + WORDS + SHAPES, 16, 256
-_paths: dict[tuple, np.ndarray] = {}
+#: The weight of the mean word of a block against the elements of its path.
+WORD_SCALE = 1.0
+_names: dict[tuple, np.ndarray] = {}
+_spots: dict[str, tuple[int, float]] = {}
+
+
+class Path:
+    """The open block elements around a block: a link to the path above and the names of the innermost element."""
+
+    __slots__ = ("above", "names", "last", "seen")
+
+    def __init__(self, above: Path | tuple, names: tuple):
+        self.above, self.names, self.seen = above, names, None
+        self.last = ((above.last if above else ()) + names)[-3:]
+
+
+def _tags(page: str) -> Iterator[tuple[str, str, str]]:
+    """(kind, name or text, attributes) in page order; kind is text, open or close. Time is linear in the page.
+
+    What is no tag is text. A page whose last tags are swallowed by quotes that pair up wrongly is read on from there without
+    regard to quotes."""
+    at, n, last, quotes = 0, len(page), page.rfind(">"), True
+    unclosed: set[str] = set()
+    while at < n:
+        j = page.find("<", at)
+        if j < 0:
+            j = n
+        if j > at:
+            yield "text", page[at:j], ""
+        if j == n:
+            return
+        mark, at = page[j + 1 : j + 2], j + 1
+        if page.startswith("<!--", j):
+            k = page.find("-->", j + 4)
+            at = n if k < 0 else k + 3
+        elif j > last:
+            yield "text", "<", ""
+        elif mark == "/" or mark == "!" or mark == "?":
+            name = TAG.match(page, j + 2) if mark == "/" else None
+            if name:
+                yield "close", name[0].lower(), ""
+            at = page.find(">", j) + 1
+        elif name := TAG.match(page, j + 1):
+            rest = REST.match(page, name.end()) if quotes else None
+            if rest is None:
+                quotes = False
+            at = rest.end() if rest else page.find(">", name.end()) + 1
+            element = name[0].lower()
+            yield "open", element, page[name.end() : at - 1]
+            if element in HIDDEN_TEXT and element not in unclosed:
+                close = re.compile(rf"</{element}\s*>", re.I).search(page, at)
+                if close:
+                    at = close.end()
+                elif element in ("script", "style"):
+                    at = n
+                else:
+                    unclosed.add(element)
+        else:
+            yield "text", "<", ""
 
 
-def blocks_of(page: str) -> list[tuple[tuple, str, int]]:
+def blocks_of(page: str) -> list[tuple[Path | tuple, str, int]]:
     """(tag path, text, characters inside links) of each block with text, in page order."""
-    stack: list[tuple[str, tuple]] = []
-    out: list[tuple[tuple, str, int]] = []
+    stack: list[tuple[str, Path | tuple, int]] = []  # name, path, place of the innermost block element
+    open_now: Counter[str] = Counter()
+    out: list[tuple[Path | tuple, str, int]] = []
     buffer: list[str] = []
-    linked = links = 0
+    linked = 0
 
     def flush() -> None:
         nonlocal linked
@@ -61,55 +122,43 @@ def blocks_of(page: str) -> list[tuple[tuple, str, int]]:
             text = "".join(buffer)
             text = " ".join((html.unescape(text) if "&" in text else text).split())
             if text:
-                path = tuple(x for _, names in stack if names for x in names)
-                out.append((path, text, linked))
+                out.append((stack[-1][1] if stack else (), text, linked))
             buffer.clear()
         linked = 0
 
-    for m in TOKEN.finditer(page):
-        text = m.group(5)
-        if text is not None:
-            buffer.append(text)
-            if links:
-                linked += len(text)
-            continue
-        name = m.group(3)
-        if name is None:
-            if m.group(0) == "<":
-                buffer.append("<")
-            continue
-        name = name.lower()
-        if m.group(2):
+    def drop(k: int) -> None:
+        for x in stack[k:]:
+            open_now[x[0]] -= 1
+        del stack[k:]
+
+    for kind, name, attrs in _tags(page):
+        if kind == "text":
+            buffer.append(name)
+            if open_now["a"]:
+                linked += len(name)
+        elif kind == "close":
             if name in BLOCKS:
                 flush()
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == name:
-                    flush() if any(x[0] in BLOCKS for x in stack[k:]) and name in BLOCKS else None
-                    del stack[k:]
-                    break
-            links = sum(x[0] == "a" for x in stack)
-            continue
-        if name == "br":
+            if open_now[name]:
+                k = len(stack) - 1
+                while stack[k][0] != name:
+                    k -= 1
+                drop(k)
+        elif name == "br":
             buffer.append(" ")
-            continue
-        if name in BLOCKS:
+        elif name in BLOCKS:
             flush()
-            shut = CLOSES.get(name, set()) | {"p"}
-            k = len(stack) - 1
-            while k >= 0 and (stack[k][0] in shut or stack[k][0] not in BLOCKS):
-                if stack[k][0] in shut:
-                    del stack[k:]
-                k -= 1
-            links = sum(x[0] == "a" for x in stack)
-        if name in VOID:
-            continue
-        attrs = m.group(4)
-        if name in BLOCKS:
+            shut = CLOSES.get(name, ())
+            k = stack[-1][2] if stack else -1
+            while k >= 0 and (stack[k][0] == "p" or stack[k][0] in shut):
+                drop(k)
+                k = stack[-1][2] if stack else -1
             words = [w for g in NAMES.findall(attrs) for v in g if v for w in re.split(r"[^a-z]+", v.lower()) if w] if attrs else []
-            stack.append((name, (f"<{name}", *(f".{w}" for w in words))))
-        else:
-            stack.append((name, ()))
-            links += name == "a"
+            stack.append((name, Path(stack[-1][1] if stack else (), (f"<{name}", *(f".{w}" for w in words))), len(stack)))
+            open_now[name] += 1
+        elif name not in VOID:
+            stack.append((name, stack[-1][1] if stack else (), stack[-1][2] if stack else -1))
+            open_now[name] += 1
     flush()
     return out
 
@@ -119,21 +168,42 @@ def _spot(word: str, n: int) -> tuple[int, float]:
     return h % n, 1.0 if h >> 16 & 1 else -1.0
 
 
-def _path_vector(path: tuple) -> np.ndarray:
-    v = _paths.get(path)
-    if v is None:
-        v = np.zeros(PATH, np.float32)
-        for x in path:
-            for salt in ("a", "b"):
-                k, s = _spot(salt + x, PATH)
-                v[k] += s
-        if len(_paths) > 20_000:
-            _paths.clear()
-        _paths[path] = v
+def _path_vector(path: Path | tuple) -> np.ndarray:
+    """The sum of the hashed names on a path; every path is summed once, from the nearest one above that is known."""
+    todo = []
+    while path and path.seen is None:
+        todo.append(path)
+        path = path.above
+    v = path.seen if path else np.zeros(PATH, np.float32)
+    for p in reversed(todo):
+        own = _names.get(p.names)
+        if own is None:
+            own = np.zeros(PATH, np.float32)
+            for x in p.names:
+                for salt in ("a", "b"):
+                    k, s = _spot(salt + x, PATH)
+                    own[k] += s
+            if len(_names) > 20_000:
+                _names.clear()
+            _names[p.names] = own
+        v = p.seen = v + own
     return v
 
 
-def vectors(blocks: list[tuple[tuple, str, int]], first: int = 0, upto: int | None = None) -> np.ndarray:
+def _word_vector(words: list[str]) -> np.ndarray:
+    """The mean of the hashed words of a block, every one of them."""
+    v = [0.0] * WORDS
+    for w in words:
+        spot = _spots.get(w)
+        if spot is None:
+            if len(_spots) > 100_000:
+                _spots.clear()
+            spot = _spots[w] = _spot(w.lower(), WORDS)
+        v[spot[0]] += spot[1]
+    return np.array(v, np.float32) * (WORD_SCALE / len(words))
+
+
+def vectors(blocks: list[tuple[Path | tuple, str, int]], first: int = 0, upto: int | None = None) -> np.ndarray:
     """Inputs of the blocks from ``first`` to ``upto``; positions are those in the whole page."""
     part = blocks[first:upto]
     out = np.zeros((len(part), INPUT), np.float32)
@@ -141,13 +211,11 @@ def vectors(blocks: list[tuple[tuple, str, int]], first: int = 0, upto: int | No
         out[i, :PATH] = _path_vector(path)
         words = text.split(" ")
         n = len(words)
-        for w in words[:1] + words[n // 2 : n // 2 + 1] + words[-1:]:
-            k, s = _spot(w.lower(), WORDS)
-            out[i, PATH + k] += 0.3 * s
+        out[i, PATH : PATH + WORDS] = _word_vector(words)
         size = len(text)
         out[i, PATH + WORDS :] = (
             min(np.log1p(n), 6) / 3, min(np.log1p(size), 9) / 4, min(linked / size, 1.0), text[-1] in ".!?:;\"'”", "©" in text,
-            min(sum(map(text.count, ".,;")) / n, 1.0), any(p in ("<h1", "<h2", "<h3", "<h4") for p in path[-3:]), (first + i) / len(blocks),
+            min(sum(map(text.count, ".,;")) / n, 1.0), any(p in ("<h1", "<h2", "<h3", "<h4") for p in (path.last if path else ())), (first + i) / len(blocks),
         )
     return out
 
@@ -229,7 +297,7 @@ def probabilities(model: dict[str, np.ndarray], pages: list[list]) -> list[np.nd
     return [_sigmoid(z) for z in out]
 
 
-def train(pages: int = 2500, epochs: int = 8, seed: int = 5) -> dict[str, np.ndarray]:
+def train(pages: int = 2500, epochs: int = 8, seed: int = 6) -> dict[str, np.ndarray]:
     """Fit by Adam on invented pages; padding comes first in reverse reading and has no input, as in use."""
     rnd, gen = random.Random(seed), np.random.default_rng(seed)
     data = []
@@ -277,13 +345,26 @@ MAIN = "article content post entry story main body text post-content entry-conte
 FORM = "search login signup contact form subscribe".split()
 
 
-def _prose(rnd: random.Random, most: int) -> str:
+#: Words that layouts write in their parts, for the training grammar.
+CUES = (
+    "cookies cookie consent accept reject privacy policy preferences subscribe newsletter inbox email signup unsubscribe "
+    "advertisement sponsored advert offer discount sale buy shop cart checkout deal coupon "
+    "reply replied replies comment comments commented posted says upvote flag share tweet "
+    "copyright reserved rights terms imprint sitemap contact login register account password search menu home "
+    "related trending popular recommended categories tags archives follow"
+).split()
+
+
+def _prose(rnd: random.Random, most: int, cued: float = 0.0) -> str:
     def word() -> str:
         return "".join(rnd.choice("a e i o u th er on an re st en ch le de ou é ü ß ñ ti nd ing".split()) for _ in range(rnd.randint(1, 4)))
 
     style = rnd.random()
     n = max(1, int(most * rnd.random() ** 2))
     ws = [word() for _ in range(n)]
+    if rnd.random() < cued:
+        for _ in range(rnd.randint(1, 2 + n // 3)):
+            ws[rnd.randrange(n)] = rnd.choice(CUES)
     if style < 0.08:
         return " ".join(w.upper() + "!!" for w in ws)
     if style < 0.16:
@@ -297,7 +378,7 @@ def training_page(rnd: random.Random) -> tuple[str, dict[str, float]]:
 
     def text(label: float, most: int) -> str:
         while True:
-            raw = _prose(rnd, most)
+            raw = _prose(rnd, most, 0.03 if label else 0.5)
             if rnd.random() < 0.1:
                 raw += rnd.choice((" &copy; x", " &middot; x", " &amp; x", " &#233;"))
             seen = " ".join(html.unescape(raw).split())

@@ -72,3 +72,38 @@ def test_no_paragraph_of_a_long_article_is_lost(spark, weights):
     page = "<article><h1>Title here</h1>" + "<p>Some longer running prose, with commas and an end.</p>" * 6000 + "</article>"
     out = H.main_text(spark.createDataFrame([(1, "u", page)], "page_id long, url string, html string")).collect()
     assert out[0].text.count("prose") == 6000
+
+
+def test_time_is_linear_in_the_page():
+    import time
+
+    pages = ['<a title="x' * 100_000, "<a x='y" * 130_000, "<div>" * 200_000 + "x", "<b>" * 200_000 + "<p>x" * 50_000, '<a x="' * 150_000 + "\" y='>'", "<" * 1_000_000, "<p>x</b>" * 120_000]
+    for page in pages:
+        began = time.perf_counter()
+        H.vectors(H.blocks_of(page)[:50])
+        assert time.perf_counter() - began < 5
+
+
+def test_text_of_formulas_objects_and_odd_quotes_is_kept():
+    got = H.blocks_of("<article><p>Let <math><mi>a</mi></math> be <object data=x>fallback words</object> y</p><p title=it's>one</p><p title=\"open>two<p>three")
+    assert [t for _, t, _ in got] == ["Let a be fallback words y", "one", "two", "three"]
+    assert [t for _, t, _ in H.blocks_of("<svg><p>never closed<p>b")] == ["never closed", "b"]
+
+
+def test_every_word_of_a_block_counts():
+    base = "one two three four five six seven eight nine".split()
+    whole = H.vectors([((), " ".join(base), 0)])
+    for i in range(len(base)):
+        assert (H.vectors([((), " ".join([*base[:i], "advertisement", *base[i + 1 :]]), 0)]) != whole).any()
+
+
+def test_results_do_not_depend_on_neighbours(spark, sf, weights):
+    pages = [H.blocks_of(r.html) for r in spark.read.parquet(f"{sf}/pages.parquet").select("html").collect()]
+    together = H.label_pages(weights, pages)
+    for page, marks in list(zip(pages, together, strict=True))[::17]:
+        assert (H.label_pages(weights, [page])[0] == marks).all()
+
+
+def test_other_columns_may_have_any_name(spark, weights):
+    df = spark.createDataFrame([(1, "u", "<article><p>Some words of it.</p></article>", 5, "x")], "page_id long, url string, html string, n_chars int, text string")
+    assert H.main_text(df).columns == ["page_id", "url", "text", "n_chars"] and H.main_text(df).count() == 1
