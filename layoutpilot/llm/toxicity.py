@@ -3,12 +3,14 @@
 Each sentence has a logistic score over its words; the document's score is their noisy-or. Both are trained together
 from document labels only, so the sentence scores locate what made a document toxic.
 
-The model is fitted on the driver from a bounded sample of the labelled rows that may be learnt from (``TRAIN_TOXIC`` and
-``TRAIN_CLEAN`` rows by hash order of the id); scoring reads every whole text, map-only. Inputs of a score are the
+The model is fitted on the driver from a bounded sample of the labelled rows that may be learnt from: ``TRAIN_TOXIC`` and
+``TRAIN_CLEAN`` ids by their hash order, of each one text (the least of repeated ones) and only texts of up to
+``TRAIN_CHARS`` characters, so that rows and bytes on the driver have a bound. Scoring reads every whole text, map-only. Inputs of a score are the
 words of the text and the heads of longer words, nothing else.
 
-Defined results: null and empty texts get the score of no sentence, 0; repeated rows come back each; without
-labels of both kinds every score is 0; an empty table gives an empty one.
+Defined results: null and empty texts get the score of no sentence, 0; repeated rows come back each; an id with
+both labels counts as either; without labels of both kinds every score is 0; very long texts are scored whole; an empty table gives
+an empty one; of the input only id, text and label are read, so other columns may have any name.
 """
 
 from __future__ import annotations
@@ -24,8 +26,8 @@ from pyspark.sql import functions as F
 from layoutpilot.llm.common import table
 from layoutpilot.llm.textbytes import FOLDED, edges_of, prefix_sums, span_hashes, text_blocks
 
-#: Bounds of the fitting sample, in documents.
-TRAIN_TOXIC, TRAIN_CLEAN = 1500, 2500
+#: Bounds of the fitting sample, in documents and in characters of each.
+TRAIN_TOXIC, TRAIN_CLEAN, TRAIN_CHARS = 1500, 2500, 32_768
 EPOCHS, RATE, DECAY, LEAST_DOCS = 200, 0.1, 1e-5, 3
 #: A word is a feature if its log-likelihood ratio for the toxic label is this large.
 EVIDENCE = 24.0
@@ -155,8 +157,9 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     y_of = {r["__id"]: r["__y"] for r in drawn}
     if not y_of:
         return fit([], [])
-    rows = docs.where(F.col(id_col).isin(list(y_of))).select(id_col, text_col).orderBy(id_col).collect()
-    return fit([r[1] or "" for r in rows], [int(y_of[r[0]]) for r in rows])
+    fitting = docs.where(F.col(id_col).isin(list(y_of)) & (F.length(text_col) <= TRAIN_CHARS))
+    rows = fitting.groupBy(F.col(id_col).alias("__id")).agg(F.min(text_col).alias("__text")).orderBy("__id").collect()
+    return fit([r["__text"] for r in rows], [int(y_of[r["__id"]]) for r in rows])
 
 
 def toxicity_scores(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
