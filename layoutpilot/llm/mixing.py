@@ -7,7 +7,9 @@ Closed form of the refilling: with caps c_i, weights w_i, sources ordered by c_i
 the smallest of the lines (caps before j) + x * (weights from j on), so the level is the largest root of these lines.
 
 Defined results: null text has size 0; a null source is a source of its own, ordered last; repeated rows of one id share
-a coin; a source without words has target 0; an empty table gives an empty table.
+a coin; a row without id has the coin of the empty id; a source without words has target 0; very long texts are counted whole;
+an empty table gives an empty table. Clashing names: ``with_copies`` replaces columns of the input that are called as one of
+its results; ``mixed`` returns the columns of the input as they are, whatever their names.
 """
 
 from __future__ import annotations
@@ -45,6 +47,7 @@ def source_targets(docs: DataFrame, source_col: str = "source", share: float = 1
 
 def with_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix-1", **how) -> DataFrame:
     """``docs`` with __size, __src, source_size, target, rate and __copies."""
+    docs = docs.drop(*{"__size", "__src", "source_size", "target", "rate", "__copies"} - {id_col, text_col, source_col})
     docs = sized(docs, text_col)
     rates = source_targets(docs.select(source_col, "__size"), source_col, **how)
     small = rates.limit(BROADCAST_SOURCES + 1).count() <= BROADCAST_SOURCES

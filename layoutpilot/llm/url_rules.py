@@ -77,7 +77,7 @@ def url_verdicts(pages: DataFrame, rules: DataFrame, url_col: str = "url", defau
 
 
 def op6(spark, sf_dir):
-    rules = spark.createDataFrame(list(RULES), "host string, path string, verdict string")
+    rules = spark.range(1).select(F.inline(F.array(*[F.struct(*[F.lit(v).alias(c) for c, v in zip(("host", "path", "verdict"), r, strict=True)]) for r in RULES])))
     pages = table(spark, sf_dir, "pages").select("page_id", "url")
     return url_verdicts(pages, rules).select("page_id", "host", "path", "rule", "verdict")
 

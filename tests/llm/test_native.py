@@ -101,3 +101,10 @@ def test_deeply_nested_rules(spark):
         host, path = re.match(r"http://([^/]*)(.*)", u).groups()
         fits = [(len(h + p), len(h), h + p) for h, p, _ in rules if (host == h or host.endswith("." + h)) and path.startswith(p)]
         assert got[i] == max(fits)[2]
+
+
+def test_names_that_clash_and_very_long_texts(spark):
+    df = spark.createDataFrame([(1, "word " * 300_000, "a", 9.0, "x"), (2, None, None, 9.0, "x"), (3, "b c", "a", 9.0, "x")], "doc_id long, text string, source string, rate double, target string")
+    out = {r.doc_id: r for r in mixing.with_copies(df).collect()}
+    assert out[1]["__size"] == 300_000 and out[2]["__size"] == 0 and out[1].source_size == 300_002
+    assert mixing.mixed(df).columns == df.columns
