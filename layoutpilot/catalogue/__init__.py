@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from layoutpilot.catalogue import advisor, extensions, lifecycle, measures, physical, surrounding, telemetry, verification, workloads  # noqa: F401
+from layoutpilot.catalogue import advisor, closed_loop, extensions, lifecycle, measures, physical, surrounding, telemetry, verification, workloads  # noqa: F401
 from layoutpilot.registry import QUERIES, SQL
 
 

@@ -8,6 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from layoutpilot.functions.vectorised import ranked_leaf
 from layoutpilot.operators import benefit, layouts, replay, selectivity
 from layoutpilot.registry import load
 from layoutpilot.workloads import trace as T
@@ -16,6 +17,7 @@ TIE = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice"
 #: Keys that are verified, with the order in which the tree takes their columns.
 KEYS = {"l_shipdate": ["l_shipdate"], "l_partkey": ["l_partkey"], "l_quantity": ["l_quantity"], "l_partkey,l_shipdate": ["l_shipdate", "l_partkey"]}
 _kept: dict[tuple, DataFrame] = {}
+_samples: dict[tuple, object] = {}
 
 
 def kept(spark: SparkSession, sf_dir: str, name: str, make) -> DataFrame:
@@ -46,21 +48,35 @@ def counts(spark, sf) -> DataFrame:
 
 
 def sigmas(spark, sf) -> DataFrame:
-    return kept(spark, sf, "sigmas", lambda: selectivity.sigma_exact(preds(spark, sf), counts(spark, sf)))
+    return kept(spark, sf, "sigmas", lambda: selectivity.sigma_once(preds(spark, sf), load(spark, sf, "lineitem"), columns(), T.FILTER_COLUMNS))
+
+
+def _sample(spark, sf):
+    """The bounded sample that the trees of this module are built on, once for a session and folder."""
+    at = (spark.sparkContext.applicationId, sf, "sample")
+    if at not in _samples:
+        _samples.clear()
+        _samples[at] = layouts.bounded_sample(load(spark, sf, "lineitem"), list(dict.fromkeys([*T.FILTER_COLUMNS, *TIE])), TIE)
+    return _samples[at]
+
+
+def leaf_of(spark, sf, key_id: str):
+    """The leaf of a row in the layout of a key, walked in batches."""
+    return ranked_leaf(layouts.rank_tree(_sample(spark, sf), KEYS[key_id], TIE), KEYS[key_id], TIE, 6)
 
 
 def stats_of(spark, sf, layout_id: str, only=None) -> DataFrame:
     table = load(spark, sf, "lineitem")
-    rows = layouts.arrival(table) if layout_id == "stored" else layouts.kd_rank(table.select(*{*TIE, *T.FILTER_COLUMNS}), KEYS[layout_id], TIE)
+    rows = layouts.arrival(table) if layout_id == "stored" else table.withColumn("file_id", leaf_of(spark, sf, layout_id))
     return layouts.file_stats(rows, columns(), T.FILTER_COLUMNS, layout_id, only)
 
 
 def stats(spark, sf) -> DataFrame:
+    """Stored order and the trees of all keys: trees on a bounded sample, every row routed to all of them in one pass."""
+
     def make():
-        out = stats_of(spark, sf, "stored")
-        for k in KEYS:
-            out = out.unionByName(stats_of(spark, sf, k))
-        return out
+        trees = layouts.stats_of_trees(load(spark, sf, "lineitem"), {k: leaf_of(spark, sf, k) for k in KEYS}, columns(), T.FILTER_COLUMNS)
+        return stats_of(spark, sf, "stored").unionByName(trees)
 
     return kept(spark, sf, "stats", make)
 
@@ -69,28 +85,30 @@ def replayed(spark, sf) -> DataFrame:
     return kept(spark, sf, "replayed", lambda: replay.replay(preds(spark, sf), stats(spark, sf)))
 
 
+def _estimates(spark, sf, folded: DataFrame) -> DataFrame:
+    keys = spark.createDataFrame([(k, k.split(",")) for k in KEYS], "key_id string, key array<string>")
+    return benefit.benefit_keys(folded, sigmas(spark, sf), folded.select("table_id").distinct().crossJoin(F.broadcast(keys)), "table_id")
+
+
 def estimates(spark, sf, *by: str) -> DataFrame:
     """Estimates of the four verified keys, over the whole trace or per fleet member."""
-    keys = spark.createDataFrame([(k, k.split(",")) for k in KEYS], "key_id string, key array<string>")
     if by:
-        folded = fleet(spark, sf)
-        tables = folded.select("table_id").distinct()
-        return benefit.benefit_keys(folded, sigmas(spark, sf), tables.crossJoin(F.broadcast(keys)), "table_id")
+        return _estimates(spark, sf, fleet(spark, sf))
+    keys = spark.createDataFrame([(k, k.split(",")) for k in KEYS], "key_id string, key array<string>")
     return benefit.benefit_keys(preds(spark, sf), sigmas(spark, sf), keys)
 
 
-def fleet_results(spark, sf) -> DataFrame:
-    """Per fleet member and key: est, verified, n_scans (that the key serves), base (stored order), total (projected shares), all_scans."""
+def results_of(spark, sf, folded: DataFrame) -> DataFrame:
+    """Per member (table_id) and key: est, verified, n_scans (that the key serves), base (stored order), total (projected shares), all_scans."""
+    verified = replay.verified_benefit(folded, replayed(spark, sf), "table_id")
+    base = verified.where("layout_id = 'stored'").select("table_id", F.col("verified").alias("base"))
+    total = folded.groupBy("table_id").agg(F.sum("w").alias("total"), F.sum("n").alias("all_scans"))
+    out = _estimates(spark, sf, folded).join(verified.withColumnRenamed("layout_id", "key_id"), ["table_id", "key_id"])
+    return out.join(base, "table_id").join(total, "table_id")
 
-    def make():
-        folded = fleet(spark, sf)
-        verified = replay.verified_benefit(folded, replayed(spark, sf), "table_id")
-        base = verified.where("layout_id = 'stored'").select("table_id", F.col("verified").alias("base"))
-        total = folded.groupBy("table_id").agg(F.sum("w").alias("total"), F.sum("n").alias("all_scans"))
-        out = estimates(spark, sf, "table_id").join(verified.withColumnRenamed("layout_id", "key_id"), ["table_id", "key_id"])
-        return out.join(base, "table_id").join(total, "table_id")
-
-    return kept(spark, sf, "fleet_results", make)
+
+def fleet_results(spark, sf) -> DataFrame:
+    return kept(spark, sf, "fleet_results", lambda: results_of(spark, sf, fleet(spark, sf)))
 
 
 def _sql_kd(name: str, key: list[str]) -> str:

@@ -9,7 +9,7 @@ from layoutpilot.catalogue.lifecycle import USER
 from layoutpilot.config import DEFAULT
 from layoutpilot.evaluate import measures as M
 from layoutpilot.functions.columns import combined_sigma, prune_rate, query_signature
-from layoutpilot.functions.vectorised import cosine_of, r2_of
+from layoutpilot.functions.vectorised import cosine_of, r2_of, walked_leaf
 from layoutpilot.operators import benefit, gates, layouts, lifecycle, replay
 from layoutpilot.registry import both, load, query
 from layoutpilot.workloads import trace as T
@@ -96,21 +96,31 @@ def _wtl_wide(spark, sf):
     return M.win_tie_loss(ours, theirs).groupBy("outcome").agg(F.count("*").alias("n"))
 
 
+def top_keys(spark, sf):
+    """(table_id, key_id): the best K of each member's enumerated keys, by estimate."""
+
+    def make():
+        folded, sigmas = base.fleet(spark, sf), base.sigmas(spark, sf)
+        keys = benefit.enumerate_keys(benefit.benefit_single(folded, sigmas, "table_id"), "table_id", max_cols=DEFAULT.max_cols, pool=DEFAULT.pool)
+        est = benefit.benefit_keys(folded, sigmas, keys, "table_id").withColumn("est_adj", F.col("est"))
+        return gates.select_batch(est).select("table_id", "key_id")
+
+    return base.kept(spark, sf, "top_keys", make)
+
+
+def layout_stats(spark, sf, key_ids):
+    """Statistics of the value trees of many keys: one bounded sample for all trees, one pass over the table for all layouts."""
+    sample = layouts.bounded_sample(load(spark, sf, "lineitem"), list(T.FILTER_COLUMNS), base.TIE)
+    trees = {k: layouts.build_tree(sample, k.split(","), 64, 4) for k in key_ids}
+    return layouts.stats_of_trees(load(spark, sf, "lineitem"), {k: walked_leaf(t, k.split(",")) for k, t in trees.items()}, base.columns(), T.FILTER_COLUMNS)
+
+
 def wide_choices(spark, sf):
     """(ours, theirs): table_id, key_id, verified, total of the advisor's choice and of the user's key, per fleet member."""
-    from pyspark.sql import Window
-
-    folded, sigmas = base.fleet(spark, sf), base.sigmas(spark, sf)
-    keys = benefit.enumerate_keys(benefit.benefit_single(folded, sigmas, "table_id"), "table_id", max_cols=DEFAULT.max_cols, pool=DEFAULT.pool)
-    order = Window.partitionBy("table_id").orderBy(F.desc("est"), F.size(F.split("key_id", ",")), "key_id")
-    est = benefit.benefit_keys(folded, sigmas, keys, "table_id").withColumn("r", F.row_number().over(order))
-    top = est.where(F.col("r") <= DEFAULT.top_k).select("table_id", "key_id").persist()
+    folded, top = base.fleet(spark, sf), top_keys(spark, sf)
     user = folded.select("table_id").distinct().withColumn("key_id", lifecycle.user_columns(F.col("table_id"), list(T.FILTER_COLUMNS)))
-    table, stats = load(spark, sf, "lineitem").select(*{*base.TIE, *T.FILTER_COLUMNS}), None
-    for (k,) in sorted(top.select("key_id").union(user.select("key_id")).distinct().collect()):  # keys of five columns: 30 at most
-        one = layouts.file_stats(layouts.kd_value(table, k.split(","), base.TIE, min_rows=4), base.columns(), T.FILTER_COLUMNS, k)
-        stats = one if stats is None else stats.unionByName(one)
-    replayed = replay.replay(base.preds(spark, sf), stats.persist())
+    names = [k for (k,) in sorted(top.select("key_id").union(user.select("key_id")).distinct().collect())]  # keys of five columns: 30 at most
+    replayed = replay.replay(base.preds(spark, sf), layout_stats(spark, sf, names).persist())
     verified = replay.verified_benefit(folded, replayed, "table_id").withColumnRenamed("layout_id", "key_id").join(folded.groupBy("table_id").agg(F.sum("w").alias("total")), "table_id").persist()
     return M.best_keys(verified.join(top, ["table_id", "key_id"])), verified.join(user, ["table_id", "key_id"])
 
@@ -270,3 +280,70 @@ def _intelligence(spark, sf):
         work()
         took.append((stage, time.perf_counter() - began))
     return spark.createDataFrame(took, "stage string, seconds double")
+
+
+@query("loss_analysis")
+def _loss_analysis(spark, sf):
+    """The fleet members that a user key of one to four columns serves better than the advisor's choice, by cause: how many columns
+    the user's key has, how many columns the member filters on, and how far the key came (candidate, verified). Rows-only."""
+    ours, theirs = wide_choices(spark, sf)
+    folded = base.fleet(spark, sf)
+    own = F.explode(F.array_distinct(F.transform(F.filter("atoms", lambda a: a["op"] != "opaque"), lambda a: a["path"])))
+    filters = folded.select("table_id", own.alias("path")).groupBy("table_id").agg(F.count_distinct("path").alias("filter_cols"))
+    often = benefit.frequent_columns(folded, "table_id").groupBy("table_id").agg(F.collect_set("path").alias("often"))
+    lost = M.win_tie_loss(ours, theirs).where("outcome = 'worse'").select("table_id").join(theirs.select("table_id", "key_id"), "table_id")
+    top = top_keys(spark, sf).select("table_id", "key_id", F.lit(True).alias("seen"))
+    lost = lost.join(filters, "table_id").join(often, "table_id", "left").join(top, ["table_id", "key_id"], "left")
+    parts = F.split("key_id", ",")
+    cause = M.loss_cause(F.size(parts), F.col("filter_cols"), F.coalesce("seen", F.lit(False)), F.forall(parts, lambda c: F.array_contains("often", c)))
+    return lost.groupBy(cause.alias("cause")).agg(F.count("*").alias("n"))
+
+
+@query("raised_ceiling")
+def _raised_ceiling(spark, sf):
+    """The whole trace as one table with keys of up to one, two, three and four columns: the best six by estimate are verified.
+    Rows-only."""
+    preds, sigmas = base.preds(spark, sf), base.sigmas(spark, sf)
+    keys = benefit.enumerate_keys(benefit.benefit_single(preds, sigmas), max_cols=4, pool=DEFAULT.pool)
+    est = benefit.benefit_keys(preds, sigmas, keys)
+    ranked = sorted(est.collect(), key=lambda r: (-r.est, r.key_id.count(","), r.key_id))  # 30 keys of five columns
+    top = {m: [r for r in ranked if r.key_id.count(",") < m][: DEFAULT.top_k] for m in (1, 2, 3, 4)}
+    names = sorted({r.key_id for rows in top.values() for r in rows})
+    verified = {r.layout_id: r.verified for r in replay.verified_benefit(preds, replay.replay(preds, layout_stats(spark, sf, names))).collect()}
+    rows = []
+    for m, own in top.items():
+        best = max(own, key=lambda r: (verified[r.key_id], -r.key_id.count(","), r.key_id))
+        rows.append((m, best.key_id, best.est, verified[best.key_id]))
+    return spark.createDataFrame(rows, "max_cols int, key_id string, est double, verified double")
+
+
+#: Members of a fleet of unlike tables: every table's scans fall to five members, half to the first, a quarter to the next and so on;
+#: sizes go by the member's hash from 16 MiB to 1 GiB.
+LEVEL = "CASE WHEN {id} % 2 <> 0 THEN 0 WHEN {id} % 4 <> 0 THEN 1 WHEN {id} % 8 <> 0 THEN 2 WHEN {id} % 16 <> 0 THEN 3 ELSE 4 END"
+MIB = 1024 * 1024
+VARIED = base.sql(*base.VERIFIED[:-1], f"varied AS (SELECT table_id * 5 + {LEVEL.format(id='scan_id')} AS table_id, pred, count(*) AS n, sum(col_proj) AS w FROM scans GROUP BY 1, 2)", base.SQL_RESULTS.replace("fleet", "varied")) + f""", best AS (SELECT * FROM results QUALIFY row_number() OVER (PARTITION BY table_id ORDER BY verified DESC, length(key_id), key_id) = 1),
+members AS (SELECT b.table_id, 16 * {MIB} * (1 + CAST('0x' || substr(md5(CAST(b.table_id AS VARCHAR)), 1, 4) AS BIGINT) % 64) AS bytes, all_scans >= {DEFAULT.min_scans} AS enough, t.est >= base + 1 AND t.est >= {DEFAULT.theta} * base AS scheduled, verified - base > {DEFAULT.rewrite_reads} AS changed
+  FROM best b JOIN (SELECT table_id, max(est) AS est FROM results GROUP BY table_id) t ON t.table_id = b.table_id),
+states AS (SELECT * FROM members WHERE bytes > {DEFAULT.trivial_bytes})"""
+
+
+def varied_states(spark, sf):
+    """Members over the size floor with what lets them pass: enough scans, both bars on the estimate, and a verified gain over the
+    cost of one rewrite. All bars are those of the configuration."""
+    scans = base.scans(spark, sf).withColumn("table_id", F.col("table_id") * 5 + F.expr(LEVEL.format(id="scan_id")))
+    r = base.results_of(spark, sf, T.folded(scans, "table_id")).persist()
+    passed = gates.passing(r.withColumn("est_adj", F.col("est")), F.lit(0)).select("table_id").distinct().withColumn("p", F.lit(True))
+    size = (F.conv(F.substring(F.md5(F.col("table_id").cast("string")), 1, 4), 16, 10).cast("long") % 64 + 1) * (16 * MIB)
+    s = gates.large_enough(M.best_keys(r).withColumn("table_bytes", size)).join(passed, "table_id", "left")
+    s = gates.enough_scans(s.withColumnRenamed("n_scans", "served").withColumnRenamed("all_scans", "n_scans"))
+    return s.select("table_id", "enough", F.coalesce("p", F.lit(False)).alias("scheduled"), (F.col("verified") - F.col("base") > DEFAULT.rewrite_reads).alias("changed"))
+
+
+@query("funnel_varied", VARIED + " SELECT 1 AS place, 'monitored' AS stage, count(*) AS n FROM states UNION ALL SELECT 2, 'enough scans', count(*) FILTER (enough) FROM states UNION ALL SELECT 3, 'scheduled', count(*) FILTER (enough AND scheduled) FROM states UNION ALL SELECT 4, 'changed', count(*) FILTER (enough AND scheduled AND changed) FROM states")
+def _funnel_varied(spark, sf):
+    return M.funnel(varied_states(spark, sf))
+
+
+@query("rejection_varied", VARIED + " SELECT round(count(*) FILTER (enough AND scheduled AND NOT changed) / CAST(count(*) AS DOUBLE), 6) AS of_all, round(count(*) FILTER (enough AND scheduled AND NOT changed) / CAST(nullif(count(*) FILTER (enough AND scheduled), 0) AS DOUBLE), 6) AS of_scheduled FROM states")
+def _rejected_varied(spark, sf):
+    return M.rejection_share(varied_states(spark, sf)).select(F.round("of_all", 6).alias("of_all"), F.round("of_scheduled", 6).alias("of_scheduled"))

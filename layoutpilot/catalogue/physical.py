@@ -43,10 +43,16 @@ def _datasource(spark, sf):
 
     datasource.register(spark)
     t = _table(spark, sf)
-    where = t.path
-    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
-    df = spark.read.format("layoutpilot").option("data", f"{where}/epoch=0".removeprefix("file://").removeprefix("file:")).option("stats", f"{where}/_stats/epoch=0".removeprefix("file://").removeprefix("file:")).load()
-    return df.where("l_partkey BETWEEN 5 AND 9 AND l_quantity < 20").select(*COLS)
+    name = "spark.sql.python.filterPushdown.enabled"
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, "true")
+    try:
+        df = spark.read.format("layoutpilot").option("data", t.data_paths()[0]).option("stats", t.stats_paths()[0]).load()
+        out = df.where("l_partkey BETWEEN 5 AND 9 AND l_quantity < 20").select(*COLS)
+        out._jdf.queryExecution().optimizedPlan()  # filters are handed over while the plan is optimised
+    finally:
+        spark.conf.set(name, before) if before is not None else spark.conf.unset(name)
+    return out
 
 
 @query("recluster_full", "SELECT count(*) AS rows_in, CAST(sum(l_partkey) AS BIGINT) AS keys, round(sum(l_quantity), 2) AS quantity FROM lineitem")
@@ -81,7 +87,8 @@ def _footers(spark, sf):
 
 @query("verifier_accuracy")
 def _accuracy(spark, sf):
-    """R squared between pruning predicted on sampled files and pruning measured on the rewritten table."""
+    """R squared between pruning predicted by trees on sampled files and pruning of the same trees built on all rows. What files
+    that are really written prune is ``applied_accuracy``."""
     from layoutpilot.evaluate.measures import r2_identity
     from layoutpilot.operators import replay, sampling
 
@@ -91,17 +98,16 @@ def _accuracy(spark, sf):
     total = manifest.agg(F.sum("bytes")).first()[0]
     chosen = sampling.sample_files(manifest, int(total * 0.4), "v1")
     sample = placed.join(F.broadcast(chosen.select("file_id")), "file_id").drop("file_id")
-    out = None
-    for key_id, key in base.KEYS.items():
-        leaves = layouts.target_leaves(total, max(1, total // 32), int(total * 0.4), 16)
-        tree = layouts.build_tree(layouts.bounded_sample(sample, key, base.TIE), key, leaves, 16)
-        predicted = layouts.file_stats(sample.withColumn("file_id", layouts.route(tree, key)), base.columns(), T.FILTER_COLUMNS, key_id)
-        real = layouts.build_tree(layouts.bounded_sample(placed, key, base.TIE), key, leaves, 16)
-        measured = layouts.file_stats(placed.drop("file_id").withColumn("file_id", layouts.route(real, key)), base.columns(), T.FILTER_COLUMNS, key_id)
-        preds = base.preds(spark, sf)
-        pair = replay.replay(preds, predicted).select("layout_id", "pred", F.col("p").alias("predicted")).join(replay.replay(preds, measured).select("layout_id", "pred", F.col("p").alias("observed")), ["layout_id", "pred"])
-        out = pair if out is None else out.unionByName(pair)
-    return out.groupBy("layout_id").agg(r2_identity(F.col("observed"), F.col("predicted")).alias("r2"), F.count("*").alias("n"))
+    leaves = layouts.target_leaves(total, max(1, total // 32), int(total * 0.4), 16)
+    columns = list(dict.fromkeys(c for key in base.KEYS.values() for c in key))
+
+    def replayed(rows):
+        own = layouts.bounded_sample(rows, columns, base.TIE)
+        routes = {k: layouts.route(layouts.build_tree(own, key, leaves, 16), key) for k, key in base.KEYS.items()}
+        return replay.replay(base.preds(spark, sf), layouts.stats_of_trees(rows.drop("file_id"), routes, base.columns(), T.FILTER_COLUMNS))
+
+    predicted, observed = (replayed(rows).select("layout_id", "pred", F.col("p").alias(name)) for rows, name in ((sample, "predicted"), (placed, "observed")))
+    return predicted.join(observed, ["layout_id", "pred"]).groupBy("layout_id").agg(r2_identity(F.col("observed"), F.col("predicted")).alias("r2"), F.count("*").alias("n"))
 
 
 @query("capture_scans", "SELECT 'lineitem' AS scan, 'l_discount,l_quantity,l_shipdate' AS filtered, 4 AS columns")
@@ -118,10 +124,18 @@ def _capture(spark, sf):
 def _counters(spark, sf):
     from layoutpilot.plans.capture import scan_counters
 
-    df = load(spark, sf, "lineitem").select("l_partkey")
-    df.write.format("noop").mode("overwrite").save()
-    df.collect()
-    return spark.createDataFrame([(scan_counters(df)["numOutputRows"],)], "rows_out long")
+    return spark.createDataFrame([(scan_counters(load(spark, sf, "lineitem").select("l_partkey"))["numOutputRows"],)], "rows_out long")
+
+
+@query("scan_files")
+def _scan_files(spark, sf):
+    """Files of a clustered table that a scan reads and that it is spared, from the executed plan and the manifest. Rows-only."""
+    from layoutpilot.plans.capture import scan_counters
+
+    t = _table(spark, sf)
+    got = scan_counters(t.read(_window("l_shipdate", "1997-03-01", "1997-04-01")).select("l_partkey"))
+    every = t.files().count()
+    return spark.createDataFrame([(every, got["numFiles"], every - got["numFiles"], got["numOutputRows"])], "files long, files_read long, files_pruned long, rows_out long")
 
 
 def _stream(spark, sf):

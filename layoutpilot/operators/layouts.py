@@ -12,7 +12,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from layoutpilot.config import DEFAULT
-from layoutpilot.operators.selectivity import long_values
+from layoutpilot.functions.vectorised import walked_leaf
+from layoutpilot.operators.selectivity import checked_small, long_values
 
 
 def with_row_index(table: DataFrame) -> DataFrame:
@@ -21,7 +22,16 @@ def with_row_index(table: DataFrame) -> DataFrame:
 
 
 def arrival(table: DataFrame, rows_per_file: int = 1000) -> DataFrame:
-    return with_row_index(table).withColumn("file_id", F.floor(F.col("row_index") / rows_per_file).cast("long")).drop("row_index")
+    """Chunks of stored order, file by file: places restart in every file, so chunks are numbered within it.
+
+    The list of files is names, not data; the join with it is broadcast only while it is small."""
+    rows = table.select("*", F.col("_metadata.row_index").alias("row_index"), F.col("_metadata.file_path").alias("__path"))
+    rows = rows.withColumn("file_id", F.floor(F.col("row_index") / rows_per_file).cast("long"))
+    if len(table.inputFiles()) > 1:
+        files = sorted(r[0] for r in rows.select("__path").distinct().collect())
+        places = table.sparkSession.createDataFrame([(f, n << 32) for n, f in enumerate(files)], "__path string, __base long")
+        rows = rows.join(checked_small(places), "__path").withColumn("file_id", F.col("__base") + F.col("file_id")).drop("__base")
+    return rows.drop("row_index", "__path")
 
 
 def kd_rank(table: DataFrame, key: list[str], tie: list[str], levels: int = 6, node: str = "file_id") -> DataFrame:
@@ -33,46 +43,79 @@ def kd_rank(table: DataFrame, key: list[str], tie: list[str], levels: int = 6, n
     return out
 
 
+#: Slices of the order in which exact tiles are numbered apart.
+SLICES = 64
+
+
+def _tree_of(x: Column, bounds: list, lo: int, hi: int) -> Column:
+    """How many of the sorted bounds[lo:hi] are below x, plus lo, by halving."""
+    if lo == hi:
+        return F.lit(lo)
+    mid = (lo + hi) // 2
+    return F.when(x <= F.lit(bounds[mid]), _tree_of(x, bounds, lo, mid)).otherwise(_tree_of(x, bounds, mid + 1, hi))
+
+
+def with_tile(table: DataFrame, first: Column, tie: list[str], tiles: int, name: str, bounds: list | None = None) -> DataFrame:
+    """The exact tile (from 0) of each row in the order of ``first`` and the tie columns, as ntile over all rows would give it.
+
+    Rows are dealt into slices of the order by approximate quantiles of ``first`` (or by ``bounds``) and numbered within their slice;
+    the counts of the slices, a few numbers on the driver, complete the ranks. So no task sees more than its slice."""
+    table = table.withColumn("__first", first)
+    if bounds is None:
+        bounds = sorted(set(table.agg(F.percentile_approx("__first", [i / SLICES for i in range(1, SLICES)], 10_000)).first()[0] or []))
+    table = table.withColumn("__slice", F.coalesce(_tree_of(F.col("__first"), bounds, 0, len(bounds)), F.lit(0)))
+    counts = {r["__slice"]: r["n"] for r in table.groupBy("__slice").agg(F.count("*").alias("n")).collect()}
+    before, n = [], 0
+    for k in range(len(bounds) + 1):
+        before.append(n)
+        n += counts.get(k, 0)
+    rank = F.element_at(F.array(*[F.lit(x).cast("long") for x in before]), F.col("__slice") + 1) + F.row_number().over(Window.partitionBy("__slice").orderBy("__first", *tie)) - 1
+    size, larger = divmod(n, tiles)
+    wide = larger * (size + 1)  # rows of the first tiles, which hold one more
+    tile = F.when(rank < wide, F.floor(rank / (size + 1))).otherwise(larger + F.floor((rank - wide) / max(size, 1)))
+    return table.withColumn(name, tile.cast("long")).drop("__first", "__slice")
+
+
 def by_range(table: DataFrame, column: str, tie: list[str], files: int = 64) -> DataFrame:
-    return table.withColumn("file_id", (F.ntile(files).over(Window.orderBy(column, *tie)) - 1).cast("long"))
+    return with_tile(table, F.col(column), tie, files, "file_id")
 
 
 def at_random(table: DataFrame, tie: list[str], files: int = 64) -> DataFrame:
     order = F.md5(F.concat_ws("-", *[F.floor(c).cast("string") for c in tie]))
-    return table.withColumn("file_id", (F.ntile(files).over(Window.orderBy(order, *tie)) - 1).cast("long"))
+    return with_tile(table, order, tie, files, "file_id", [f"{k:02x}" for k in range(4, 256, 4)])
 
 
 def z_order(table: DataFrame, columns: list[str], tie: list[str], bits: int = 6, files: int = 64) -> DataFrame:
     """Ranks of each column in 2**bits classes, bits interleaved, cut into files of equal size."""
     out = table
     for k, c in enumerate(columns):
-        out = out.withColumn(f"__z{k}", F.ntile(2**bits).over(Window.orderBy(c, *tie)) - 1)
+        out = with_tile(out, F.col(c), tie, 2**bits, f"__z{k}")
     z: Column = F.lit(0).cast("long")
     for b in range(bits):
         for k in range(len(columns)):
             bit = F.shiftright(F.col(f"__z{k}"), b).bitwiseAND(F.lit(1)).cast("long")
             z = z + F.shiftleft(bit, b * len(columns) + k)
-    out = out.withColumn("__z", z)
-    out = out.withColumn("file_id", (F.ntile(files).over(Window.orderBy("__z", *tie)) - 1).cast("long"))
-    return out.drop("__z", *[f"__z{k}" for k in range(len(columns))])
+    return with_tile(out, z, tie, files, "file_id").drop(*[f"__z{k}" for k in range(len(columns))])
 
 
-def file_stats(rows: DataFrame, columns: dict[str, Column], kinds: dict[str, str], layout_id: str, only: list[str] | None = None) -> DataFrame:
-    """Long-form statistics of each file; NaN is noted apart and kept out of min and max. One pass, partial sums first."""
+def file_stats(rows: DataFrame, columns: dict[str, Column], kinds: dict[str, str], layout_id: str | None, only: list[str] | None = None) -> DataFrame:
+    """Long-form statistics of each file; NaN is noted apart and kept out of min and max. One pass, partial sums first.
+
+    Without ``layout_id`` the rows carry it, as ``stats_of_trees`` makes them."""
     paths = [p for p in columns if only is None or p in only]
     agg: list[Column] = [F.count("*").alias("__n")]
     for p in paths:
         x = F.when(~F.isnan(columns[p]), columns[p]) if kinds[p] == "d" else columns[p]
         nan = F.coalesce(F.max(F.isnan(columns[p])), F.lit(False)) if kinds[p] == "d" else F.lit(False)
         agg += [F.min(x).alias(f"lo {p}"), F.max(x).alias(f"hi {p}"), F.sum(F.when(columns[p].isNull(), 1).otherwise(0)).alias(f"null {p}"), nan.alias(f"nan {p}")]
-    wide = rows.groupBy("file_id").agg(*agg)
+    wide = (rows if layout_id is None else rows.withColumn("layout_id", F.lit(layout_id))).groupBy("layout_id", "file_id").agg(*agg)
 
     def one(p: str) -> Column:
         side = lambda s, k, t: (F.col(f"{s} {p}") if kinds[p] == k else F.lit(None)).cast(t).alias(f"{s}_{k}")
         bounds = [side(s, k, t) for k, t in (("l", "long"), ("d", "double"), ("s", "string")) for s in ("lo", "hi")]
         return F.struct(F.lit(p).alias("path"), F.lit(kinds[p]).alias("type_class"), *bounds, F.col(f"null {p}").cast("long").alias("null_count"), F.col("__n").alias("row_count"), F.col(f"nan {p}").alias("has_nan"))
 
-    return wide.select(F.lit(layout_id).alias("layout_id"), "file_id", F.explode(F.array(*[one(p) for p in paths])).alias("x")).select("layout_id", "file_id", "x.*")
+    return wide.select("layout_id", "file_id", F.explode(F.array(*[one(p) for p in paths])).alias("x")).select("layout_id", "file_id", "x.*")
 
 
 def target_leaves(table_bytes: int, file_bytes: int, sample_rows: int, min_rows: int = DEFAULT.min_leaf_rows) -> int:
@@ -116,8 +159,14 @@ def build_tree(sample: pd.DataFrame, key: list[str], leaves: int, min_rows: int
     return out
 
 
+#: Leaves up to which a row is routed by one expression; beyond, batches walk the tree.
+NESTED = 128
+
+
 def route(tree: list[tuple], key: list[str]) -> Column:
-    """The leaf of a row as one nested expression over the key columns."""
+    """The leaf of a row: one nested expression over the key columns, or a vectorised walk where the tree is large."""
+    if len(tree) > 2 * NESTED:
+        return walked_leaf(tree, key)
     nodes = {n: (d, v) for n, d, v in tree}
 
     def at(n: int) -> Column:
@@ -131,6 +180,32 @@ def route(tree: list[tuple], key: list[str]) -> Column:
     return at(1)
 
 
+def stats_of_trees(rows: DataFrame, leaves: dict[str, Column], columns: dict[str, Column], kinds: dict[str, str]) -> DataFrame:
+    """Statistics of many layouts (id -> leaf of a row) from one pass: each row goes to its leaf of every layout inside its
+    task, and only sums of leaves are shuffled."""
+    placed = F.explode(F.array(*[F.struct(F.lit(k).alias("layout_id"), leaf.cast("long").alias("file_id")) for k, leaf in leaves.items()]))
+    return file_stats(rows.withColumn("__leaf", placed).withColumns({"layout_id": F.col("__leaf.layout_id"), "file_id": F.col("__leaf.file_id")}).drop("__leaf"), columns, kinds, None)
+
+
+def rank_tree(sample: pd.DataFrame, key: list[str], tie: list[str], levels: int = 6) -> dict[int, tuple]:
+    """The rank rule of ``kd_rank`` on a bounded sample: for each inner node (1 is the root, then 2n and 2n + 1) the values of
+    (key column, tie columns) of the last row that goes left. With the whole table as sample the leaves are those of ``kd_rank``."""
+    cuts: dict[int, tuple] = {}
+    orders = {c: sample.sort_values([c, *tie], kind="stable").index.to_numpy() for c in dict.fromkeys(key)}
+    place = {c: pd.Series(np.arange(len(sample)), index=o).reindex(sample.index).to_numpy() for c, o in orders.items()}
+    nodes = {1: np.arange(len(sample))}
+    for level in range(levels):
+        c, below = key[level % len(key)], {}
+        for n, rows in nodes.items():
+            rows = rows[np.argsort(place[c][rows], kind="stable")]
+            half = -(-len(rows) // 2)
+            if len(rows):
+                cuts[n] = tuple(sample.iloc[rows[half - 1]][[c, *tie]])
+            below |= {2 * n: rows[:half], 2 * n + 1: rows[half:]}
+        nodes = below
+    return cuts
+
+
 def bounded_sample(table: DataFrame, key: list[str], tie: list[str], rows: int = 200_000) -> pd.DataFrame:
     """The rows with the least hashes: a uniform, mergeable, repeatable sample of at most ``rows``, key columns only."""
     spot = F.xxhash64(*tie)
@@ -143,4 +218,4 @@ def kd_value(table: DataFrame, key: list[str], tie: list[str], leaves: int = 64,
     return table.withColumn("file_id", route(tree, key))
 
 
-__all__ = ["arrival", "at_random", "bounded_sample", "build_tree", "by_range", "file_stats", "kd_rank", "kd_value", "long_values", "route", "target_leaves", "z_order"]
+__all__ = ["arrival", "at_random", "bounded_sample", "build_tree", "by_range", "file_stats", "kd_rank", "kd_value", "long_values", "rank_tree", "route", "stats_of_trees", "target_leaves", "with_tile", "z_order"]

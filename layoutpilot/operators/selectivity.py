@@ -1,7 +1,7 @@
 """Selectivity of atoms: exact, from column statistics, from equi-height bins, and by fixed defaults.
 
-Exact counts come from one aggregation of the table to value counts per column (map-side combined); predicates are a
-broadcast side of bounded size (distinct predicates of one window, a few hundred; ``checked_small`` holds them to it).
+Exact ones come from one pass: the bounds that predicates name cut each column into bins, and only the counts of bins are
+shuffled (``sigma_once``). Where predicates name too many bounds for that, the table is aggregated to value counts instead.
 """
 
 from __future__ import annotations
@@ -59,6 +59,48 @@ def sigma_exact(preds: DataFrame, counts: DataFrame) -> DataFrame:
     return per_clause.groupBy("pred", "path").agg(F.min("s").alias("sigma"))
 
 
+#: Distinct bounds up to which a column is cut into bins by one expression.
+BOUNDS = 4000
+
+
+def _bin_of(x: Column, bounds: list, lo: int, hi: int) -> Column:
+    """2k for a value between bounds k - 1 and k, 2k + 1 for bound k itself, by halving."""
+    if lo == hi:
+        return F.lit(2 * lo)
+    mid = (lo + hi) // 2
+    return F.when(x < F.lit(bounds[mid]), _bin_of(x, bounds, lo, mid)).when(x == F.lit(bounds[mid]), F.lit(2 * mid + 1)).otherwise(_bin_of(x, bounds, mid + 1, hi))
+
+
+def sigma_once(preds: DataFrame, table: DataFrame, columns: dict[str, Column], kinds: dict[str, str]) -> DataFrame:
+    """(pred, path, sigma) as ``sigma_exact`` gives it, from one pass over the table that shuffles a few counts of bins."""
+    atoms = preds.select("pred", F.explode("atoms").alias("a")).where("a.op <> 'opaque'").select("pred", "a.*").distinct()
+    rows = [r for r in atoms.limit(BOUNDS + 1).collect() if r.path in columns]
+    bounds: dict[str, list] = {}
+    for r in rows:
+        k = kinds[r.path]
+        bounds.setdefault(r.path, []).extend(x for x in (r[f"lo_{k}"], r[f"hi_{k}"]) if x is not None)
+    if len(rows) > BOUNDS:
+        return sigma_exact(preds, value_counts(table, columns, kinds))
+    schema = "pred string, path string, clause_no int, atom_no int, op string, least int, most int"
+    asked, spans = [], {p: sorted(set(b)) for p, b in bounds.items()}
+    for r in rows:
+        own, k = spans[r.path], kinds[r.path]
+        lo, hi = r[f"lo_{k}"], r[f"hi_{k}"]
+        least = 0 if lo is None else 2 * own.index(lo) + (1 if r.lo_incl else 2)
+        most = 2 * len(own) if hi is None else 2 * own.index(hi) + (1 if r.hi_incl else 0)
+        asked.append((r.pred, r.path, r.clause_no, r.atom_no, r.op, least, most))
+    placed = [F.struct(F.lit(p).alias("path"), F.when(columns[p].isNull(), F.lit(-1)).otherwise(_bin_of(columns[p], b, 0, len(b))).alias("bin")) for p, b in spans.items()]
+    if not placed:
+        return preds.sparkSession.createDataFrame([], "pred string, path string, sigma double")
+    bins = table.select(F.explode(F.array(*placed)).alias("x")).groupBy("x.path", "x.bin").agg(F.count("*").alias("c"))
+    joined = bins.join(checked_small(preds.sparkSession.createDataFrame(asked, schema)), "path")
+    some, inside = F.col("bin") >= 0, F.col("bin").between(F.col("least"), F.col("most"))
+    hit = F.when(F.col("op") == "is_null", ~some).when(F.col("op") == "not_null", some).when(F.col("op") == "not_equal", some & ~inside).otherwise(some & inside)
+    per_atom = joined.groupBy("pred", "path", "clause_no", "atom_no").agg((F.sum(F.when(hit, F.col("c")).otherwise(0)) / F.sum("c")).alias("s"))
+    per_clause = per_atom.groupBy("pred", "path", "clause_no").agg(or_sigma(F.sort_array(F.collect_list("s"))).alias("s"))
+    return per_clause.groupBy("pred", "path").agg(F.min("s").alias("sigma"))
+
+
 def column_stats(counts: DataFrame) -> DataFrame:
     null = F.col("v_l").isNull() & F.col("v_d").isNull() & F.col("v_s").isNull()
     return counts.groupBy("path", "type_class").agg(

@@ -131,7 +131,8 @@ def capture_scans(df: DataFrame) -> list[CapturedScan]:
 
 
 def scan_counters(df: DataFrame) -> dict[str, int]:
-    """Files, bytes and rows that the executed plan's scans read."""
+    """Files, bytes and rows that the scans of a plan read. The plan is run where the data lie; one count comes back."""
+    df._jdf.queryExecution().toRdd().count()
     total = {"numFiles": 0, "filesSize": 0, "numOutputRows": 0}
 
     def walk(p) -> None:

@@ -7,12 +7,12 @@ import re
 from pyspark.sql import SparkSession
 
 MODE = "layoutpilot.mode"
-_DELEGATED = re.compile(r"\s+CLUSTER\s+BY\s+AUTO\s*;?\s*$", re.I)
+_DELEGATED = re.compile(r"\s+CLUSTER\s+BY\s+DELEGATED\s*;?\s*$", re.I)
 _TABLE = re.compile(r"^\s*(?:CREATE\s+(?:OR\s+REPLACE\s+)?TABLE(?:\s+IF\s+NOT\s+EXISTS)?|ALTER\s+TABLE)\s+([\w.`]+)", re.I)
 
 
 def run_sql(spark: SparkSession, text: str):
-    """``CREATE TABLE ... CLUSTER BY AUTO`` and ``ALTER TABLE t CLUSTER BY AUTO`` put a table into managed mode; a key of one's own puts it
+    """``CREATE TABLE ... CLUSTER BY DELEGATED`` and ``ALTER TABLE t CLUSTER BY DELEGATED`` put a table into managed mode; a key of one's own puts it
     into manual mode, which the loop leaves alone."""
     table = _TABLE.match(text)
     if _DELEGATED.search(text) and table:

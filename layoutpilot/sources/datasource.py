@@ -12,6 +12,22 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, Greate
 from layoutpilot.plans.predicates import And, Atom, normalise
 
 
+def _place(where: str):
+    """The file system and path of a URI; a bare path is a local one."""
+    import pyarrow.fs as pafs
+
+    if where.startswith("file:"):
+        return pafs.LocalFileSystem(), "/" + where.removeprefix("file:").lstrip("/")
+    return pafs.FileSystem.from_uri(where) if "://" in where else (pafs.LocalFileSystem(), where)
+
+
+def _dataset(where: str):
+    import pyarrow.dataset as ds
+
+    fs, path = _place(where)
+    return ds.dataset(path, filesystem=fs, format="parquet")
+
+
 class FilePart(InputPartition):
     def __init__(self, paths: list[str]):
         self.paths = paths
@@ -52,22 +68,34 @@ class PrunedReader(DataSourceReader):
             yield f
 
     def partitions(self):
-        import pyarrow.dataset as ds
+        import pandas as pd
+
+        # two columns of bounds for each filtered column: rows of other columns are left in the files
+        paths = sorted({a.path for a in self.atoms})
+        names = _dataset(self.options["stats"]).to_table(columns=["file_id"]).to_pandas()["file_id"].astype(str)
+        wanted = None
+        if paths:
+            import pyarrow.dataset as ds
 
-        stats = ds.dataset(self.options["stats"], format="parquet", partitioning="hive").to_table().to_pandas()
+            wanted = _dataset(self.options["stats"]).to_table(filter=ds.field("path").isin(paths)).to_pandas()
+        stats = wanted if wanted is not None else pd.DataFrame({"file_id": [], "path": []})
         stats["file_id"] = stats["file_id"].astype(str)
-        alive = set(stats["file_id"])
+        alive = set(names)
         for (a,) in [c for c in normalise(And(tuple(self.atoms))).clauses if len(c) == 1] if self.atoms else []:
             own = stats[stats["path"] == a.path]
             if len(own):
                 alive -= {r.file_id for r in own.itertuples() if not _may(a, r)}
-        return [FilePart([p]) for p in sorted(alive)] or [FilePart([])]
+        # small files share a partition, so that a table of many files does not become as many tasks
+        names, size = sorted(alive), int(self.options.get("files_per_task", "4"))
+        return [FilePart(names[i : i + size]) for i in range(0, len(names), size)] or [FilePart([])]
 
     def read(self, partition):
         import pyarrow.parquet as pq
 
-        for path in partition.paths:
-            yield from pq.read_table(path.removeprefix("file:"), columns=self.fields).to_batches()
+        for where in partition.paths:
+            fs, path = _place(where)
+            with fs.open_input_file(path) as f:
+                yield from pq.ParquetFile(f).iter_batches(columns=self.fields)
 
 
 def _may(a: Atom, r) -> bool:
@@ -106,7 +134,7 @@ class LayoutPilotSource(DataSource):
         import pyarrow.dataset as ds
         from pyspark.sql.pandas.types import from_arrow_schema
 
-        return from_arrow_schema(ds.dataset(self.options["data"], format="parquet").schema, prefer_timestamp_ntz=True)
+        return from_arrow_schema(_dataset(self.options["data"]).schema, prefer_timestamp_ntz=True)
 
     def reader(self, schema):
         return PrunedReader(schema, self.options)

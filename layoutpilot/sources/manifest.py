@@ -22,7 +22,8 @@ def _fs(spark: SparkSession, path: str):
 
 
 def _write_text(spark: SparkSession, path: str, text: str) -> None:
-    """Write beside, then rename: the rename is the commit, and fails if the snapshot exists."""
+    """Write beside, then rename: the rename is the commit, and fails if the snapshot exists. On stores whose rename is not
+    atomic (object stores), writers need a lock of their own around ``append``."""
     fs, p = _fs(spark, path)
     temp = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}.{uuid.uuid4().hex}")
     out = fs.create(temp)
@@ -54,36 +55,73 @@ class ClusteredTable:
     def _commit(self, epochs: list[dict], seen: int) -> None:
         _write_text(self.spark, f"{self.path}/{_LOG}/{seen + 1:012d}.json", json.dumps({"version": seen + 1, "epochs": epochs}))
 
-    def append(self, rows: DataFrame, key: list[str] | None, columns: dict, kinds: dict, replace: bool = False) -> int:
+    def append(self, rows: DataFrame, key: list[str] | None, columns: dict, kinds: dict, replace: bool | list[int] = False) -> int:
         """Write rows that carry ``file_id`` as a new epoch (one leaf, one task; files of a leaf stay together); older epochs
-        stay unless ``replace``. Only the statistics of the new epoch are computed."""
+        stay unless ``replace`` (all of them, or those listed). Only the statistics of the new epoch are computed.
+
+        Folders have names of their own, so what a writer that died left behind is never seen and never in the way."""
         now = self.snapshot()
-        epoch = now["version"] + 1
+        epoch = max((e["epoch"] for e in now["epochs"]), default=-1) + 1
+        name = f"epoch={epoch}-{uuid.uuid4().hex}"
         leaves = max(1, rows.select("file_id").distinct().count())
-        where = f"{self.path}/epoch={epoch}"
-        rows.repartitionByRange(min(leaves, 10_000), "file_id").sortWithinPartitions("file_id").write.partitionBy("file_id").mode("error").parquet(where)
-        back = self.spark.read.parquet(where)
+        rows.repartitionByRange(min(leaves, 10_000), "file_id").sortWithinPartitions("file_id").write.partitionBy("file_id").mode("error").parquet(f"{self.path}/{name}")
+        back = self.spark.read.parquet(f"{self.path}/{name}")
         named = back.withColumn("file_path", F.col("_metadata.file_path")).drop("file_id").withColumnRenamed("file_path", "file_id")
-        file_stats(named, columns, kinds, str(epoch)).write.parquet(f"{self.path}/{_STATS}/epoch={epoch}")
-        kept = [] if replace else now["epochs"]
-        self._commit([*kept, {"epoch": epoch, "key": key or []}], now["version"])
+        file_stats(named, columns, kinds, str(epoch)).write.parquet(f"{self.path}/{_STATS}/{name}")
+        gone = replace if isinstance(replace, list) else [e["epoch"] for e in now["epochs"]] if replace else []
+        kept = [e for e in now["epochs"] if e["epoch"] not in gone]
+        self._commit([*kept, {"epoch": epoch, "key": key or [], "name": name}], now["version"])
         return epoch
 
+    def read_epochs(self, epochs: list[int]) -> DataFrame:
+        """All rows of some epochs."""
+        paths = [f"{self.path}/{e['name']}" for e in self.snapshot()["epochs"] if e["epoch"] in epochs]
+        schema = self.spark.read.parquet(paths[0]).drop("file_id").schema
+        return self.spark.read.schema(schema).option("recursiveFileLookup", "true").parquet(*paths)
+
+    def stale(self, budget_bytes: int) -> list[int]:
+        """Epochs that are not under the newest key, oldest first, while their bytes fit the budget; one at least."""
+        epochs = self.snapshot()["epochs"]
+        old = [e for e in epochs if e["key"] != epochs[-1]["key"]] if epochs else []
+        sizes = {r.e: r.b for r in self.manifest().groupBy(F.regexp_extract("file_path", r"/epoch=(\d+)-", 1).cast("int").alias("e")).agg(F.sum("bytes").alias("b")).collect()}
+        out, total = [], 0
+        for e in sorted(old, key=lambda e: e["epoch"]):
+            total += sizes.get(e["epoch"], 0)
+            if out and total > budget_bytes:
+                break
+            out.append(e["epoch"])
+        return out
+
+    def data_paths(self) -> list[str]:
+        return [f"{self.path}/{e['name']}" for e in self.snapshot()["epochs"]]
+
+    def stats_paths(self) -> list[str]:
+        return [f"{self.path}/{_STATS}/{e['name']}" for e in self.snapshot()["epochs"]]
+
     def stats(self) -> DataFrame:
-        epochs = [e["epoch"] for e in self.snapshot()["epochs"]]
-        return self.spark.read.parquet(*[f"{self.path}/{_STATS}/epoch={e}" for e in epochs])
+        return self.spark.read.parquet(*self.stats_paths())
 
     def files(self) -> DataFrame:
         return self.stats().select("file_id").distinct()
 
+    def manifest(self) -> DataFrame:
+        """file_path, rows and bytes of every file; sizes come from listing the folders, no content is read."""
+        sizes = None
+        for p in self.data_paths():
+            one = self.spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "*.parquet").load(p).select(F.col("path").alias("file_path"), F.col("length").alias("bytes"))
+            sizes = one if sizes is None else sizes.unionByName(one)
+        rows = self.stats().groupBy(F.col("file_id").alias("file_path")).agg(F.max("row_count").alias("rows"))
+        plain = lambda c: F.regexp_replace(c, "^file:/+", "file:/")
+        sizes = sizes.select(plain(F.col("file_path")).alias("__at"), "bytes")
+        return rows.withColumn("__at", plain(F.col("file_path"))).join(sizes, "__at").drop("__at")
+
     def surviving(self, form: NormalForm) -> DataFrame:
         """Files that may hold a match, decided on the statistics alone, as a query over the manifest."""
         return prune(self.stats(), form)
 
     def read(self, predicate=None, schema=None) -> DataFrame:
         """Rows that satisfy the predicate; only surviving files are listed and opened (the list is names, not data)."""
-        epochs = [e["epoch"] for e in self.snapshot()["epochs"]]
-        schema = schema or self.spark.read.parquet(f"{self.path}/epoch={epochs[0]}").drop("file_id").schema
+        schema = schema or self.spark.read.parquet(self.data_paths()[0]).drop("file_id").schema
         if predicate is None:
             return self.spark.read.schema(schema).parquet(*[r.file_id for r in self.files().collect()])
         paths = [r.file_id for r in self.surviving(normalise(predicate)).collect()]

@@ -89,7 +89,7 @@ def test_statements(spark):
     from layoutpilot.plans.statements import mode_of, run_sql
 
     spark.sql("DROP TABLE IF EXISTS lp_stmt")
-    run_sql(spark, "CREATE TABLE lp_stmt (a INT, b INT) USING parquet CLUSTER BY AUTO")
+    run_sql(spark, "CREATE TABLE lp_stmt (a INT, b INT) USING parquet CLUSTER BY DELEGATED")
     assert mode_of(spark, "lp_stmt") == "managed"
     run_sql(spark, "ALTER TABLE lp_stmt CLUSTER BY (b)")
     assert mode_of(spark, "lp_stmt") == "manual"
