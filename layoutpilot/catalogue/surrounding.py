@@ -59,7 +59,7 @@ def _metadata(spark, sf):
 
 
 # --- projections, filters, predicates
-both("project_expressions", "SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount) * (1 + l_tax), 8) AS charge FROM {lineitem} WHERE l_orderkey % 7 = 0")
+both("project_expressions", "SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount) * (1 + l_tax), 8) AS charge FROM {lineitem}")
 both("filter_lists", "SELECT p_partkey FROM {part} WHERE p_size IN (1, 5, 9) AND p_brand NOT IN ('Brand#1', 'Brand#2')")
 both("filter_patterns", "SELECT p_partkey, p_name FROM {part} WHERE p_name LIKE 'red%' OR p_name LIKE '%gizmo'")
 both("conditional_values", "SELECT s_suppkey, CASE WHEN s_acctbal < 1000 THEN 'low' WHEN s_acctbal < 5000 THEN 'mid' ELSE 'high' END AS band, coalesce(nullif(s_nationkey, 3), -1) AS nation, greatest(s_suppkey, s_nationkey) AS g, least(s_suppkey, s_nationkey) AS l FROM {supplier}")
@@ -70,10 +70,12 @@ both("subquery_in", "SELECT count(*) AS n FROM {lineitem} WHERE l_partkey IN (SE
 both("subquery_correlated", "SELECT count(*) AS n FROM {orders} o WHERE o_totalprice > (SELECT 1.2 * avg(i.o_totalprice) FROM {orders} i WHERE i.o_custkey = o.o_custkey)")
 
 
-@query("null_safe_equal", "SELECT count(*) AS n FROM customer a JOIN customer b ON nullif(a.c_nationkey, 3) IS NOT DISTINCT FROM nullif(b.c_nationkey, 3) WHERE a.c_custkey < 50 AND b.c_custkey < 50")
+@query("null_safe_equal", "SELECT n_name, count(*) AS n FROM customer JOIN nation ON nullif(c_nationkey, 3) IS NOT DISTINCT FROM nullif(n_nationkey, 3) GROUP BY n_name")
 def _null_safe(spark, sf):
-    c = load(spark, sf, "customer").where("c_custkey < 50").select(F.nullif("c_nationkey", F.lit(3)).alias("k"))
-    return c.alias("a").join(c.alias("b"), F.col("a.k").eqNullSafe(F.col("b.k"))).agg(F.count("*").alias("n"))
+    """Nation 3 is unknown on both sides, and still meets itself."""
+    c, n = load(spark, sf, "customer"), load(spark, sf, "nation")
+    same = F.nullif(c.c_nationkey, F.lit(3)).eqNullSafe(F.nullif(n.n_nationkey, F.lit(3)))
+    return c.join(n, same).groupBy("n_name").agg(F.count("*").alias("n"))
 
 
 @query("normal_form_filter", "SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem WHERE NOT ((l_quantity < 45 OR l_discount > 0.02) AND NOT (l_partkey IN (3, 4) OR l_tax = 0.0))")
@@ -90,10 +92,10 @@ def _cast(spark, sf):
     return e.select("event_id", F.col("value").cast("int").alias("whole"), F.col("props").try_cast("double").alias("none"), F.col("event_id").cast("string").alias("text"))
 
 
-@query("nested_field", "SELECT l_partkey, count(*) AS n FROM lineitem WHERE l_partkey % 10 = 3 GROUP BY l_partkey")
+@query("nested_field", "SELECT l_partkey, count(*) AS n FROM lineitem WHERE l_partkey IS NOT NULL GROUP BY l_partkey")
 def _nested(spark, sf):
     packed = load(spark, sf, "lineitem").select(F.struct(F.col("l_shipdate").alias("d"), F.struct(F.col("l_partkey").alias("k")).alias("p")).alias("s"))
-    return packed.where("s.p.k % 10 = 3").groupBy(F.col("s.p.k").alias("l_partkey")).agg(F.count("*").alias("n"))
+    return packed.where("s.p.k IS NOT NULL").groupBy(F.col("s.p.k").alias("l_partkey")).agg(F.count("*").alias("n"))
 
 
 @query("json_field", "SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, count(*) AS n FROM events GROUP BY 1")
@@ -136,11 +138,11 @@ both("join_theta", "SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM {supplier} a
 both("join_self_pairs", "SELECT a.n_name AS a, b.n_name AS b FROM {nation} a JOIN {nation} b ON a.n_regionkey = b.n_regionkey AND a.n_name < b.n_name")
 
 
-@query("join_range_binned", "SELECT p.p_partkey, count(*) AS n FROM (SELECT p_partkey, p_retailprice - 900 AS lo, p_retailprice - 880 AS hi FROM part WHERE p_partkey < 200) p JOIN events e ON e.value BETWEEN p.lo AND p.hi GROUP BY p.p_partkey")
+@query("join_range_binned", "SELECT p.p_partkey, count(*) AS n FROM (SELECT p_partkey, p_retailprice - 900 AS lo, p_retailprice - 880 AS hi FROM part) p JOIN events e ON e.value BETWEEN p.lo AND p.hi GROUP BY p.p_partkey")
 def _range(spark, sf):
     """Range join as an equi-join on bins of the value, with the range checked after: no nested loop."""
     width = 10.0
-    p = load(spark, sf, "part").where("p_partkey < 200").select("p_partkey", (F.col("p_retailprice") - 900).alias("lo"), (F.col("p_retailprice") - 880).alias("hi"))
+    p = load(spark, sf, "part").select("p_partkey", (F.col("p_retailprice") - 900).alias("lo"), (F.col("p_retailprice") - 880).alias("hi"))
     p = p.withColumn("bin", F.explode(F.sequence(F.floor(F.col("lo") / width), F.floor(F.col("hi") / width))))
     e = load(spark, sf, "events").select("value", F.floor(F.col("value") / width).alias("bin"))
     return p.join(e, "bin").where("value BETWEEN lo AND hi").groupBy("p_partkey").agg(F.count("*").alias("n"))
@@ -164,9 +166,9 @@ def _as_of(spark, sf):
     return both_kinds.where("event_type = 'view'").select("event_id", "stat_version")
 
 
-@query("join_lateral", "SELECT c_custkey, o_orderkey FROM (SELECT c_custkey, o_orderkey, row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM customer JOIN orders ON o_custkey = c_custkey WHERE c_nationkey = 4) WHERE r <= 2")
+@query("join_lateral", "SELECT c_custkey, o_orderkey FROM (SELECT c_custkey, o_orderkey, row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM customer JOIN orders ON o_custkey = c_custkey) WHERE r <= 2")
 def _lateral(spark, sf):
-    return spark.sql("SELECT c_custkey, o_orderkey FROM {c}, LATERAL (SELECT o_orderkey FROM {o} WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2) WHERE c_nationkey = 4", c=load(spark, sf, "customer"), o=load(spark, sf, "orders"))
+    return spark.sql("SELECT c_custkey, o_orderkey FROM {c}, LATERAL (SELECT o_orderkey FROM {o} WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 2)", c=load(spark, sf, "customer"), o=load(spark, sf, "orders"))
 
 
 @query("join_salted", "SELECT event_type, count(*) AS n FROM events JOIN labels ON label_key = event_key GROUP BY event_type".replace("label_key = event_key", "doc_id % 3 = user_id % 3"))
@@ -241,8 +243,8 @@ both("sort_nulls", "SELECT k, CAST(row_number() OVER (ORDER BY k ASC NULLS FIRST
 both("set_union", "SELECT c_nationkey AS k FROM {customer} UNION SELECT s_nationkey FROM {supplier}")
 both("set_union_all", "SELECT c_nationkey AS k FROM {customer} UNION ALL SELECT s_nationkey FROM {supplier}")
 both("set_intersect", "SELECT c_nationkey AS k FROM {customer} INTERSECT SELECT s_nationkey FROM {supplier}")
-both("set_except", "SELECT o_custkey AS k FROM {orders} EXCEPT SELECT c_custkey FROM {customer} WHERE c_custkey > 100")
-both("set_except_all", "SELECT o_custkey AS k FROM {orders} WHERE o_orderkey < 2000 EXCEPT ALL SELECT o_custkey FROM {orders} WHERE o_orderkey < 1000")
+both("set_except", "SELECT p_size AS k FROM {part} EXCEPT SELECT s_nationkey FROM {supplier}")
+both("set_except_all", "SELECT o_custkey AS k FROM {orders} EXCEPT ALL SELECT c_custkey FROM {customer}")
 both("recursive_cte", "WITH RECURSIVE t(n, name) AS (SELECT 0, CAST('a' AS STRING) UNION ALL SELECT n + 1, concat(name, 'b') FROM t WHERE n < 6) SELECT n, name FROM t")
 
 
@@ -267,20 +269,24 @@ def _sampled(spark, sf):
 
 # --- functions
 both("fn_string", "SELECT page_id, lower(url) AS l, length(url) AS n, substring(url, 1, 8) AS s, replace(url, 'http', 'x') AS r, concat('<', trim(url), '>') AS c, lpad(CAST(page_id AS STRING), 6, '0') AS p, levenshtein(substring(url, 1, 12), 'https://www.') AS d FROM {pages}")
-both("fn_regex", "SELECT page_id, regexp_replace(url, '[0-9]+', '#') AS r FROM {pages} WHERE page_id < 0 OR url LIKE '%/'")
 both("fn_hash", "SELECT c_custkey, md5(c_name) AS h FROM {customer}")
-both("fn_date", "SELECT o_orderkey, CAST(year(o_orderdate) AS INT) AS y, CAST(month(o_orderdate) AS INT) AS m, CAST(dayofyear(o_orderdate) AS INT) AS d, date_trunc('month', CAST(o_orderdate AS DATE)) AS t FROM {orders} WHERE o_orderkey < 500".replace("date_trunc('month', CAST(o_orderdate AS DATE)) AS t", "CAST(last_day(CAST(o_orderdate AS DATE)) AS DATE) AS t"))
+both("fn_date", "SELECT o_orderkey, CAST(year(o_orderdate) AS INT) AS y, CAST(month(o_orderdate) AS INT) AS m, CAST(dayofyear(o_orderdate) AS INT) AS d, date_trunc('month', CAST(o_orderdate AS DATE)) AS t FROM {orders}".replace("date_trunc('month', CAST(o_orderdate AS DATE)) AS t", "CAST(last_day(CAST(o_orderdate AS DATE)) AS DATE) AS t"))
 both("fn_math", "SELECT s_suppkey, round(sqrt(abs(s_acctbal)), 6) AS q, round(ln(s_suppkey + 1), 9) AS l, round(exp(s_suppkey / 100.0), 6) AS e, round(power(s_suppkey, 0.5), 9) AS p, ceil(s_acctbal) AS c, floor(s_acctbal) AS f, sign(s_acctbal) AS g FROM {supplier}".replace("ceil(s_acctbal) AS c, floor(s_acctbal) AS f, sign(s_acctbal) AS g", "CAST(ceil(s_acctbal) AS BIGINT) AS c, CAST(floor(s_acctbal) AS BIGINT) AS f, CAST(sign(s_acctbal) AS INT) AS g"))
 
 
+@query("fn_regex", "SELECT page_id, regexp_replace(url, '[0-9]+', '#', 'g') AS r, regexp_extract(url, '://([^/?#]*)', 1) AS h FROM pages")
+def _regex(spark, sf):
+    return load(spark, sf, "pages").select("page_id", F.regexp_replace("url", "[0-9]+", "#").alias("r"), F.regexp_extract("url", "://([^/?#]*)", 1).alias("h"))
+
+
 @query("fn_array", "SELECT vec_id, len(embedding) AS n, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS pos FROM embeddings")
 def _arrays(spark, sf):
     return load(spark, sf, "embeddings").select("vec_id", F.size("embedding").cast("long").alias("n"), F.size(F.filter("embedding", lambda x: x > 0)).alias("pos"))
 
 
-@query("fn_explode", "SELECT vec_id, i - 1 AS i, round(x, 6) AS x FROM (SELECT vec_id, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM embeddings WHERE vec_id < 20)")
+@query("fn_explode", "SELECT vec_id, i - 1 AS i, round(x, 6) AS x FROM (SELECT vec_id, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM embeddings)")
 def _explode(spark, sf):
-    return load(spark, sf, "embeddings").where("vec_id < 20").select("vec_id", F.posexplode("embedding").alias("i", "x")).select("vec_id", F.col("i").cast("long").alias("i"), F.round("x", 6).alias("x"))
+    return load(spark, sf, "embeddings").select("vec_id", F.posexplode("embedding").alias("i", "x")).select("vec_id", F.col("i").cast("long").alias("i"), F.round("x", 6).alias("x"))
 
 
 @query("fn_map_struct", "SELECT n_regionkey, CAST(max(n_nationkey) AS INTEGER) AS last, count(*) AS n FROM nation GROUP BY n_regionkey")
@@ -289,9 +295,9 @@ def _maps(spark, sf):
     return m.select("n_regionkey", F.array_max(F.map_keys("m")).alias("last"), F.size("m").cast("long").alias("n"))
 
 
-@query("fn_json", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, '{\"k\":' || json_extract_string(props, '$.k') || '}' AS back FROM events WHERE event_id < 300")
+@query("fn_json", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, '{\"k\":' || json_extract_string(props, '$.k') || '}' AS back FROM events")
 def _from_json(spark, sf):
-    e = load(spark, sf, "events").where("event_id < 300").withColumn("j", F.from_json("props", "k int"))
+    e = load(spark, sf, "events").withColumn("j", F.from_json("props", "k int"))
     return e.select("event_id", "j.k", F.to_json("j").alias("back"))
 
 

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from layoutpilot.catalogue import base
@@ -166,12 +169,19 @@ def _heuristic(spark, sf):
     return r.select("table_id", "key_id", F.round(F.col("verified") - F.col("base"), 6).alias("gain"))
 
 
-@query("stats_key_only_loss", REP + " SELECT layout_id, pred, CASE WHEN bool_or(path = layout_id) THEN max(pruned) ELSE 0 END AS pruned_by_key_stats, max(pruned) AS pruned FROM replayed JOIN pred_atoms USING (pred) WHERE layout_id = 'l_quantity' AND pred NOT LIKE '%l_discount%' GROUP BY layout_id, pred")
+#: The same replay with verdicts on the columns of a layout's key alone.
+OWN = base.SQL_REPLAY.replace("WHEN op <> 'range' THEN true", "WHEN op <> 'range' OR NOT list_contains(string_split(layout_id, ','), path) THEN true").replace("matched", "own_matched").replace("replayed AS", "own AS")
+
+
+@query("stats_key_only_loss", REP + ", " + OWN + " SELECT layout_id, pred, o.pruned AS pruned_by_key_stats, r.pruned FROM own o JOIN replayed r USING (layout_id, pred) WHERE layout_id <> 'stored'")
 def _key_only(spark, sf):
-    """What statistics on all columns prune beyond those on the key alone (scans that also filter on l_discount aside)."""
-    full = base.replayed(spark, sf).where("layout_id = 'l_quantity' AND pred NOT LIKE '%l_discount%'").select("layout_id", "pred", "pruned")
-    own = replay.replay(base.preds(spark, sf), base.stats(spark, sf).where("layout_id = 'l_quantity' AND path = 'l_quantity'")).select("pred", F.col("pruned").alias("pruned_by_key_stats"))
-    return full.join(own, "pred")
+    """Files that statistics on the key's columns alone prune, beside those that statistics on all columns prune."""
+    own = []
+    for key_id, key in base.KEYS.items():  # apart, for a column has statistics in one layout and not in another
+        alone = base.stats(spark, sf).where((F.col("layout_id") == key_id) & F.col("path").isin(key))
+        own.append(replay.replay(base.preds(spark, sf), alone))
+    own = reduce(DataFrame.unionByName, own).select("layout_id", "pred", F.col("pruned").alias("pruned_by_key_stats"))
+    return own.join(base.replayed(spark, sf).select("layout_id", "pred", "pruned"), ["layout_id", "pred"])
 
 
 @query("policy_oracle", base.sql(*base.VERIFIED) + " SELECT table_id, round(max(verified), 6) AS best FROM results GROUP BY table_id")
