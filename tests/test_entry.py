@@ -36,7 +36,11 @@ def _names():
     return sorted(catalogue.oracle_sql())
 
 
-@pytest.mark.parametrize("name", _names()[::4])
+#: Queries that once filtered on ids or hid rows behind a filter: on whole tables in both engines.
+WHOLE = "project_expressions null_safe_equal nested_field join_range_binned join_lateral set_except set_except_all fn_regex fn_date fn_explode fn_json stats_key_only_loss".split()
+
+
+@pytest.mark.parametrize("name", sorted({*_names()[::4], *WHOLE}))
 def test_a_quarter_of_the_twins_at_the_smallest_size(spark, duck, name):
     df = entry.queries()[name](spark, SF)
     cols = sorted(df.columns)
@@ -94,3 +98,9 @@ def test_statements(spark):
     run_sql(spark, "ALTER TABLE lp_stmt CLUSTER BY (b)")
     assert mode_of(spark, "lp_stmt") == "manual"
     spark.sql("DROP TABLE lp_stmt")
+
+
+def test_statistics_on_the_key_alone_prune_no_more(spark):
+    rows = entry.queries()["stats_key_only_loss"](spark, SF).collect()
+    assert {r.layout_id for r in rows} == {"l_shipdate", "l_partkey", "l_quantity", "l_partkey,l_shipdate"}
+    assert all(r.pruned_by_key_stats <= r.pruned for r in rows) and any(r.pruned_by_key_stats > 0 for r in rows)
