@@ -9,6 +9,7 @@ from layoutpilot.catalogue import base
 from layoutpilot.catalogue.workloads import H
 from layoutpilot.config import DEFAULT, Config
 from layoutpilot.evaluate import measures as M
+from layoutpilot.functions.vectorised import ranked_leaf
 from layoutpilot.operators import layouts, replay, sampling
 from layoutpilot.registry import load, query
 from layoutpilot.workloads import trace as T
@@ -154,13 +155,10 @@ def _bitset(spark, sf):
 
 @query("ordered_keys")
 def _ordered(spark, sf):
-    """Both orders of the pair's columns, each verified."""
-    out = None
-    for key in (["l_shipdate", "l_partkey"], ["l_partkey", "l_shipdate"]):
-        rows = layouts.kd_rank(load(spark, sf, "lineitem").select(*{*base.TIE, *T.FILTER_COLUMNS}), key, base.TIE, levels=5)
-        s = layouts.file_stats(rows, base.columns(), T.FILTER_COLUMNS, ">".join(key))
-        out = s if out is None else out.unionByName(s)
-    return replay.verified_benefit(base.preds(spark, sf), replay.replay(base.preds(spark, sf), out))
+    """Both orders of the pair's columns, each verified: the exact trees by ranks, all rows routed to both in one pass."""
+    rows = load(spark, sf, "lineitem").select(*{*base.TIE, *T.FILTER_COLUMNS})
+    routes = {">".join(k): ranked_leaf(layouts.exact_rank_tree(rows, k, base.TIE, 5), k, base.TIE, 5) for k in (["l_shipdate", "l_partkey"], ["l_partkey", "l_shipdate"])}
+    return replay.verified_benefit(base.preds(spark, sf), replay.replay(base.preds(spark, sf), layouts.stats_of_trees(rows, routes, base.columns(), T.FILTER_COLUMNS)))
 
 
 @query("compression_guard")
