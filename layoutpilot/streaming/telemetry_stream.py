@@ -64,10 +64,15 @@ def with_state(stream: DataFrame) -> DataFrame:
 
 
 def drain(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Run to the end of what is there, into a memory table."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return stream.sparkSession.table(name)
+    """Run to the end of what is there. Rows that are appended go to files beside the checkpoint, as many as they are; states that are
+    written anew (days, tables) into a memory table."""
+    how = stream.writeStream.queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True)
+    if mode != "append":
+        how.format("memory").start().awaitTermination()
+        return stream.sparkSession.table(name)
+    path = f"{checkpoint}-rows"
+    how.format("parquet").start(path).awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(path)
 
 
 def upsert_daily(stream: DataFrame, path: str, checkpoint: str) -> None:
