@@ -1,8 +1,8 @@
 """The closed loop on one table of files: window, candidates, corrections, gates, file sample, verification, commit and record.
 
 ``TableLoop.run`` is one pass of it. Everything that grows with the table stays distributed: the selectivities are one scan, the
-file sample is read once for all keys, and only counts of leaves are shuffled. To the driver come the scores of a few keys and the
-bounded sample that trees are built on. The state between passes (changes, corrections, log) is a few rows.
+file sample is replayed in one pass for all keys, and only counts of values and of leaves are shuffled. To the driver come the scores
+of a few keys and the cuts of their trees. The state between passes (changes, corrections, log) is a few rows.
 """
 
 from __future__ import annotations
@@ -62,9 +62,8 @@ class TableLoop:
         chosen = sampling.sample_files(self.table.manifest(), self.config.sample_cap_bytes, now)
         paths = [r.file_path for r in chosen.select("file_path").collect()]  # names of at most the capped bytes
         rows = self.table.read() if len(paths) == self.table.files().count() else self.spark.read.schema(self.table.read().schema).parquet(*paths)
-        names = sorted({c for k in keys for c in k.split(",")})
-        sample = layouts.bounded_sample(rows, names, self.tie)
-        trees = {k: layouts.build_tree(sample, k.split(","), layouts.target_leaves(self.leaves, 1, len(sample), self.config.min_leaf_rows), self.config.min_leaf_rows) for k in keys}
+        leaves = layouts.target_leaves(self.leaves, 1, rows.count(), self.config.min_leaf_rows)
+        trees = {k: layouts.exact_value_tree(rows, k.split(","), leaves, self.config.min_leaf_rows) for k in keys}
         routes = {k: walked_leaf(t, k.split(",")) for k, t in trees.items()}
         return replay.replay(preds, layouts.stats_of_trees(rows, routes, self.columns, self.kinds)), trees
 

@@ -63,3 +63,25 @@ def test_ordered_keys_sort_no_whole_table(spark, monkeypatch):
 
     monkeypatch.setattr(layouts, "kd_rank", refuse)
     assert entry.queries()["ordered_keys"](spark, SF).count() == 2
+
+
+@pytest.mark.parametrize("key", [["l_shipdate"], ["l_discount", "l_partkey"], ["l_returnflag", "l_quantity"], ["l_returnflag"]])
+def test_exact_value_tree_is_the_tree_of_all_rows(spark, key):
+    from pyspark.sql import functions as F
+
+    rows = spark.read.parquet(f"{SF}/lineitem.parquet")
+    for table in (rows, rows.withColumn("l_discount", F.when(F.col("l_partkey") % 3 > 0, F.col("l_discount")))):
+        want = layouts.build_tree(table.select(*key).toPandas(), key, 24, 16)
+        plain = lambda v: str(v)
+        assert [(n, d, plain(v)) for n, d, v in layouts.exact_value_tree(table, key, 24, 16)] == [(n, d, plain(v)) for n, d, v in want]
+
+
+def test_the_loop_verifies_on_whole_tables(spark, duck, monkeypatch):
+    """No sample of rows on the driver, and the SQL's results however large the table."""
+
+    def refuse(*a, **k):
+        raise AssertionError("rows on the driver")
+
+    monkeypatch.setattr(layouts, "bounded_sample", refuse)
+    got = sorted((r.key_id, round(r.est, 4), round(r.verified, 4), round(r.base, 4), r.chosen) for r in entry.queries()["closed_loop_now"](spark, SF).collect())
+    assert got == sorted((a, round(b, 4), round(c, 4), round(d, 4), e) for a, b, c, d, e in duck.execute(entry.oracle_sql()["closed_loop_now"]).fetchall())
