@@ -34,11 +34,19 @@ def _expert(spark, sf):
 
 @query("captured_benchmark")
 def _captured(spark, sf):
-    """Atoms that capture finds in the benchmark's plans, by table, column and operation."""
+    """Atoms that capture finds in the benchmark's plans, by table, column and operation, and the rows that they let through: one pass
+    over each table for all its atoms."""
     from layoutpilot.plans.advise import benchmark_scans
 
-    rows = [(t, a.path, a.op) for t, forms in benchmark_scans(spark, sf, H).items() for f in forms for c in f.clauses for a in c]
-    return spark.createDataFrame(rows, "table_name string, path string, op string").groupBy("table_name", "path", "op").agg(F.count("*").alias("n"))
+    out = None
+    for t, forms in benchmark_scans(spark, sf, H).items():
+        atoms = [a for f in forms for c in f.clauses for a in c]
+        if not atoms:
+            continue
+        counts = load(spark, sf, t).agg(F.array(*[F.struct(F.lit(a.path).alias("path"), F.lit(a.op).alias("op"), F.count_if(a.column()).alias("rows_out")) for a in atoms]).alias("a"))
+        one = counts.select(F.lit(t).alias("table_name"), F.inline("a"))
+        out = one if out is None else out.unionByName(one)
+    return out.groupBy("table_name", "path", "op").agg(F.count("*").alias("n"), F.sum("rows_out").alias("rows_out"))
 
 
 @query("simulate_ablations")
