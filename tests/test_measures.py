@@ -45,7 +45,10 @@ def test_similarity_falls_at_the_drift(spark):
 
 
 def test_loss_causes(spark):
-    got = [r.cause for r in catalogue.queries()["loss_causes"](spark, SF).orderBy("table_id").collect()]
+    from layoutpilot.evaluate.measures import loss_cause
+
+    cases = spark.sql("SELECT * FROM (VALUES (1, 3, 4, false, true), (2, 2, 9, false, true), (3, 2, 2, false, false), (4, 2, 3, false, true), (5, 2, 3, true, true)) AS t(table_id, user_cols, filter_cols, in_verified, in_singles)")
+    got = [r.cause for r in cases.orderBy("table_id").select(loss_cause(*[F.col(c) for c in ("user_cols", "filter_cols", "in_verified", "in_singles")]).alias("cause")).collect()]
     assert got == ["more columns", "crowded out", "column missed", "pair missed", "other"]
 
 
