@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import time
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -16,6 +17,7 @@ from layoutpilot.config import DEFAULT, Config
 from layoutpilot.functions.vectorised import walked_leaf
 from layoutpilot.operators import benefit, feedback, gates, layouts, replay, sampling, selectivity, telemetry
 from layoutpilot.plans.statements import mode_of
+from layoutpilot.sources.leaf_files import packed
 from layoutpilot.sources.manifest import ClusteredTable
 from layoutpilot.workloads import trace as T
 
@@ -34,6 +36,7 @@ class TableLoop:
         self.feedback: list[tuple] = []
         self.log: list[dict] = []
         self.stage_seconds: dict[str, float] = {}
+        self._seen: tuple[int, DataFrame] | None = None
 
     def _timed(self, stage: str, work):
         began = time.perf_counter()
@@ -41,10 +44,35 @@ class TableLoop:
         self.stage_seconds[stage] = self.stage_seconds.get(stage, 0.0) + time.perf_counter() - began
         return out
 
+    def _kept(self, rows: DataFrame) -> DataFrame:
+        """Rows with what the statistics and keys need, kept: tens of thousands of files are opened once for all that follows."""
+        some = rows.select(*[c for c in rows.columns if c in self.columns])
+        try:
+            some.select(*self.columns.values())
+        except AnalysisException:  # an expression names further columns
+            some = rows
+        kept = some.persist()
+        with packed(self.spark):
+            kept.count()
+        return kept
+
+    def rows(self) -> DataFrame:
+        """The snapshot's rows, read once a snapshot."""
+        version = self.table.snapshot()["version"]
+        if self._seen is None or self._seen[0] != version:
+            self.forget()
+            self._seen = (version, self._timed("reading", lambda: self._kept(self.table.read())))
+        return self._seen[1]
+
+    def forget(self) -> None:
+        if self._seen is not None:
+            self._seen[1].unpersist()
+            self._seen = None
+
     def propose(self, scans: DataFrame, now: str) -> tuple[DataFrame, DataFrame]:
         """(folded predicates, candidates): est, n_scans, base, delta, est_adj of every enumerated key."""
         preds = T.folded(telemetry.window_scans(scans, now, self.config.window_days)).persist()
-        rows = self.table.read()
+        rows = self.rows()
         sigmas = self._timed("selectivity", lambda: selectivity.sigma_once(preds, rows, self.columns, self.kinds).persist())
         often = benefit.frequent_columns(preds, min_share=self.config.min_share, min_scans=self.config.min_scans_per_column).select("path")
         single = benefit.benefit_single(preds, sigmas.join(often, "path", "left_semi"))
@@ -59,13 +87,20 @@ class TableLoop:
 
     def verify(self, preds: DataFrame, keys: list[str], now: str) -> tuple[DataFrame, dict[str, list]]:
         """Replay of the window against shadow layouts of all keys on one sample of files; and the trees."""
-        chosen = sampling.sample_files(self.table.manifest(), self.config.sample_cap_bytes, now)
-        paths = [r.file_path for r in chosen.select("file_path").collect()]  # names of at most the capped bytes
-        rows = self.table.read() if len(paths) == self.table.files().count() else self.spark.read.schema(self.table.read().schema).parquet(*paths)
+        with packed(self.spark):
+            chosen = sampling.sample_files(self.table.manifest(), self.config.sample_cap_bytes, now)
+            paths = [r.file_path for r in chosen.select("file_path").collect()]  # names of at most the capped bytes
+        whole = len(paths) == self.table.files().count()
+        rows = self.rows() if whole else self._kept(self.spark.read.schema(self.table.read().schema).parquet(*paths))
         leaves = layouts.target_leaves(self.leaves, 1, rows.count(), self.config.min_leaf_rows)
-        trees = {k: layouts.exact_value_tree(rows, k.split(","), leaves, self.config.min_leaf_rows) for k in keys}
+        trees = layouts.exact_value_trees(rows, [k.split(",") for k in keys], leaves, self.config.min_leaf_rows)
+        trees = dict(zip(keys, trees))
         routes = {k: walked_leaf(t, k.split(",")) for k, t in trees.items()}
-        return replay.replay(preds, layouts.stats_of_trees(rows, routes, self.columns, self.kinds)), trees
+        replayed = replay.replay(preds, layouts.stats_of_trees(rows, routes, self.columns, self.kinds)).persist()
+        replayed.count()
+        if not whole:
+            rows.unpersist()
+        return replayed, trees
 
     def run(self, scans: DataFrame, now: str) -> dict:
         """One pass; what was decided, with the verified keys under "keys"."""
@@ -103,7 +138,11 @@ class TableLoop:
     def apply(self, key_id: str, tree: list) -> None:
         """All rows under the new key, as a new snapshot that replaces the old one."""
         key = key_id.split(",")
-        self.table.append(self.table.read().withColumn("file_id", layouts.route(tree, key)), key, self.columns, self.kinds, replace=True)
+        files = self.table.stats().groupBy("file_id").agg(F.max("row_count").alias("n"))
+        size = (sum(d < 0 for _, d, _ in tree), files.agg(F.sum("n")).first()[0])
+        with packed(self.spark):
+            self.table.append(self.table.read().withColumn("file_id", layouts.route(tree, key)), key, self.columns, self.kinds, replace=True, size=size)
+        self.forget()
         self.key, self.changes = key_id, self.changes + 1
 
     def close_gap(self, budget_bytes: int) -> list[int]:
