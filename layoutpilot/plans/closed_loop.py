@@ -61,7 +61,7 @@ class TableLoop:
         version = self.table.snapshot()["version"]
         if self._seen is None or self._seen[0] != version:
             self.forget()
-            self._seen = (version, self._timed("reading", lambda: self._kept(self.table.read())))
+            self._seen = (version, self._timed("selectivity", lambda: self._kept(self.table.read())))
         return self._seen[1]
 
     def forget(self) -> None:
